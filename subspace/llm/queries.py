@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from subspace.llm import url_cascade
+from subspace.llm import ogg_media, url_cascade, warc_zstd
 
 QUERIES = {
+    "op1_ogg_media": ogg_media.op1_ogg_media,
     "op3_url_cascade": url_cascade.op3_url_cascade,
+    "op8_warc_zstd": warc_zstd.op8_warc_zstd,
 }
 
 #: Queries that SQL cannot express are tested in tests/llm against brute force, round trips or held-out accuracy.
 ORACLES = {
     "op3_url_cascade": url_cascade.ORACLE,
+    "op8_warc_zstd": warc_zstd.ORACLE,
 }
