@@ -277,8 +277,8 @@ ORACLE = """
 with p as (select page_id, coalesce(html, '') as html from pages),
 h as (select page_id, strlen(html) as n, sha1(html) as hex from p),
 m as (select hex, max(page_id) as last from h group by hex),
-b as (select hex, last, list_transform(range(0, 8), g -> ('0x' || substr(hex, g * 5 + 1, 5))::bigint) as g from m),
-d as (select hex, last, list_aggregate(list_transform(g, v ->
+b as (select hex, last, list_transform(range(0, 8), lambda g: ('0x' || substr(hex, g * 5 + 1, 5))::bigint) as g from m),
+d as (select hex, last, list_aggregate(list_transform(g, lambda v:
     substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (v >> 15) + 1, 1) || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', ((v >> 10) & 31) + 1, 1)
     || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', ((v >> 5) & 31) + 1, 1) || substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (v & 31) + 1, 1)), 'string_agg', '') as digest from b)
 select page_id, n::bigint as payload_bytes, digest as payload_digest, case when page_id = last then 'response' else 'revisit' end as record_type,
