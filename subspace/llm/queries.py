@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from subspace.llm import bpe_rounds, ogg_media, url_cascade, warc_zstd
+from subspace.llm import bpe_rounds, ogg_media, online_packing, url_cascade, warc_zstd
 
 QUERIES = {
     "op1_ogg_media": ogg_media.op1_ogg_media,
     "op3_url_cascade": url_cascade.op3_url_cascade,
     "op6_bpe_rounds": bpe_rounds.op6_bpe_rounds,
     "op8_warc_zstd": warc_zstd.op8_warc_zstd,
+    "op10_online_packing": online_packing.op10_online_packing,
 }
 
 #: Queries that SQL cannot express are tested in tests/llm against brute force, round trips or held-out accuracy.
