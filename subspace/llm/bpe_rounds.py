@@ -42,7 +42,7 @@ PLAIN_TEXT = re.compile(rf"[\t\n\r -~¡«»¿‐-‧{LATIN}]*")
 PLAIN_WORDS = re.compile(rf" ?[{LATIN}]+|'s|'t|'re|'ve|'m|'ll|'d| ?[0-9]+| ?[^\s0-9{LATIN}]+|\s+(?!\S)|\s+")
 NO_RANK = np.iinfo(np.int64).max
 #: Words kept, and the length up to which a word is kept: a bound on a worker's memory.
-KEPT_WORDS, KEPT_CHARS = 400_000, 64
+KEPT_WORDS, KEPT_CHARS = 250_000, 64
 RUN_WORDS = 200_000
 MAX_VOCABULARY_BYTES = 32 << 20
 
@@ -109,9 +109,11 @@ class Vocabulary:
                 done_owner.append(owner[finished])
                 keep &= ~finished
             moved = np.cumsum(keep) - 1
-            stale = moved[merging]
             symbols, owner, pair = symbols[keep], owner[keep], pair[keep]
-            stale = np.unique(np.r_[stale, np.maximum(stale - 1, 0)])
+            touched = np.zeros(symbols.size + 1, bool)
+            touched[moved[merging]] = True
+            touched[moved[merging] - 1] = True  # -1 is the spare place at the end
+            stale = np.flatnonzero(touched[:-1])
         owner = np.concatenate([*done_owner, owner])
         symbols = np.concatenate([*done_symbols, symbols])[np.argsort(owner, kind="stable")]
         return symbols.astype("<u4"), np.r_[0, np.cumsum(np.bincount(owner, minlength=len(words)))]
@@ -152,6 +154,7 @@ class Encoder:
     def __init__(self, vocab: Vocabulary):
         self.vocab = vocab
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}  # the table before the last change; words in use move over
 
     def _runs(self, text: str) -> Iterator[list[str] | bytes]:
         """Runs of words, and the ids of added tokens in between."""
@@ -175,8 +178,11 @@ class Encoder:
     def _learn(self, words: set[str]) -> list[str]:
         """Enter words into the table; returns the long ones, which the caller takes out again."""
         if len(self.known) > KEPT_WORDS:
-            self.known.clear()
+            self.older, self.known = self.known, {}
         new = [w for w in words if w not in self.known]
+        if self.older:
+            self.known.update((w, self.older[w]) for w in new if w in self.older)
+            new = [w for w in new if w not in self.older]
         if new:
             ids, ends = self.vocab.encode_words([w.encode("utf-8", "replace") for w in new])
             raw, ends = ids.tobytes(), (ends * 4).tolist()

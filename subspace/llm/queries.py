@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from subspace.llm import bpe_rounds, ogg_media, online_packing, url_cascade, warc_zstd
+from subspace.llm import bpe_rounds, hyper_lang, ogg_media, online_packing, url_cascade, warc_zstd
 
 QUERIES = {
     "op1_ogg_media": ogg_media.op1_ogg_media,
+    "op2_hyper_lang": hyper_lang.op2_hyper_lang,
     "op3_url_cascade": url_cascade.op3_url_cascade,
     "op6_bpe_rounds": bpe_rounds.op6_bpe_rounds,
     "op8_warc_zstd": warc_zstd.op8_warc_zstd,
