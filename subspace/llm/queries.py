@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from subspace.llm import bpe_rounds, hyper_lang, ogg_media, online_packing, url_cascade, warc_zstd
+from subspace.llm import bpe_rounds, hyper_lang, line_windows, ogg_media, online_packing, url_cascade, warc_zstd
 
 QUERIES = {
     "op1_ogg_media": ogg_media.op1_ogg_media,
     "op2_hyper_lang": hyper_lang.op2_hyper_lang,
     "op3_url_cascade": url_cascade.op3_url_cascade,
+    "op4_line_windows": line_windows.op4_line_windows,
     "op6_bpe_rounds": bpe_rounds.op6_bpe_rounds,
     "op8_warc_zstd": warc_zstd.op8_warc_zstd,
     "op10_online_packing": online_packing.op10_online_packing,
@@ -16,5 +17,6 @@ QUERIES = {
 #: Queries that SQL cannot express are tested in tests/llm against brute force, round trips or held-out accuracy.
 ORACLES = {
     "op3_url_cascade": url_cascade.ORACLE,
+    "op4_line_windows": line_windows.ORACLE,
     "op8_warc_zstd": warc_zstd.ORACLE,
 }
