@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from subspace.llm import bpe_rounds, hyper_lang, jaccard_join, line_windows, ogg_media, online_packing, url_cascade, warc_zstd
+from subspace.llm import bpe_rounds, hyper_lang, jaccard_join, line_windows, ogg_media, online_packing, pivot_index, url_cascade, warc_zstd
 
 QUERIES = {
     "op1_ogg_media": ogg_media.op1_ogg_media,
     "op2_hyper_lang": hyper_lang.op2_hyper_lang,
     "op3_url_cascade": url_cascade.op3_url_cascade,
     "op4_line_windows": line_windows.op4_line_windows,
+    "op5_pivot_index": pivot_index.op5_pivot_index,
     "op6_bpe_rounds": bpe_rounds.op6_bpe_rounds,
     "op7_jaccard_join": jaccard_join.op7_jaccard_join,
     "op8_warc_zstd": warc_zstd.op8_warc_zstd,
