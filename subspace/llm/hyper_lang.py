@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subspace.llm.arrow_rows import RowBuffer, pieces
+from subspace.llm.arrow_rows import pieces
 from subspace.runtime import ship
 
 DIMENSIONS = 1024
@@ -159,34 +159,57 @@ def learn(labelled: DataFrame, *, dimensions: int = DIMENSIONS) -> tuple[list[st
     return languages, prototypes
 
 
+class Classifier:
+    def __init__(self, languages: list[str], prototypes: np.ndarray):
+        norms = np.linalg.norm(prototypes, axis=1, keepdims=True) if len(languages) else np.zeros((0, 1))
+        self.languages = languages
+        self.unit = np.divide(prototypes, norms, out=np.zeros_like(prototypes), where=norms > 0)
+
+    def of(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
+        """Language and score of each text."""
+        bundles = bundle_texts(texts, self.unit.shape[1])
+        lengths = np.linalg.norm(bundles, axis=1)
+        if not self.languages:
+            return [UNKNOWN] * len(texts), [0.0] * len(texts)
+        cosines = np.divide(bundles @ self.unit.T, lengths[:, None], out=np.zeros((len(bundles), len(self.unit))), where=lengths[:, None] > 0)
+        cosines = np.round(cosines, 6)
+        best = cosines.argmax(axis=1)
+        scores = np.where(lengths > 0, np.clip(cosines[np.arange(len(best)), best], 0, 1), 0.0)
+        return [self.languages[b] if n > 0 else UNKNOWN for b, n in zip(best, lengths, strict=True)], scores.tolist()
+
+
 def predict(docs: DataFrame, languages: list[str], prototypes: np.ndarray) -> DataFrame:
     """``doc_id, held_out, lang_pred, score`` for every row of ``doc_id, held_out, text``."""
     ship(docs.sparkSession)
-    norms = np.linalg.norm(prototypes, axis=1, keepdims=True) if len(languages) else np.zeros((0, 1))
-    unit = np.divide(prototypes, norms, out=np.zeros_like(prototypes), where=norms > 0)
+    own = Classifier(languages, prototypes)
     schema = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("lang_pred", pa.string()), ("score", pa.float64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out = RowBuffer(schema)
         for batch in batches:
             for part in pieces(batch, "text", 1 << 20):
-                bundles = bundle_texts(part.column(2).to_pylist(), unit.shape[1])
-                lengths = np.linalg.norm(bundles, axis=1)
-                if len(languages):
-                    cosines = np.round(np.divide(bundles @ unit.T, lengths[:, None], out=np.zeros((len(bundles), len(unit))), where=lengths[:, None] > 0), 6)
-                    best = cosines.argmax(axis=1)
-                    scores = np.clip(cosines[np.arange(len(best)), best], 0, 1)
-                for i, (key, held) in enumerate(zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True)):
-                    known = bool(languages) and lengths[i] > 0
-                    out.add((key, held, languages[best[i]] if known else UNKNOWN, float(scores[i]) if known else 0.0))
-                if out.full:
-                    yield out.take()
-        if out.bytes:
-            yield out.take()
+                names, scores = own.of(part.column(2).to_pylist())
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(names, pa.string()), pa.array(scores, pa.float64())], schema=schema)
 
     return docs.select("doc_id", "held_out", "text").mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
+def keep_texts(docs: DataFrame, languages: list[str], prototypes: np.ndarray, *, long_text: int, least_score: float) -> DataFrame:
+    """The rows of ``docs``, all columns, but those whose text is ``und`` or has at least ``long_text``
+    characters and a score below ``least_score``."""
+    ship(docs.sparkSession)
+    own = Classifier(languages, prototypes)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in pieces(batch, "text", 1 << 20):
+                texts = part.column(part.schema.get_field_index("text")).to_pylist()
+                names, scores = own.of(texts)
+                stays = [n != UNKNOWN and (s >= least_score or len(t) < long_text) for n, s, t in zip(names, scores, texts, strict=True)]
+                yield part.filter(pa.array(stays, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def with_split(docs: DataFrame) -> DataFrame:
     """``doc_id, text, lang`` and ``held_out``, the third of the ids that nothing is learned from."""
     remainder = F.crc32(F.col("doc_id").cast("string")) % 3

@@ -32,7 +32,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subspace.llm.arrow_rows import RowBuffer, pieces
@@ -241,7 +241,7 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     rooted = classes.join(links, "key", "left").join(roots, "key", "left").select("key", "first_id", "copies", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("root", "key").alias("root"))
     least = rooted.groupBy("root").agg(F.min("first_id").alias("class_id"))
     answer = rooted.join(least, "root").select("key", "class_id", (F.col("links") + F.col("copies") - 1).alias("links"))
-    rows_of = keyed.select("key", "doc_id", WORDLESS(F.col("text")).alias("wordless"))
+    rows_of = keyed.select("key", "doc_id", wordless(F.col("text")).alias("wordless"))
     joined = rows_of.join(answer, "key")
     return joined.select(
         "doc_id",
@@ -251,9 +251,9 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     )
 
 
-def WORDLESS(text):  # noqa: N802
-    """No letter, digit or underscore, so no n-gram."""
-    return ~text.rlike(r"[\p{L}\p{N}_]")
+def wordless(text: Column) -> Column:
+    """No letter, digit or underscore, so no n-gram; true for a null text."""
+    return ~F.coalesce(text, F.lit("")).rlike(r"[\p{L}\p{N}_]")
 
 
 def op7_jaccard_join(spark, sf_dir: str) -> DataFrame:

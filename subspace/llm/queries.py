@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from subspace.llm import bpe_rounds, hyper_lang, jaccard_join, line_windows, ogg_media, online_packing, pivot_index, url_cascade, warc_zstd
+from subspace.llm import bpe_rounds, hyper_lang, jaccard_join, line_windows, ogg_media, online_packing, pivot_index, role_repair, url_cascade, warc_zstd
 
 QUERIES = {
     "op1_ogg_media": ogg_media.op1_ogg_media,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_bpe_rounds": bpe_rounds.op6_bpe_rounds,
     "op7_jaccard_join": jaccard_join.op7_jaccard_join,
     "op8_warc_zstd": warc_zstd.op8_warc_zstd,
+    "op9_role_repair": role_repair.op9_role_repair,
     "op10_online_packing": online_packing.op10_online_packing,
 }
 
