@@ -22,7 +22,8 @@ import json
 import re
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import islice
+from itertools import compress, count, islice, repeat
+from operator import is_
 
 import numpy as np
 import pyarrow as pa
@@ -42,7 +43,7 @@ PLAIN_TEXT = re.compile(rf"[\t\n\r -~¡«»¿‐-‧{LATIN}]*")
 PLAIN_WORDS = re.compile(rf" ?[{LATIN}]+|'s|'t|'re|'ve|'m|'ll|'d| ?[0-9]+| ?[^\s0-9{LATIN}]+|\s+(?!\S)|\s+")
 NO_RANK = np.iinfo(np.int64).max
 #: Words kept, and the length up to which a word is kept: a bound on a worker's memory.
-KEPT_WORDS, KEPT_CHARS = 250_000, 64
+KEPT_WORDS, KEPT_CHARS = 400_000, 64
 RUN_WORDS = 200_000
 MAX_VOCABULARY_BYTES = 32 << 20
 
@@ -175,11 +176,13 @@ class Encoder:
         while run := [m[0] for m in islice(found, RUN_WORDS)]:
             yield run
 
-    def _learn(self, words: set[str]) -> list[str]:
-        """Enter words into the table; returns the long ones, which the caller takes out again."""
+    def _turn(self) -> None:
         if len(self.known) > KEPT_WORDS:
             self.older, self.known = self.known, {}
-        new = [w for w in words if w not in self.known]
+
+    def _learn(self, words: set[str]) -> list[str]:
+        """Enter unknown words into the table; returns the long ones, which the caller takes out again."""
+        new = list(words)
         if self.older:
             self.known.update((w, self.older[w]) for w in new if w in self.older)
             new = [w for w in new if w not in self.older]
@@ -192,30 +195,50 @@ class Encoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text. Texts are meant to be some MB together."""
         if sum(map(len, texts)) > 32 * RUN_WORDS:
-            return [self._encode_long(t) for t in texts]
-        runs = [list(self._runs(t)) for t in texts]
-        words: set[str] = set()
-        for text in runs:
-            for run in text:
+            return [b"".join(self._joined(self._runs(t))) for t in texts]
+        self._turn()
+        get, unknown = self.known.get, set()
+        looked, gaps = [], []
+        for text in texts:
+            parts = []
+            for run in self._runs(text):
                 if not isinstance(run, bytes):
-                    words.update(run)
-        long, known = self._learn(words), self.known
-        out = [b"".join([run if isinstance(run, bytes) else b"".join([known[w] for w in run]) for run in text]) for text in runs]
+                    ids = list(map(get, run))
+                    if None in ids:
+                        absent = list(compress(count(), map(is_, ids, repeat(None))))
+                        words = [run[i] for i in absent]
+                        unknown.update(words)
+                        gaps.append((ids, absent, words))
+                        run = ids
+                    else:
+                        run = b"".join(ids)
+                parts.append(run)
+            looked.append(parts)
+        long = self._learn(unknown)
+        for ids, absent, words in gaps:
+            for i, word in zip(absent, words, strict=True):
+                ids[i] = self.known[word]
+        out = [b"".join([run if isinstance(run, bytes) else b"".join(run) for run in parts]) for parts in looked]
         for word in long:
-            del known[word]
+            del self.known[word]
         return out
 
-    def _encode_long(self, text: str) -> bytes:
-        out = []
-        for run in self._runs(text):
+    def _joined(self, runs: Iterator[list[str] | bytes]) -> Iterator[bytes]:
+        for run in runs:
             if isinstance(run, bytes):
-                out.append(run)
+                yield run
                 continue
-            long = self._learn(set(run))
-            out.append(b"".join([self.known[w] for w in run]))
+            self._turn()
+            long = self._learn(set(run).difference(self.known))
+            yield b"".join(map(self.known.__getitem__, run))
             for word in long:
                 del self.known[word]
-        return b"".join(out)
+
+
+@lru_cache(maxsize=2)
+def encoder(raw: bytes) -> Encoder:
+    """The encoder of this worker process; later tasks find its table filled."""
+    return Encoder(vocabulary(raw))
 
 
 FACTS = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
@@ -223,11 +246,10 @@ FACTS = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha25
 
 def encode_batches(batches: Iterator[pa.RecordBatch], raw: bytes) -> Iterator[tuple[list, list[bytes], Vocabulary]]:
     """Ids of the rows ``doc_id, text`` of a partition, some MB of text at a time."""
-    vocab = vocabulary(raw)
-    encoder = Encoder(vocab)
+    own = encoder(raw)
     for batch in batches:
         for part in pieces(batch, "text", 2 << 20):
-            yield part.column(0).to_pylist(), encoder.encode([t or "" for t in part.column(1).to_pylist()]), vocab
+            yield part.column(0).to_pylist(), own.encode([t or "" for t in part.column(1).to_pylist()]), own.vocab
 
 
 def encode_texts(docs: DataFrame, path: str) -> DataFrame:
