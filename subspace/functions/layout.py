@@ -7,6 +7,7 @@ from math import comb, prod
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from subspace.functions.discretize import Coded
 from subspace.operators.containers import State
@@ -14,6 +15,8 @@ from subspace.plans.spec import Agg, GroupingSpec, common_type
 
 #: Combinations up to which the table that decodes them is broadcast; beyond, it is joined by a shuffle.
 MAX_BROADCAST_COMBOS = 200_000
+#: Values of a dictionary that is decoded by an array literal; larger ones are joined by broadcast.
+MAX_LITERAL_VALUES = 2_000
 
 
 def combination_table(coded: Coded, spec: GroupingSpec, combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
@@ -65,33 +68,79 @@ def finish_aggregates(aggs: Sequence[Agg], kinds: Sequence[State]) -> list[Colum
     return made
 
 
+def _large(coded: Coded, position: int) -> bool:
+    return coded.domains[position].values is not None and coded.domains[position].size > MAX_LITERAL_VALUES
+
+
+def _words(coded: Coded, position: int, target: T.DataType) -> DataFrame:
+    """Dictionary of one code column as a table; its size was checked when it was made."""
+    rows = [(i + 1, v) for i, v in enumerate(coded.domains[position].values or ())]
+    spark = coded.frame.sparkSession
+    words = spark.createDataFrame(rows, T.StructType([T.StructField("_code", T.IntegerType()), T.StructField("_word", coded.domains[position].type)]))
+    return F.broadcast(words.select("_code", F.col("_word").cast(target).alias("_word")))
+
+
+def _column_values(rows: DataFrame, coded: Coded, position: int, name: str) -> DataFrame:
+    """Adds the decoded value of one code column, NULL where a combination lacks it."""
+    at = F.array_position("positions", F.lit(position))
+    code = F.when(at > 0, F.get("codes", (at - 1).cast("int")))
+    if not _large(coded, position):
+        return rows.withColumn(name, coded.domains[position].decode(code))
+    words = _words(coded, position, coded.domains[position].type)
+    return rows.withColumn("_at", code).join(words, F.col("_at") == words["_code"], "left").withColumnRenamed("_word", name).drop("_at", "_code")
+
+
+def _slot_values(rows: DataFrame, coded: Coded, place: int, name: str, lead: int, target: T.DataType) -> DataFrame:
+    """Adds the decoded value of the place-th column of each row's combination, whichever that is.
+
+    Ranges are decoded by arithmetic and small dictionaries by one shared array, so the expression doesn't grow with
+    the number of attributes; large dictionaries are joined by broadcast."""
+    position, code = F.get("positions", F.lit(place)), F.get("codes", F.lit(place))
+    lows, offsets, shared, large = [], [], [], []
+    for p, domain in enumerate(coded.domains):
+        lows.append(domain.low if domain.values is None else None)
+        offsets.append(len(shared))
+        if _large(coded, p) and p >= lead:
+            large.append(p)
+        elif domain.values is not None and p >= lead:
+            shared += domain.values
+    number = lambda xs: F.array(*[F.lit(x).cast("long") for x in xs])
+    low = F.get(number(lows), position)
+    value = F.when(low.isNotNull() & (code > 0), (low + code - 1).cast(target))
+    if shared:
+        table = F.array(*[F.lit(v).cast(coded.domains[p].type).cast(target) for p in range(lead, len(coded.domains)) if coded.domains[p].values is not None and not _large(coded, p) for v in coded.domains[p].values])
+        known = low.isNull() & (code > 0)
+        for p in large:
+            known = known & (position != p)
+        value = F.coalesce(value, F.when(known, F.get(table, (F.get(number(offsets), position) + code - 1).cast("int"))))
+    rows = rows.withColumn(name, value)
+    for p in large:
+        words = _words(coded, p, target)
+        rows = rows.withColumn("_at", F.when(position == p, code)).join(words, F.col("_at") == words["_code"], "left")
+        rows = rows.withColumn(name, F.coalesce(name, "_word")).drop("_at", "_code", "_word")
+    return rows
+
+
 def from_canonical(canonical: DataFrame, coded: Coded, spec: GroupingSpec, kinds: Sequence[State], combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
     """Canonical frame to the layout of the specification. Code columns are the fixed columns, then the attributes."""
     f = len(spec.fixed)
-    coded_rows = attach_codes(canonical, combination_table(coded, spec, combos, ids), len(ids))
-
-    def value(position: int) -> Column:
-        """Decoded value of a code column, NULL where the combination lacks it."""
-        at = F.array_position("positions", F.lit(position))
-        return F.when(at > 0, coded.domains[position].decode(F.get("codes", (at - 1).cast("int"))))
-
-    fixed = [value(i).alias(c) for i, c in enumerate(spec.fixed)]
+    rows = attach_codes(canonical, combination_table(coded, spec, combos, ids), len(ids))
     aggs = finish_aggregates(spec.aggs, kinds)
+    for i in range(f):
+        rows = _column_values(rows, coded, i, f"_o{i}")
+    fixed = [F.col(f"_o{i}").alias(c) for i, c in enumerate(spec.fixed)]
     if spec.layout == "wide":
-        values = [value(f + i).alias(c) for i, c in enumerate(spec.cols)]
+        for i in range(spec.n):
+            rows = _column_values(rows, coded, f + i, f"_o{f + i}")
+        values = [F.col(f"_o{f + i}").alias(c) for i, c in enumerate(spec.cols)]
         flags = [(~F.array_contains("positions", F.lit(f + spec.cols.index(c)))).cast("tinyint").alias(f"grp_{c}") for c in spec.flags]
-        return coded_rows.select("combo_id", *fixed, *values, *flags, *aggs)
+        return rows.select("combo_id", *fixed, *values, *flags, *aggs)
     target = common_type([coded.domains[f + i].type for i in range(spec.n)])
-
-    def slot(place: int) -> Column:
-        """Value of the place-th column of the combination, whichever that is."""
-        position, code = F.get("positions", F.lit(f + place)), F.get("codes", F.lit(f + place))
-        choices = [F.when(position == f + i, coded.domains[f + i].decode(code).cast(target)) for i in range(spec.n)]
-        return F.coalesce(*choices)
-
-    values = [slot(j).alias(name) for j, name in enumerate(spec.names)]
+    for j in range(spec.k):
+        rows = _slot_values(rows, coded, f + j, f"_s{j}", f, target)
+    values = [F.col(f"_s{j}").alias(name) for j, name in enumerate(spec.names)]
     positions = [(F.get("positions", F.lit(f + j)) - f + 1).cast("int").alias(f"pos{j + 1}") for j in range(spec.k)]
-    return coded_rows.select("combo_id", *fixed, *values, *positions, *aggs)
+    return rows.select("combo_id", *fixed, *values, *positions, *aggs)
 
 
 def from_flags(df: DataFrame, spec: GroupingSpec, types: Sequence) -> DataFrame:

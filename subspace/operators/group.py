@@ -12,7 +12,7 @@ from subspace.functions.discretize import Coded, encode_columns, known_codes
 from subspace.functions.layout import from_canonical
 from subspace.operators import baselines, memscan, sortscan
 from subspace.plans.planner import ScanPlan, plan_scan
-from subspace.plans.spec import GroupingSpec, SpecError, make_spec
+from subspace.plans.spec import GroupingSpec, SpecError, kernel_takes, make_spec
 
 NATIVE = {"naive": baselines.per_combination, "sets": baselines.grouping_sets, "cube": baselines.cube_filtered, "exploded": baselines.exploded}
 KERNELS = ("array", "hash", "tree", "multi", "chunked", "sorted", "rescan", "preaggregated")
@@ -21,12 +21,9 @@ KERNELS = ("array", "hash", "tree", "multi", "chunked", "sorted", "rescan", "pre
 def prepare(df: DataFrame, spec: GroupingSpec, cards: dict[str, int] | None = None) -> tuple[Coded, list[tuple[int, ...]], list, list[str]] | None:
     """Codes of fixed columns and attributes, combinations as positions into them, states, value columns.
     None if a kernel can't take the table (holistic aggregates, values too many or of a nested type)."""
-    if not all(a.mergeable for a in spec.aggs):
+    if not kernel_takes(df, spec):
         return None
     inputs = list(dict.fromkeys(a.column for a in spec.aggs if a.column is not None))
-    numeric = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType)
-    if any(not isinstance(df.schema[c].dataType, numeric) for c in inputs):
-        return None
     columns = [*spec.fixed, *spec.cols]
     coded = known_codes(df, {c: cards[c] for c in columns}, inputs) if cards else encode_columns(df, columns, inputs)
     if coded is None:

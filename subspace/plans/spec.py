@@ -148,6 +148,20 @@ def make_spec(df: DataFrame, cols: Sequence[str], k: int | None = None, **option
     return GroupingSpec(cols, k, layout, names, fixed, aggs, flags, having, combos, start, limit)
 
 
+NUMERIC = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType)
+
+
+def kernel_takes(df: DataFrame, spec: GroupingSpec) -> bool:
+    """Whether the aggregates have mergeable states over plain numbers and the columns can get codes."""
+    inputs = [a.column for a in spec.aggs if a.column is not None]
+    nested = (T.ArrayType, T.StructType, T.MapType, T.DayTimeIntervalType, T.YearMonthIntervalType, T.CalendarIntervalType)
+    return (
+        all(a.mergeable for a in spec.aggs)
+        and all(isinstance(df.schema[c].dataType, NUMERIC) for c in inputs)
+        and not any(isinstance(df.schema[c].dataType, nested) for c in [*spec.fixed, *spec.cols])
+    )
+
+
 def common_type(types: Sequence[T.DataType]) -> T.DataType:
     """Type of the value columns of the compact layout: the type itself if all are equal, the widest number
     type if all are numbers, else text."""
