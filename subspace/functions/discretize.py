@@ -121,23 +121,32 @@ def measure_domains(df: DataFrame, cols: Sequence[str]) -> list[Domain] | None:
 
 
 def encode(df: DataFrame, cols: Sequence[str], domains: Sequence[Domain], keep: Sequence[str] = ()) -> Coded:
-    """Codes ``_g0, _g1, ...`` of the columns, and the columns of ``keep``. Dictionaries of more than a few
-    values are joined by broadcast; their size was checked when they were made."""
+    """Codes ``_g0, _g1, ...`` of the columns (NULL for code 0, which kernels put in), and the columns of ``keep``.
+
+    One projection, so that a hundred attributes stay cheap. Dictionaries of more than a few values are joined by
+    broadcast; their size was checked when they were made."""
     spark = df.sparkSession
-    frame = df.select(*[_normal(df, c).alias(f"_g{i}") for i, c in enumerate(cols)], *[F.col(c).alias(f"_v_{c}") for c in keep])
     names = [f"_g{i}" for i in range(len(cols))]
-    for name, domain in zip(names, domains, strict=True):
-        x = F.col(name)
+    codes, words = [], []
+    for name, c, domain in zip(names, cols, domains, strict=True):
+        x = _normal(df, c)
         if domain.values is None:
-            code = x.cast("long") - domain.low + 1
+            code = F.col(c) if domain.low == 1 else x.cast("long") - (domain.low - 1)
         elif domain.size <= SMALL_DICTIONARY:
             table = F.array(*[F.lit(v).cast(domain.type) for v in domain.values]) if domain.values else F.array().cast(T.ArrayType(domain.type))
             code = F.array_position(table, x)
         else:
-            words = spark.createDataFrame([(v, i + 1) for i, v in enumerate(domain.values)], T.StructType([T.StructField("_word", domain.type), T.StructField("_code", T.IntegerType())]))
-            frame = frame.join(F.broadcast(words), x == words["_word"], "left").drop("_word").withColumn(name, F.coalesce("_code", F.lit(0))).drop("_code")
+            words.append((name, domain))
+            codes.append(x.alias(name))
             continue
-        frame = frame.withColumn(name, F.coalesce(code, F.lit(0)).cast("int"))
+        if not (domain.values is None and domain.low == 1 and isinstance(df.schema[c].dataType, T.IntegerType)):
+            code = code.cast("int")
+        codes.append(code.alias(name))
+    frame = df.select(*codes, *[F.col(c).alias(f"_v_{c}") for c in keep])
+    for name, domain in words:
+        schema = T.StructType([T.StructField("_word", domain.type), T.StructField("_code", T.IntegerType())])
+        table = spark.createDataFrame([(v, i + 1) for i, v in enumerate(domain.values or ())], schema)
+        frame = frame.join(F.broadcast(table), F.col(name) == table["_word"], "left").withColumn(name, F.col("_code")).drop("_word", "_code")
     return Coded(frame, tuple(names), tuple(domains))
 
 

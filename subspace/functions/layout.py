@@ -19,23 +19,28 @@ MAX_BROADCAST_COMBOS = 200_000
 MAX_LITERAL_VALUES = 2_000
 
 
-def combination_table(coded: Coded, spec: GroupingSpec, combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
-    """``combo_id, positions`` (0-based, into the code columns), ``strides`` and ``radices``."""
+def combination_table(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
+    """``_combo``, and for each place j of a combination its column ``_p{j}`` (0-based), stride ``_t{j}``, radix ``_r{j}`` and
+    the low end ``_l{j}`` of its range (NULL for a dictionary). Scalars, so that decoding stays in generated code."""
     radices = coded.radices
+    size = len(combos[0]) if combos else 0
     rows = []
     for number, combo in zip(ids, combos, strict=True):
         sizes = [radices[p] for p in combo]
-        strides = [prod(sizes[i + 1 :]) for i in range(len(sizes))]
-        rows.append((number, list(combo), strides, sizes))
-    return coded.frame.sparkSession.createDataFrame(rows, "_combo long, positions array<int>, strides array<long>, radices array<long>")
+        row: list = [number]
+        for j, p in enumerate(combo):
+            domain = coded.domains[p]
+            row += [p, prod(sizes[j + 1 :]), sizes[j], domain.low if domain.values is None else None]
+        rows.append(tuple(row))
+    names = ["_combo long", *[f"_p{j} int, _t{j} long, _r{j} long, _l{j} long" for j in range(size)]]
+    return coded.frame.sparkSession.createDataFrame(rows, ", ".join(names))
 
 
-def attach_codes(canonical: DataFrame, table: DataFrame, count: int) -> DataFrame:
-    """The canonical frame with ``positions`` and ``codes``, the codes of its cells."""
+def attach_codes(canonical: DataFrame, table: DataFrame, count: int, size: int) -> DataFrame:
+    """The canonical frame with the columns of its combinations and ``_c{j}``, the codes of its cells."""
     table = F.broadcast(table) if count <= MAX_BROADCAST_COMBOS else table
-    joined = canonical.join(table, canonical["combo_id"] == table["_combo"]).drop("_combo")
-    digit = F.transform(F.arrays_zip("strides", "radices"), lambda x: F.pmod(_div(F.col("cell"), x["strides"]), x["radices"]).cast("int"))
-    return joined.withColumn("codes", digit).drop("strides", "radices")
+    joined = canonical.join(table, canonical["combo_id"] == table["_combo"])
+    return joined.select("*", *[(_div(F.col("cell"), F.col(f"_t{j}")) % F.col(f"_r{j}")).cast("int").alias(f"_c{j}") for j in range(size)])
 
 
 def _div(a: Column, b: Column) -> Column:
@@ -80,39 +85,36 @@ def _words(coded: Coded, position: int, target: T.DataType) -> DataFrame:
     return F.broadcast(words.select("_code", F.col("_word").cast(target).alias("_word")))
 
 
-def _column_values(rows: DataFrame, coded: Coded, position: int, name: str) -> DataFrame:
+def _column_values(rows: DataFrame, coded: Coded, position: int, name: str, size: int) -> DataFrame:
     """Adds the decoded value of one code column, NULL where a combination lacks it."""
-    at = F.array_position("positions", F.lit(position))
-    code = F.when(at > 0, F.get("codes", (at - 1).cast("int")))
+    code = F.coalesce(*[F.when(F.col(f"_p{j}") == position, F.col(f"_c{j}")) for j in range(size)]) if size else F.lit(None).cast("int")
     if not _large(coded, position):
         return rows.withColumn(name, coded.domains[position].decode(code))
     words = _words(coded, position, coded.domains[position].type)
     return rows.withColumn("_at", code).join(words, F.col("_at") == words["_code"], "left").withColumnRenamed("_word", name).drop("_at", "_code")
 
 
-def _slot_values(rows: DataFrame, coded: Coded, place: int, name: str, lead: int, target: T.DataType) -> DataFrame:
-    """Adds the decoded value of the place-th column of each row's combination, whichever that is.
+def _slot_values(rows: DataFrame, coded: Coded, j: int, name: str, lead: int, target: T.DataType) -> DataFrame:
+    """Adds the decoded value of the j-th column of each row's combination, whichever that is.
 
     Ranges are decoded by arithmetic and small dictionaries by one shared array, so the expression doesn't grow with
     the number of attributes; large dictionaries are joined by broadcast."""
-    position, code = F.get("positions", F.lit(place)), F.get("codes", F.lit(place))
-    lows, offsets, shared, large = [], [], [], []
-    for p, domain in enumerate(coded.domains):
-        lows.append(domain.low if domain.values is None else None)
-        offsets.append(len(shared))
-        if _large(coded, p) and p >= lead:
+    position, code, low = F.col(f"_p{j}"), F.col(f"_c{j}"), F.col(f"_l{j}")
+    own = range(lead, len(coded.domains))
+    offsets, shared, large = [0] * len(coded.domains), [], []
+    for p in own:
+        offsets[p] = len(shared)
+        if _large(coded, p):
             large.append(p)
-        elif domain.values is not None and p >= lead:
-            shared += domain.values
-    number = lambda xs: F.array(*[F.lit(x).cast("long") for x in xs])
-    low = F.get(number(lows), position)
+        elif coded.domains[p].values is not None:
+            shared += [F.lit(v).cast(coded.domains[p].type).cast(target) for v in coded.domains[p].values]
     value = F.when(low.isNotNull() & (code > 0), (low + code - 1).cast(target))
     if shared:
-        table = F.array(*[F.lit(v).cast(coded.domains[p].type).cast(target) for p in range(lead, len(coded.domains)) if coded.domains[p].values is not None and not _large(coded, p) for v in coded.domains[p].values])
         known = low.isNull() & (code > 0)
         for p in large:
             known = known & (position != p)
-        value = F.coalesce(value, F.when(known, F.get(table, (F.get(number(offsets), position) + code - 1).cast("int"))))
+        begin = F.get(F.array(*[F.lit(o) for o in offsets]), position)
+        value = F.coalesce(value, F.when(known, F.get(F.array(*shared), (begin + code - 1).cast("int"))))
     rows = rows.withColumn(name, value)
     for p in large:
         words = _words(coded, p, target)
@@ -123,23 +125,24 @@ def _slot_values(rows: DataFrame, coded: Coded, place: int, name: str, lead: int
 
 def from_canonical(canonical: DataFrame, coded: Coded, spec: GroupingSpec, kinds: Sequence[State], combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
     """Canonical frame to the layout of the specification. Code columns are the fixed columns, then the attributes."""
-    f = len(spec.fixed)
-    rows = attach_codes(canonical, combination_table(coded, spec, combos, ids), len(ids))
+    f, size = len(spec.fixed), len(spec.fixed) + spec.k
+    rows = attach_codes(canonical, combination_table(coded, combos, ids), len(ids), size)
     aggs = finish_aggregates(spec.aggs, kinds)
     for i in range(f):
-        rows = _column_values(rows, coded, i, f"_o{i}")
+        rows = _column_values(rows, coded, i, f"_o{i}", size)
     fixed = [F.col(f"_o{i}").alias(c) for i, c in enumerate(spec.fixed)]
     if spec.layout == "wide":
         for i in range(spec.n):
-            rows = _column_values(rows, coded, f + i, f"_o{f + i}")
+            rows = _column_values(rows, coded, f + i, f"_o{f + i}", size)
         values = [F.col(f"_o{f + i}").alias(c) for i, c in enumerate(spec.cols)]
-        flags = [(~F.array_contains("positions", F.lit(f + spec.cols.index(c)))).cast("tinyint").alias(f"grp_{c}") for c in spec.flags]
+        here = {c: sum(((F.col(f"_p{j}") == f + spec.cols.index(c)).cast("int") for j in range(size)), F.lit(0)) for c in spec.flags}
+        flags = [(1 - here[c]).cast("tinyint").alias(f"grp_{c}") for c in spec.flags]
         return rows.select("combo_id", *fixed, *values, *flags, *aggs)
     target = common_type([coded.domains[f + i].type for i in range(spec.n)])
     for j in range(spec.k):
         rows = _slot_values(rows, coded, f + j, f"_s{j}", f, target)
     values = [F.col(f"_s{j}").alias(name) for j, name in enumerate(spec.names)]
-    positions = [(F.get("positions", F.lit(f + j)) - f + 1).cast("int").alias(f"pos{j + 1}") for j in range(spec.k)]
+    positions = [(F.col(f"_p{f + j}") - (f - 1)).cast("int").alias(f"pos{j + 1}") for j in range(spec.k)]
     return rows.select("combo_id", *fixed, *values, *positions, *aggs)
 
 

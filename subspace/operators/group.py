@@ -15,7 +15,7 @@ from subspace.plans.planner import ScanPlan, plan_scan
 from subspace.plans.spec import GroupingSpec, SpecError, kernel_takes, make_spec
 
 NATIVE = {"naive": baselines.per_combination, "sets": baselines.grouping_sets, "cube": baselines.cube_filtered, "exploded": baselines.exploded}
-KERNELS = ("array", "hash", "tree", "multi", "chunked", "sorted", "rescan", "preaggregated")
+KERNELS = ("array", "hash", "tree", "multi", "sliced", "chunked", "sorted", "rescan", "preaggregated")
 
 
 def prepare(df: DataFrame, spec: GroupingSpec, cards: dict[str, int] | None = None) -> tuple[Coded, list[tuple[int, ...]], list, list[str]] | None:
@@ -53,6 +53,10 @@ def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards:
         passes = plan.passes if plan else None
         kinds_of = plan.containers if plan else (container or "array")
         canonical = memscan.multi_scan(coded, combos, ids, passes=passes, p=p, container=kinds_of, staged=staged, **common)
+    elif strategy == "sliced":
+        if values:
+            raise SpecError("the sliced scan keeps counts only")
+        canonical = memscan.sliced_scan(coded, combos, ids, slices=p or coded.frame.sparkSession.sparkContext.defaultParallelism, container=container or "array", budget=budget)
     elif strategy == "chunked":
         canonical = memscan.chunked_groups(coded, combos, ids, chunk_rows=chunk_rows, container=container or "hash", **common)
     elif strategy == "sorted":
@@ -75,7 +79,7 @@ def k_subset_groups(df: DataFrame, cols: Sequence[str], k: int | None = None, ag
     NULLs from those of the data (True: for all attributes). ``'compact'``: ``k`` value columns (``names``) and their 1-based positions
     ``pos1..posk``. ``fixed`` columns belong to every group. ``having`` is a condition on the result's columns.
     ``cards`` says that columns hold codes from 1 to the given cardinality (0 for NULL) and spares measuring them.
-    ``strategy``: auto, naive, sets, cube, exploded, array, hash, tree, multi, chunked, sorted, rescan or preaggregated.
+    ``strategy``: auto, naive, sets, cube, exploded, array, hash, tree, multi, sliced, chunked, sorted, rescan or preaggregated.
     Every strategy gives the same rows. ``keep_id`` adds ``combo_id``, the rank of the subset."""
     options = {"fixed": fixed, "aggs": aggs, "flags": flags, "names": names, "having": having, "combos": combos, "containing": containing, "limit_combos": limit_combos, "start": start}
     if layout is not None:

@@ -77,7 +77,7 @@ def read_chunks(batches: Iterator[pa.RecordBatch], task: ScanTask) -> Iterator[t
         table = pa.Table.from_batches(held).combine_chunks()
         held.clear()
         columns = [table.column(i) for i in range(table.num_columns)]
-        codes = [c.to_numpy().astype(np.int64) for c in columns[:n]]
+        codes = [(c.fill_null(0) if c.null_count else c).to_numpy().astype(np.int64) for c in columns[:n]]
         weights = columns[n].to_numpy().astype(np.int64) if task.weighted else None
         raw = columns[n + task.weighted :]
         valid = [None if not c.null_count else c.is_valid().to_numpy() for c in raw]
@@ -203,3 +203,54 @@ def multi_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[in
 def chunked_groups(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, chunk_rows: int, container: str = "hash", **options) -> DataFrame:
     """B-10: the data in chunks of rows, a full result for each chunk, and their merge."""
     return single_scan(coded, combos, ids, container=container, flush_every=chunk_rows, chunk_rows=chunk_rows, **options)
+
+
+def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, slices: int, container: str | Sequence[str] = "array", budget: int = BUDGET_BYTES) -> DataFrame:
+    """M-20 and M-21 with the work dealt by combinations: each task counts a slice of them over all rows, so its cells are
+    final and nothing is merged. Counts only.
+
+    Rows travel as blocks of packed codes, one, two or four bytes each, once for every slice. This pays where results
+    outweigh codes (many combinations of many cells over few rows); ``single_scan`` deals by rows and fits large tables."""
+    ship(coded.frame.sparkSession)
+    radices = tuple(coded.radices)
+    if any(prod(radices[p] for p in c) >= 1 << 62 for c in combos):
+        raise SpecError("cells of a combination exceed 64-bit numbers")
+    kinds_of = (container,) * len(combos) if isinstance(container, str) else tuple(container)
+    schema, ddl = canonical_schema(())
+    packed = np.uint8 if max(radices, default=1) <= 256 else np.uint16 if max(radices) <= 65536 else np.uint32
+    slices = max(1, min(slices, len(combos)))
+    bounds = [len(combos) * i // slices for i in range(slices + 1)]
+    tasks = []
+    for a, b in zip(bounds, bounds[1:], strict=False):
+        dense = sum(8 * prod(radices[p] for p in combos[i]) for i in range(a, b) if kinds_of[i] == "array")
+        if dense > budget:
+            raise SpecError(f"arrays of {dense} bytes in a slice exceed the budget of {budget}; use more slices or hash containers")
+        tasks.append(ScanTask(tuple(combos[a:b]), tuple(ids[a:b]), radices, kinds_of[a:b], budget=budget, schema=schema))
+    n = len(radices)
+    whole = ScanTask((), (), radices, ())
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for codes, _, _, _ in read_chunks(batches, whole):
+            block = np.stack([c.astype(packed) for c in codes])
+            yield pa.RecordBatch.from_arrays([pa.array([block.tobytes()], pa.binary())], names=["block"])
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, containers = None, []
+        for batch in batches:
+            for number, block in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if number != current:
+                    if current is not None:
+                        yield from _emit(tasks[current], [(i, c.drain()) for i, c in zip(tasks[current].ids, containers, strict=True)])
+                    current = number
+                    own = tasks[number]
+                    containers = [CONTAINERS[kind](prod(radices[p] for p in c), []) for c, kind in zip(own.combos, own.container, strict=True)]
+                codes = list(np.frombuffer(block.as_buffer(), packed).reshape(n, -1).astype(np.int64))
+                for target, cells in zip(containers, cells_of(codes, tasks[number].combos, radices), strict=True):
+                    target.add(cells, None, [])
+        if current is not None:
+            yield from _emit(tasks[current], [(i, c.drain()) for i, c in zip(tasks[current].ids, containers, strict=True)])
+
+    blocks = scan_frame(coded, (), None).mapInArrow(pack, "block binary")
+    dealt = blocks.select(F.explode(F.sequence(F.lit(0), F.lit(slices - 1))).alias("slice"), "block")
+    dealt = dealt.repartitionById(slices, F.col("slice")) if hasattr(dealt, "repartitionById") else dealt.repartition(slices, "slice")
+    return dealt.sortWithinPartitions("slice").mapInArrow(count, ddl)

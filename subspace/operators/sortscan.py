@@ -25,7 +25,8 @@ def sort_codes(coded: Coded, order: Sequence[int]) -> DataFrame:
     """O-25: codes in range partitions, each sorted with An first and A1 last. Ranges run over all columns, so few
     values of An don't make few partitions; a block may then continue in the next partition."""
     keys = [coded.columns[c] for c in reversed(order)]
-    return coded.frame.select(*coded.columns).repartitionByRange(*keys).sortWithinPartitions(*keys)
+    codes = coded.frame.select(*[F.coalesce(c, F.lit(0)).alias(c) for c in coded.columns])
+    return codes.repartitionByRange(*keys).sortWithinPartitions(*keys)
 
 
 def _batch(ids: list[np.ndarray], cells: list[np.ndarray], counts: list[np.ndarray], closed: list[np.ndarray]) -> pa.RecordBatch:

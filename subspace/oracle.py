@@ -215,8 +215,8 @@ ORACLES = {
     "rollup": with_base(LI4, "select flag, status, line, grouping(flag)::tinyint as grp_flag, grouping(status)::tinyint as grp_status, grouping(line)::tinyint as grp_line, count(*) as cnt from t group by rollup(flag, status, line)"),
     "nation_rollup": "select r_name, n_name, grouping(r_name)::tinyint as grp_r_name, grouping(n_name)::tinyint as grp_n_name, count(*) as cnt from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by rollup(r_name, n_name)",
     "cube_all_levels": levels(),
-    **dict.fromkeys(["baseline_sets_ten", "mem_array", "mem_hash", "mem_tree", "multi_p7_array", "multi_p7_hash", "multi_staged", "multi_capacity", "sort_prefix", "sort_last_seen", "sort_trace", "sort_any_order", "exploded", "chunked"], TEN_PAIRS),
-    **dict.fromkeys(["mem_array_triples", "auto_ten"], TEN_TRIPLES),
+    **dict.fromkeys(["baseline_sets_ten", "mem_array", "mem_hash", "mem_tree", "multi_p7_array", "multi_p7_hash", "multi_staged", "multi_capacity", "sort_prefix", "sort_last_seen", "sort_trace", "sort_any_order", "exploded", "chunked", "sliced_hash"], TEN_PAIRS),
+    **dict.fromkeys(["mem_array_triples", "auto_ten", "sliced_triples"], TEN_TRIPLES),
     "preaggregated": compact(EV5, ["event_type", "hr", "wd", "kk"], pairs(4), cast="varchar"),
     "stacked_k1_from_k2": stacked(),
     "iceberg_pairs": joined_keys(LI10, TEN[:6], range(1, 4), 500),
