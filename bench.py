@@ -39,7 +39,8 @@ def main() -> None:
     for row in experiments.pairs_scaling(spark, SF_DIR, [20, 100, 171], ["naive", "sets", "array", "hash"]):
         times[f"w1_{row['method']}_{row['combinations']}"] = row["seconds"]
         facts[f"w1_speedup_{row['method']}_{row['combinations']}"] = row["speedup"]
-    for row in experiments.triples_scaling(spark, SF_DIR, [60], ["naive", "array", "sliced", "hash"], rows=300_000, p=600):
+    triples = experiments.triples_scaling(spark, SF_DIR, [60], ["naive", "array", "sliced", "hash"], rows=300_000, p=600)
+    for row in triples + experiments.triples_scaling(spark, SF_DIR, [600], ["sliced"], rows=300_000, p=600):
         times[f"w2_{row['method']}_{row['combinations']}"] = row["seconds"]
         facts[f"w2_speedup_{row['method']}_{row['combinations']}"] = row["speedup"]
     spark.stop()

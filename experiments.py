@@ -32,7 +32,9 @@ def run_seconds(df: DataFrame) -> float:
 def compare(df: DataFrame, cards: dict[str, int], k: int, counts: list[int], methods: list[str], **tuning) -> list[dict]:
     """Time of each method for the first so many combinations, and its speedup over the built-in forms."""
     cols, rows = list(cards), []
-    run_seconds(k_subset_groups(df, cols, k, strategy="array", cards=cards, limit_combos=2, layout="compact"))
+    for method in methods:  # start workers and compile
+        own = {"p": 2} if method in ("multi", "sliced") else {}
+        run_seconds(k_subset_groups(df, cols, k, strategy=method, cards=cards, limit_combos=3, layout="compact", **own))
     for count in counts:
         seconds: dict[str, float | None] = {}
         for method in methods:

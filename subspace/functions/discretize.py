@@ -52,7 +52,7 @@ class Coded:
 def equi_width(x: Column, bins: int, low: float, high: float) -> Column:
     """Bin numbers 1 to ``bins`` of equal width; values outside go to the first or last bin, NULL to 0."""
     at = F.floor((x.cast("double") - F.lit(float(low))) / F.lit(float(high - low)) * F.lit(float(bins)))
-    return F.coalesce(F.greatest(F.lit(1), F.least(F.lit(bins), at + 1)), F.lit(0)).cast("int")
+    return F.when(x.isNull(), 0).otherwise(F.greatest(F.lit(1), F.least(F.lit(bins), at + 1))).cast("int")
 
 
 def explicit_bins(x: Column, edges: Sequence[float]) -> Column:

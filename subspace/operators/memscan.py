@@ -235,7 +235,7 @@ def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[i
             yield pa.RecordBatch.from_arrays([pa.array([block.tobytes()], pa.binary())], names=["block"])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        current, containers = None, []
+        current, containers, used = None, [], set()
         for batch in batches:
             for number, block in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 if number != current:
@@ -243,8 +243,10 @@ def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[i
                         yield from _emit(tasks[current], [(i, c.drain()) for i, c in zip(tasks[current].ids, containers, strict=True)])
                     current = number
                     own = tasks[number]
+                    used = {p for c in own.combos for p in c}
                     containers = [CONTAINERS[kind](prod(radices[p] for p in c), []) for c, kind in zip(own.combos, own.container, strict=True)]
-                codes = list(np.frombuffer(block.as_buffer(), packed).reshape(n, -1).astype(np.int64))
+                rows = np.frombuffer(block.as_buffer(), packed).reshape(n, -1)
+                codes = [rows[i].astype(np.int64) if i in used else rows[i] for i in range(n)]
                 for target, cells in zip(containers, cells_of(codes, tasks[number].combos, radices), strict=True):
                     target.add(cells, None, [])
         if current is not None:

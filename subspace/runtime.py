@@ -54,7 +54,9 @@ def stage(df: DataFrame, label: str, *, partition_by: list[str] | None = None) -
     """Write ``df`` as a table in the shared folder and read it back: a cut of lineage that
     survives the loss of executors and that several consumers can read without a second run."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    folder = f"{shared_dir(spark)}/subspace-{spark.sparkContext.applicationId}"
+    _remove_at_exit(folder)
+    path = f"{folder}/{label}-{uuid.uuid4().hex}"
     writer = df.write
     if partition_by:
         writer = writer.partitionBy(*partition_by)
@@ -62,6 +64,18 @@ def stage(df: DataFrame, label: str, *, partition_by: list[str] | None = None) -
     return spark.read.schema(df.schema).parquet(path)
 
 
+_leftover: set[str] = set()
+
+
+def _remove_at_exit(folder: str) -> None:
+    """Tables of an application go when its driver ends. A folder that only Spark reaches is left to the cluster's own
+    cleaning, as Spark may have stopped by then."""
+    local = folder.removeprefix("file://").removeprefix("file:")
+    if local.startswith("/") and folder not in _leftover:
+        _leftover.add(folder)
+        atexit.register(shutil.rmtree, local, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables, by a path that only Spark needs to understand."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
