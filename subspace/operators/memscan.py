@@ -44,6 +44,8 @@ class ScanTask:
     budget: int = BUDGET_BYTES
     chunk_rows: int = CHUNK_ROWS
     flush_every: int | None = None
+    #: For each combination which cells of its subsets without the last and without the first column may count.
+    masks: tuple[tuple[np.ndarray, np.ndarray], ...] | None = None
     schema: pa.Schema = field(default=None)  # type: ignore[assignment]
 
 
@@ -125,8 +127,12 @@ def memory_kernel(task: ScanTask):
             inputs = [k.inputs(values, valid) for k in task.kinds]
             if weights is not None and inputs:
                 inputs = [x * weights if k.kind in ("sum", "sumsq", "count") else x for k, x in zip(task.kinds, inputs, strict=True)]
-            for container, cells in zip(containers, cells_of(codes, task.combos, task.radices), strict=True):
-                container.add(cells, weights, inputs)
+            for number, (container, cells) in enumerate(zip(containers, cells_of(codes, task.combos, task.radices), strict=True)):
+                if task.masks is None:
+                    container.add(cells, weights, inputs)
+                else:
+                    may = _may_count(codes, task, number)
+                    container.add(cells[may], None if weights is None else weights[may], [x[may] for x in inputs])
             since += len(codes[0]) if codes else 0
             if (dynamic and sum(c.entries for c in dynamic) * entry > task.budget) or (task.flush_every and since >= task.flush_every):
                 yield from _emit(task, [(i, c.drain()) for i, c in zip(task.ids, containers, strict=True)])
@@ -137,6 +143,13 @@ def memory_kernel(task: ScanTask):
     return run
 
 
+def _may_count(codes: list[np.ndarray], task: ScanTask, number: int) -> np.ndarray:
+    """Rows of which both subsets of a combination are in its masks."""
+    combo, (left, right) = task.combos[number], task.masks[number]  # type: ignore[index]
+    (first,), (second,) = cells_of(codes, [combo[:-1]], task.radices), cells_of(codes, [combo[1:]], task.radices)
+    return left[first] & right[second]
+
+
 def canonical_schema(kinds: Sequence[State]) -> tuple[pa.Schema, str]:
     arrow = [("combo_id", pa.int64()), ("cell", pa.int64()), ("cnt", pa.int64())]
     ddl = ["combo_id long", "cell long", "cnt long"]
@@ -160,8 +173,12 @@ def scan_frame(coded: Coded, values: Sequence[str], weight: str | None) -> DataF
 def single_scan(
     coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, container: str | Sequence[str] = "array", kinds: Sequence[State] = (), values: Sequence[str] = (),
     weight: str | None = None, budget: int = BUDGET_BYTES, flush_every: int | None = None, chunk_rows: int = CHUNK_ROWS, merge: bool = True,
+    masks: Sequence[tuple[np.ndarray, np.ndarray]] | None = None, tasks: int | None = None,
 ) -> DataFrame:
-    """M-20, M-21, M-22: all combinations in one scan. ``container`` is one kind, or one for each combination."""
+    """M-20, M-21, M-22: all combinations in one scan. ``container`` is one kind, or one for each combination.
+
+    Every task emits its occupied cells once, so input partitions are taken together to at most ``tasks`` (four for each
+    core of the cluster): what is shuffled then grows with the cluster and not with the table."""
     ship(coded.frame.sparkSession)
     kinds_of = (container,) * len(combos) if isinstance(container, str) else tuple(container)
     radices = tuple(coded.radices)
@@ -175,8 +192,9 @@ def single_scan(
     if dense > budget:
         raise SpecError(f"arrays of {dense} bytes exceed the budget of {budget}; use hash containers or several scans")
     schema, ddl = canonical_schema(kinds)
-    task = ScanTask(tuple(combos), tuple(ids), radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, schema)
-    partials = scan_frame(coded, values, weight).mapInArrow(memory_kernel(task), ddl)
+    task = ScanTask(tuple(combos), tuple(ids), radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, None if masks is None else tuple(masks), schema)
+    tasks = tasks or 4 * coded.frame.sparkSession.sparkContext.defaultParallelism
+    partials = scan_frame(coded, values, weight).coalesce(tasks).mapInArrow(memory_kernel(task), ddl)
     return merge_partials(partials, kinds) if merge else partials
 
 

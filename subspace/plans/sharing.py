@@ -6,14 +6,18 @@ from __future__ import annotations
 
 from collections.abc import Mapping, Sequence
 from itertools import combinations
+from math import prod
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subspace.functions.combinat import rank
-
-Set = frozenset
-
+from subspace.functions.discretize import encode_columns
+from subspace.functions.layout import from_canonical
+from subspace.operators import memscan
+from subspace.plans.spec import make_spec
+from subspace.runtime import shared_dir
 
 def stack_from(parent: DataFrame, sub_cols: Sequence[str], count: str = "cnt") -> DataFrame:
     """B-06: a coarser grouping from the groups of a finer one."""
@@ -85,11 +89,55 @@ def sort_sharing_plan(sets: Sequence[tuple[int, ...]]) -> list[list[tuple[int, .
     return chains
 
 
+#: Cells of one level's masks, and frequent groups of a level, up to which they go to the tasks. Beyond, groups are
+#: counted without them, with the same result.
+MASK_CELLS, MASK_GROUPS = 32_000_000, 2_000_000
+
+
 def iceberg_levels(df: DataFrame, cols: Sequence[str], k_max: int, min_count: int) -> DataFrame:
     """B-09: groups of at least ``min_count`` rows of levels 1 to ``k_max``, bottom up: ``k, combo_id, positions, key, cnt``.
 
-    A group of size k is counted only if its two subsets without the last and without the first attribute are frequent, which no frequent
-    group fails, as counts fall with every added attribute. Combinations without a frequent group are not extended."""
+    Counts fall with every added attribute. So only combinations whose subsets all have a frequent group are counted, and in
+    them only rows whose values without the last and without the first attribute are frequent. Values are compared as text."""
+    text = df.select(*[F.col(c).cast("string").alias(c) for c in cols])
+    coded = encode_columns(text, cols)
+    if coded is None:
+        return iceberg_by_rows(df, cols, k_max, min_count)
+    shared_dir(df.sparkSession)
+    radices, masks = coded.radices, None
+    alive, result = [(i,) for i in range(len(cols))], None
+    for k in range(1, k_max + 1):
+        if not alive:
+            break
+        spec = make_spec(text, cols, k, layout="compact", combos=alive)
+        sizes = [prod(radices[p] for p in c) for c in alive]
+        kind = "array" if sum(sizes) * 8 <= memscan.BUDGET_BYTES // 4 else "hash"
+        counted = memscan.single_scan(coded, alive, spec.ids(), container=kind, masks=masks and [(masks[c[:-1]], masks[c[1:]]) for c in alive])
+        frequent = counted.where(F.col("cnt") >= min_count).checkpoint()
+        rows = from_canonical(frequent, coded, spec, [], alive, spec.ids())
+        level = rows.select(F.lit(k).alias("k"), "combo_id", F.array(*[f"pos{j + 1}" for j in range(k)]).alias("positions"), F.array(*[f"c{j + 1}" for j in range(k)]).alias("key"), "cnt")
+        result = level if result is None else result.unionByName(level)
+        of = dict(zip(spec.ids(), alive, strict=True))
+        live = {of[r[0]] for r in frequent.select("combo_id").distinct().collect()}  # combinations, at most C(n, k)
+        alive = [c for c in combinations(range(len(cols)), k + 1) if all(s in live for s in combinations(c, k))]
+        masks = None
+        if alive and sum(sizes) <= MASK_CELLS and frequent.count() <= MASK_GROUPS:
+            masks = {c: np.zeros(size, bool) for c, size in zip(of.values(), sizes, strict=True)}
+            for number, cells in _cells_by_combination(frequent).items():
+                masks[of[number]][cells] = True
+    return result  # type: ignore[return-value]
+
+
+def _cells_by_combination(frequent: DataFrame) -> dict[int, np.ndarray]:
+    table = frequent.select("combo_id", "cell").toArrow()  # at most MASK_GROUPS rows
+    ids, cells = table["combo_id"].to_numpy(), table["cell"].to_numpy()
+    return {int(i): cells[ids == i] for i in np.unique(ids)}
+
+
+def iceberg_by_rows(df: DataFrame, cols: Sequence[str], k_max: int, min_count: int) -> DataFrame:
+    """``iceberg_levels`` for attributes with too many values for codes: rows are exploded by combination, and semi-joins
+    with the frequent groups of the level below leave those that may count."""
+    shared_dir(df.sparkSession)
     n = len(cols)
     values = [F.col(c).cast("string") for c in cols]
     alive = [(i,) for i in range(n)]

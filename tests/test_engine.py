@@ -271,6 +271,8 @@ def test_iceberg_and_rules(sparse):
         for s in combinations(range(4), k):
             want |= {(tuple(p + 1 for p in s), key): n for key, n in Counter(tuple(r[p] for p in s) for r in text).items() if n >= 15}
     assert got == want
+    by_rows = sharing.iceberg_by_rows(df, list("abcd"), 3, 15).collect()
+    assert {(tuple(r["positions"]), tuple(r["key"])): r["cnt"] for r in by_rows} == want
     rules = apps.association_rules(apps.itemset_support(df, list("abcd"), 2, 15), 0.5).collect()
     for r in rules:
         left = tuple(p for p in r["positions"] if p != r["consequent"])
