@@ -22,6 +22,7 @@ def _contract(edges: DataFrame, larger: bool) -> DataFrame:
     else:
         both = edges.select(F.col("high").alias("u"), F.col("low").alias("v"))
     least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+    least = least.checkpoint()  # so that both sides of the join are shuffled for it, and a hub's edges can be split
     joined = both.join(least, "u")
     if larger:
         linked = joined.where("v > u").select(F.col("v").alias("high"), F.col("m").alias("low"))

@@ -28,6 +28,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -43,6 +44,12 @@ NGRAM, THRESHOLD = 5, 0.8
 RECALL, MOST_HASHES = 0.9999, 128
 #: Text bytes and members up to which a group is compared in one task; beyond, in blocks of half of that.
 GROUP_BYTES, GROUP_MEMBERS = 8 << 20, 1024
+#: Text bytes that a comparing task gets on average.
+TASK_BYTES = 2 << 20
+#: Texts that may have an n-gram for it to be counted pair by pair; more common ones are counted by matrix products.
+RARE = 24
+#: Classes a task remembers so as not to sign a text twice.
+SEEN_CLASSES = 200_000
 WORD = re.compile(r"\w+")
 KEPT_WORDS = 500_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -90,6 +97,12 @@ class Shingler:
         return np.unique(_scramble(sums))
 
 
+@lru_cache(maxsize=2)
+def shared_shingler(n: int) -> Shingler:
+    """The shingler of this worker process; groups find its table of words filled."""
+    return Shingler(n)
+
+
 def _scramble(x: np.ndarray) -> np.ndarray:
     """Spread the bits of 64-bit values (a bijection)."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
@@ -128,11 +141,15 @@ def links_within(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, th
     number = np.cumsum(shared) - 1
     column, owner = number[column[shared[column]]], owner[shared[column]]
     places = np.searchsorted(used, left), np.searchsorted(used, right)
-    common = np.zeros((left.size, right.size), np.float64)
     order = np.argsort(column, kind="stable")
     column, owner = column[order], owner[order]
+    members = np.bincount(column)
+    rare = members[column] <= RARE if column.size else np.empty(0, bool)
+    common = _common_rare(column[rare], owner[rare], used.size)[places[0]][:, places[1]].astype(np.float64)
+    column, owner = column[~rare], owner[~rare]
+    _, column = np.unique(column, return_inverse=True)
     width = max(256, (4 << 20) // max(1, used.size))
-    for start in range(0, int(shared.sum()), width):
+    for start in range(0, int(column[-1]) + 1 if column.size else 0, width):
         a, b = np.searchsorted(column, [start, start + width])
         dense = np.zeros((used.size, width), np.float32)
         dense[owner[a:b], column[a:b] - start] = 1
@@ -141,6 +158,21 @@ def links_within(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, th
     return (common > 0) & (common / np.maximum(union, 1) >= threshold)
 
 
+def _common_rare(column: np.ndarray, owner: np.ndarray, count: int) -> np.ndarray:
+    """Numbers of common n-grams, counted pair by pair for n-grams that few texts have. Sorted by ``column``."""
+    total = np.zeros(count * count, np.int32)
+    for step in range(1, RARE):
+        if column.size <= step:
+            break
+        same = column[step:] == column[:-step]
+        if not same.any():
+            break
+        pairs, times = np.unique(owner[:-step][same] * count + owner[step:][same], return_counts=True)
+        total[pairs] += times.astype(np.int32)
+    total = total.reshape(count, count)
+    return total + total.T + np.diag(np.bincount(owner, minlength=count))
+
+
 def _roots(linked: np.ndarray, count: int, left: np.ndarray, right: np.ndarray) -> np.ndarray:
     """Smallest index of each index's component under the links."""
     root = np.arange(count)
@@ -165,14 +197,19 @@ def bucket_edges(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFram
     """Edges ``high, low`` from every class to the smallest class of each of its buckets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler, keys = Shingler(n), signature_keys(bands * rows)
+        shingler, keys, seen = Shingler(n), signature_keys(bands * rows), set()
         for batch in batches:
             for part in pieces(batch, "text"):
                 names, hashes = [], []
-                for key, text in zip(part.column(0), part.column(1), strict=True):
+                for key, text in zip(part.column(0).to_pylist(), part.column(1), strict=True):
+                    if key in seen:  # copies of a text give the same row again
+                        continue
+                    if len(seen) >= SEEN_CLASSES:
+                        seen.clear()
+                    seen.add(key)
                     shingles = shingler.of(text.as_py())
                     if shingles.size:
-                        names.append(key.as_py())
+                        names.append(key)
                         hashes.append(band_hashes(shingles, bands, rows, keys))
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(names) + 1) * bands, pa.int32()), pa.array(np.concatenate(hashes) if hashes else np.empty(0, np.int64)))
                 yield pa.RecordBatch.from_arrays([pa.array(names, pa.binary()), lists], names=["key", "bands"])
@@ -180,19 +217,21 @@ def bucket_edges(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFram
     signed = keyed.select("key", "text").mapInArrow(run, "key binary, bands array<long>")
     posted = stage(signed, "minhash-bands").select("key", F.explode("bands").alias("band"))
     shared = posted.groupBy("band").agg(F.min("key").alias("low"), F.max("key").alias("top")).where("low < top").select("band", "low")
+    shared = stage(shared, "shared-bands")  # so that both sides of the join are shuffled for it, and a hot band can be split
     return posted.join(shared, "band").where("key > low").select(F.col("key").alias("high"), "low").distinct()
 
 
 def verified_links(members: DataFrame, *, n: int, threshold: float) -> DataFrame:
     """``key, links, root`` for ``key, text, weight, part`` with ``part`` = (group, block, other block)."""
     schema = pa.schema([("key", pa.binary()), ("links", pa.int64()), ("root", pa.binary())])
+    ends = ["component", "low_block", "high_block"]
 
     def compare(table: pa.Table) -> pa.Table:
         keys = table["key"].to_pylist()
         order = sorted(range(len(keys)), key=keys.__getitem__)
         order = [i for k, i in enumerate(order) if not k or keys[i] != keys[order[k - 1]]]  # equal rows are one class
         table, keys = table.take(order), [keys[i] for i in order]
-        shingler = Shingler(n)
+        shingler = shared_shingler(n)
         sets = [shingler.of(t.as_py()) for t in table["text"]]
         weight = table["weight"].to_numpy()
         block = table["block"].to_numpy()
@@ -208,7 +247,7 @@ def verified_links(members: DataFrame, *, n: int, threshold: float) -> DataFrame
         root = _roots(linked, len(keys), left, right)
         return pa.table([pa.array(keys, pa.binary()), pa.array(links), pa.array([keys[i] for i in root], pa.binary())], schema=schema)
 
-    return members.groupBy("component", "low_block", "high_block").applyInArrow(compare, "key binary, links long, root binary")
+    return members.groupBy(*ends).applyInArrow(compare, "key binary, links long, root binary")
 
 
 def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRESHOLD, target: float = RECALL, most_hashes: int = MOST_HASHES) -> DataFrame:
@@ -233,7 +272,10 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     placed = texts.join(span, "component").withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
     placed = placed.select("key", F.col("copies").alias("weight"), "text", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     members = placed.select("key", "weight", "text", "component", "block", F.least("block", "other").alias("low_block"), F.greatest("block", "other").alias("high_block"))
-    found = stage(verified_links(members, n=n, threshold=threshold), "verified-links")
+    # comparing takes more time than its bytes tell, so the number of tasks follows the work
+    work = texts.join(span, "component").agg(F.sum(F.col("size") * F.col("blocks"))).first()[0] or 0
+    dealt = members.repartition(max(1, -(-work // TASK_BYTES)), "component", "low_block", "high_block")
+    found = stage(verified_links(dealt, n=n, threshold=threshold), "verified-links")
 
     final = components(found.select(F.col("key").alias("high"), F.col("root").alias("low")))
     roots = final.select(F.col("node").alias("key"), "root")
