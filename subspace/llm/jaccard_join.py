@@ -301,3 +301,20 @@ def wordless(text: Column) -> Column:
 def op7_jaccard_join(spark, sf_dir: str) -> DataFrame:
     """Every document of ``documents`` with its class and number of links."""
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+
+
+ORACLE = r"""
+with recursive d as (select doc_id, coalesce(text, '') as text, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}_]+') as w from documents),
+c as (select text, min(doc_id) as rep, count(*) as copies, any_value(w) as w from d group by text),
+s as (select distinct rep, unnest(case when len(w) >= 5 then list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))
+    when len(w) > 0 then [array_to_string(w, ' ')] else [] end) as g from c),
+n as (select rep, count(*) as n from s group by rep),
+p as (select a.rep as x, b.rep as y, count(*) as common from s a join s b on a.g = b.g and a.rep <> b.rep group by 1, 2),
+l as (select x, y from p join n nx on nx.rep = x join n ny on ny.rep = y where common / (nx.n + ny.n - common) >= 0.8),
+walk(x, y) as (select rep, rep from c union select walk.x, l.y from walk join l on l.x = walk.y),
+root as (select x, min(y) as root from walk group by x),
+degree as (select l.x, sum(c.copies) as k from l join c on c.rep = l.y group by l.x)
+select d.doc_id, case when len(d.w) = 0 then d.doc_id else root end as class_id,
+    (case when len(d.w) = 0 then 0 else copies - 1 + coalesce(k, 0) end)::bigint as links, upper(md5(d.text)) as text_key
+from d join c using (text) join root on root.x = c.rep left join degree on degree.x = c.rep
+"""

@@ -21,5 +21,6 @@ QUERIES = {
 ORACLES = {
     "op3_url_cascade": url_cascade.ORACLE,
     "op4_line_windows": line_windows.ORACLE,
+    "op7_jaccard_join": jaccard_join.ORACLE,
     "op8_warc_zstd": warc_zstd.ORACLE,
 }
