@@ -189,6 +189,16 @@ def lengths() -> str:
     return f"select n, form, chars::bigint as chars from ({values('n, form, chars', rows)})"
 
 
+def bayes() -> str:
+    features = ["size", *[f"t_{t}" for t in TERMS]]
+    terms = " + ".join(f"ln(((select count(*) from t b where b.lang = c.lang and b.{f} = k.{f}) + 1) / (c.n + 2))" for f in features)
+    names = ", ".join(features)
+    return with_base(DOCS, f"""select actual, predicted, count(*) as cnt from (select t.lang as actual, p.lang as predicted from t join
+ (select {names}, lang, row_number() over (partition by {names} order by score desc, lang desc) as r from
+ (select {names}, c.lang, round({terms} + ln(c.n), 9) as score from (select distinct {names} from t) k cross join (select lang, count(*) as n from t group by lang) c)) p
+ on {" and ".join(f"t.{f} = p.{f}" for f in features)} and p.r = 1) group by all""")
+
+
 AGGS = "count(*) as cnt, round(sum(l_quantity), 6) as qty, round(min(l_extendedprice), 6) as low, round(max(l_extendedprice), 6) as high, round(avg(l_discount), 6) as disc"
 #: Storage after each row of the small complete grid (fixed values).
 GRID_STORAGE = [3, 5, 7, 8, 10, 11, 12, 12, 14, 15, 16, 12, 13, 13, 13, 12, 12, 11, 10, 8, 8, 7, 6, 0]
@@ -235,6 +245,7 @@ ORACLES = {
     "packed_budget_plan": values("combinations, per_scan, scans", [(495, 30, 17)]),
     "table1_costs": "select method, storage, scans::double as scans, rows_read, starts from (" + values("method, storage, scans, rows_read, starts", [("one scan", 26, 1.0, 24, ""), ("partitioned", 12, 3.0, 72, ""), ("sorted", 16, 1.0, 24, ""), ("rescan, 5 slots", 5, 3.29, 79, "1,3,6,11"), ("rescan, 9 slots", 9, 1.83, 44, "1,5")]) + ")",
     "trace_432": values('"row", storage', [(i + 1, v) for i, v in enumerate(GRID_STORAGE)]),
+    "rescan_grid_costs": "select rows_read::bigint as rows_read, passes::bigint as passes, peak::bigint as peak from (" + values("rows_read, passes, peak", [(110, 3, 10)]) + ")",
     "lattice_sizes": lattice(),
     "query_lengths": lengths(),
     "layout_costs": with_base(LI10, f"select measure, value::bigint as value from (select unnest(['wide_columns', 'wide_nulls', 'compact_columns', 'compact_nulls']) as measure, unnest([10, n * 8, 4, 0]) as value from (select {' + '.join(f'(select count(*) from (select distinct {TEN[a]}, {TEN[b]} from t))' for a, b in pairs(10))} as n))"),
@@ -244,6 +255,7 @@ ORACLES = {
     "ranked_histograms": entropies(),
     "split_gain": gains(),
     "naive_bayes_counts": compact(embed(10, 12), E12, [(i,) for i in range(12)], fixed=("label",)),
+    "bayes_predictions": bayes(),
     "itemset_support": joined_keys(TALKS, ["role", "turn", "size"], range(1, 4), 10),
     "association_rules": rules(),
     "events_windowed_pairs": windowed(),
