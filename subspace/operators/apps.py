@@ -9,6 +9,10 @@ from pyspark.sql import functions as F
 
 from subspace.operators.group import k_subset_groups
 from subspace.plans.sharing import iceberg_levels
+from subspace.plans.spec import SpecError
+
+#: Classes that a classifier may tell apart.
+MAX_CLASSES = 1000
 
 
 def _pairs(df: DataFrame, cols: Sequence[str], **options) -> DataFrame:
@@ -60,9 +64,14 @@ def class_tables(df: DataFrame, cols: Sequence[str], label: str, k: int = 1, **o
 def bayes_scores(rows: DataFrame, key: str, cols: Sequence[str], tables: DataFrame, label: str, classes: DataFrame, smoothing: float = 1.0) -> DataFrame:
     """``key, predicted``: most likely class of each row under independent attributes, from the tables of k = 1.
 
-    ``classes``: ``label, cnt``; few rows, and so broadcast. Unseen values count as the smoothing alone."""
+    ``classes``: ``label, cnt``, at most ``MAX_CLASSES`` of them. Unseen values count as the smoothing alone."""
+    known = classes.select(label, "cnt").limit(MAX_CLASSES + 1).collect()
+    if len(known) > MAX_CLASSES:
+        raise SpecError(f"more than {MAX_CLASSES} classes")
+    kind = classes.schema[label].dataType
+    each = F.array(*[F.struct(F.lit(r[0]).cast(kind).alias(label), F.lit(r[1]).cast("long").alias("_n")) for r in known])
     entries: list[Column] = [F.struct(F.lit(i + 1).alias("pos1"), F.col(c).cast("string").alias("c1")) for i, c in enumerate(cols)]
-    long = rows.select(key, F.explode(F.array(*entries)).alias("e")).select(key, "e.*").crossJoin(F.broadcast(classes.select(label, F.col("cnt").alias("_n"))))
+    long = rows.select(key, F.explode(F.array(*entries)).alias("e")).select(key, "e.*", F.explode(each).alias("k")).select(key, "pos1", "c1", "k.*")
     t = tables.select(F.col(label).alias("_l"), F.col("c1").cast("string").alias("_c"), F.col("pos1").alias("_p"), F.col("cnt").alias("_m"))
     met = long.join(t, (long[label] == t["_l"]) & (long["pos1"] == t["_p"]) & long["c1"].eqNullSafe(t["_c"]), "left")
     term = F.log((F.coalesce("_m", F.lit(0)) + smoothing) / (F.col("_n") + smoothing * 2))

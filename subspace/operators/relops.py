@@ -52,7 +52,8 @@ def range_join(df: DataFrame, column: str, edges: DataFrame) -> DataFrame:
 def as_of_join(left: DataFrame, right: DataFrame, key: str, time: str, value: str, name: str) -> DataFrame:
     """O-18: for every row of ``left`` the latest ``value`` of ``right`` with the same key and a time not after it.
 
-    Union and window: no pairs are made. A row of ``right`` counts for a ``left`` row of the same time."""
+    Union and window: no pairs are made. A row of ``right`` counts for a ``left`` row of the same time. Rows of a key are
+    sorted in one task, which spills but doesn't split; for keys that hold much of the data add a time bucket to the key."""
     columns = left.columns
     a = left.select("*", F.lit(None).cast(right.schema[value].dataType).alias("_value"), F.lit(1).alias("_side"))
     b = right.select(*[F.col(c) if c in (key, time) else F.lit(None).cast(left.schema[c].dataType).alias(c) for c in columns], F.col(value).alias("_value"), F.lit(0).alias("_side"))
