@@ -12,7 +12,7 @@ addition a row is left for each combination.
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from math import prod
 
 import numpy as np
@@ -46,7 +46,7 @@ class ScanTask:
     flush_every: int | None = None
     #: For each combination which cells of its subsets without the last and without the first column may count.
     masks: tuple[tuple[np.ndarray, np.ndarray], ...] | None = None
-    schema: pa.Schema = field(default=None)  # type: ignore[assignment]
+    schema: pa.Schema | None = None
 
 
 def states_for(aggs: Sequence[Agg], types: dict[str, bool]) -> tuple[list[State], list[str]]:

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from subspace.functions.discretize import Coded
 from subspace.operators.containers import HashContainer, State, reduce_runs
-from subspace.operators.memscan import ScanTask, cells_of, read_chunks, scan_frame, single_scan
+from subspace.operators.memscan import ScanTask, cells_of, read_chunks, single_scan
 from subspace.plans.spec import SpecError
 from subspace.plans.trace import READY, closing_prefix, order_columns, scan_pass
 from subspace.runtime import shared_dir, ship, stage
@@ -192,7 +192,7 @@ def _budgeted_kernel(task: ScanTask, order: Sequence[int], slots: int, reuse_slo
                 row = next(stream, None)
             if row is None or row[n] != part:
                 continue
-            start, left = row[n + 2], row
+            start = row[n + 2]
 
             def data() -> Iterator[tuple[int, ...]]:
                 nonlocal row
@@ -201,7 +201,6 @@ def _budgeted_kernel(task: ScanTask, order: Sequence[int], slots: int, reuse_slo
                     row = next(stream, None)
 
             one = scan_pass(data(), start, task.combos, order, ready=ready, slots=slots, reuse_slots=reuse_slots, done=done, last_rows=last)
-            del left
             groups = [("group", part, task.ids[s], sum(v * f for v, f in zip(key, strides[s], strict=True)), count, None, None, None, None, None) for s, key, count in one.groups]
             control = ("pass", part, None, None, None, start, one.restart, one.rows_read, one.peak_before, one.peak_after)
             columns = list(zip(*[*groups, control], strict=True))
@@ -282,6 +281,3 @@ def _last_rows(store: DataFrame, coded: Coded, combos: Sequence[tuple[int, ...]]
     table = F.broadcast(store.sparkSession.createDataFrame(list(size.items()), "combo_id long, _size long"))
     split = found.join(table, "combo_id")
     return split.select(F.call_function("div", F.col("cell"), F.col("_size")).alias("part"), "combo_id", F.pmod("cell", "_size").alias("cell"), F.col("s0").alias("last"))
-
-
-__all__ = ["partial_rescan", "scan_frame", "sort_codes", "sort_scan", "sorted_store"]

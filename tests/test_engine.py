@@ -116,6 +116,26 @@ def test_results_do_not_depend_on_partitions_or_chunks(spark, parts, strategy):
     assert bag(got) == brute_compact(rows, 5, 3)
 
 
+def test_results_do_not_depend_on_batches(spark, sparse):
+    df, rows = sparse
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, 7)
+    try:
+        for strategy in ("array", "hash", "tree", "sorted", "sliced"):
+            assert bag(k_subset_groups(df, list("abcd"), 2, flags=True, strategy=strategy)) == brute_wide(rows, 4, 2), strategy
+    finally:
+        spark.conf.set(name, before)
+
+
+def test_skewed_values_and_early_output(spark):
+    rows = [(1, 1, 1)] * 500 + [(i % 5 + 1, i % 3 + 1, i % 2 + 1) for i in range(100)]
+    df = spark.createDataFrame(rows, "a int, b int, c int").repartition(7)
+    for strategy in ("sorted", "array", "rescan"):
+        options = {"slots": 4} if strategy == "rescan" else {}
+        assert bag(k_subset_groups(df, list("abc"), 2, layout="compact", strategy=strategy, cards={"a": 5, "b": 3, "c": 2}, **options)) == brute_compact(rows, 3, 2)
+
+
 def test_invariants_of_a_level(sparse):
     df, rows = sparse
     pairs = k_subset_groups(df, list("abcd"), 2, strategy="hash", keep_id=True)
