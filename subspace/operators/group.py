@@ -56,7 +56,8 @@ def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards:
     elif strategy == "sliced":
         if values:
             raise SpecError("the sliced scan keeps counts only")
-        canonical = memscan.sliced_scan(coded, combos, ids, slices=p or coded.frame.sparkSession.sparkContext.defaultParallelism, container=container or "array", budget=budget)
+        slices = p or (plan.slices if plan else coded.frame.sparkSession.sparkContext.defaultParallelism)
+        canonical = memscan.sliced_scan(coded, combos, ids, slices=slices, container=plan.containers if plan else (container or "array"), budget=budget)
     elif strategy == "chunked":
         canonical = memscan.chunked_groups(coded, combos, ids, chunk_rows=chunk_rows, container=container or "hash", **common)
     elif strategy == "sorted":

@@ -213,8 +213,18 @@ def test_planner_choices(spark, sf):
     df = tables.li10(spark, sf)
     spec = make_spec(df, list(tables.LI10), 2)
     assert planner.plan_scan(df, spec, budget=1 << 28, cards=tables.LI10).strategy == "array"
-    tight = planner.plan_scan(df, spec, budget=20_000, cards=tables.LI10)
-    assert tight.strategy == "multi" and len(tight.passes) > 1 and "scans" in planner.explain_plan(tight, spec)
+    valued = make_spec(df, list(tables.LI10), 2, aggs=[Agg("count"), Agg("max", "qty")])
+    tight = planner.plan_scan(df, valued, budget=50_000, cards=tables.LI10)
+    assert tight.strategy == "multi" and len(tight.passes) > 1 and "scans" in planner.explain_plan(tight, valued)
+    counted = planner.plan_scan(df, spec, budget=20_000, cards=tables.LI10)
+    assert counted.strategy == "sliced" and counted.slices > 4 and "slices" in planner.explain_plan(counted, spec)
+    from subspace.sources.mixture import mixture
+
+    points = mixture(spark, 2000, 12, 1, bins=40)
+    codes = {f"a{i + 1}": 40 for i in range(12)}
+    wide = planner.plan_scan(points, make_spec(points, list(codes), 3), budget=1 << 28, cards=codes)
+    assert wide.strategy in ("sliced", "multi")
+    assert bag(k_subset_groups(points, list(codes), 3, layout="compact", cards=codes, limit_combos=40)) == bag(k_subset_groups(points, list(codes), 3, layout="compact", cards=codes, limit_combos=40, strategy="hash"))
     few = make_spec(df, list(tables.LI10)[:4], 2)
     assert planner.plan_scan(df, few, budget=1 << 28).strategy == "sets"
     p, _ = planner.choose_p(df, spec, list(tables.LI10.values()), 100_000)
