@@ -236,14 +236,19 @@ def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[i
     kinds_of = (container,) * len(combos) if isinstance(container, str) else tuple(container)
     schema, ddl = canonical_schema(())
     packed = np.uint8 if max(radices, default=1) <= 256 else np.uint16 if max(radices) <= 65536 else np.uint32
-    slices = max(1, min(slices, len(combos)))
-    bounds = [len(combos) * i // slices for i in range(slices + 1)]
-    tasks = []
-    for a, b in zip(bounds, bounds[1:], strict=False):
-        dense = sum(8 * prod(radices[p] for p in combos[i]) for i in range(a, b) if kinds_of[i] == "array")
-        if dense > budget:
-            raise SpecError(f"arrays of {dense} bytes in a slice exceed the budget of {budget}; use more slices or hash containers")
-        tasks.append(ScanTask(tuple(combos[a:b]), tuple(ids[a:b]), radices, kinds_of[a:b], budget=budget, schema=schema))
+    weights = [8 * prod(radices[p] for p in c) if kind == "array" else 0 for c, kind in zip(combos, kinds_of, strict=True)]
+    if weights and max(weights) > budget:
+        raise SpecError(f"an array of {max(weights)} bytes exceeds the budget of {budget}; use hash containers")
+    quota = max(1, -(-len(combos) // max(1, slices)))
+    bounds, dense = [0], 0
+    for i, weight in enumerate(weights):
+        if i - bounds[-1] >= quota or dense + weight > budget:  # as many slices as asked, or more to keep the budget
+            bounds.append(i)
+            dense = 0
+        dense += weight
+    bounds.append(len(combos))
+    tasks = [ScanTask(tuple(combos[a:b]), tuple(ids[a:b]), radices, kinds_of[a:b], budget=budget, schema=schema) for a, b in zip(bounds, bounds[1:], strict=False)]
+    slices = len(tasks)
     n = len(radices)
     whole = ScanTask((), (), radices, ())
 
