@@ -37,11 +37,12 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each class of near duplicates the document of the smallest id stays."""
-    found = jaccard_join.near_duplicates(docs.select("doc_id", "text"))
-    keep = found.where("doc_id = class_id or links = 0").select("doc_id", "text_key").distinct()
-    key = F.hex(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))))
-    keyed = docs.select(*COLUMNS, key.alias("_key"))
-    kept = keyed.join(keep, keyed["doc_id"].eqNullSafe(keep["doc_id"]) & (keyed["_key"] == keep["text_key"]), "left_semi")
+    found = stage(jaccard_join.near_duplicates(docs.select("doc_id", "text")).where("doc_id <=> class_id or links = 0"), "near-duplicate-keepers")
+    names = found.groupBy("doc_id", "text_key").agg(F.count("*").alias("rows"))
+    keyed = docs.select(*COLUMNS, F.hex(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary")))).alias("_key"))
+    kept = keyed.join(names.drop("rows"), keyed["doc_id"].eqNullSafe(names["doc_id"]) & (keyed["_key"] == names["text_key"]), "left_semi")
+    if names.where("rows > 1").isEmpty():
+        return kept.select(COLUMNS)
     # rows that repeat an id and its text are copies too; wordless texts are no copies of anything
     once = kept.where(~jaccard_join.wordless(F.col("text"))).dropDuplicates(["doc_id", "_key"])
     return once.unionByName(kept.where(jaccard_join.wordless(F.col("text")))).select(COLUMNS)

@@ -43,7 +43,7 @@ PLAIN_TEXT = re.compile(rf"[\t\n\r -~¡«»¿‐-‧{LATIN}]*")
 PLAIN_WORDS = re.compile(rf" ?[{LATIN}]+|'s|'t|'re|'ve|'m|'ll|'d| ?[0-9]+| ?[^\s0-9{LATIN}]+|\s+(?!\S)|\s+")
 NO_RANK = np.iinfo(np.int64).max
 #: Words kept, and the length up to which a word is kept: a bound on a worker's memory.
-KEPT_WORDS, KEPT_CHARS = 400_000, 64
+KEPT_WORDS, KEPT_CHARS = 300_000, 64
 RUN_WORDS = 200_000
 MAX_VOCABULARY_BYTES = 32 << 20
 

@@ -41,7 +41,7 @@ def components(edges: DataFrame, *, most_rounds: int = 60) -> DataFrame:
     edges = edges.where("high > low").select("high", "low").distinct().checkpoint()
     before = None
     for _ in range(most_rounds):
-        edges = _contract(_contract(edges, True), False).checkpoint()
+        edges = _contract(_contract(edges, True).checkpoint(), False).checkpoint()
         # a forest of stars is reached when no node is low in one edge and high in another
         state = edges.agg(F.count("*"), F.sum(F.xxhash64("high", "low").cast("decimal(38,0)"))).first()
         if state == before or not state[0]:

@@ -51,7 +51,7 @@ RARE = 24
 #: Classes a task remembers so as not to sign a text twice.
 SEEN_CLASSES = 200_000
 WORD = re.compile(r"\w+")
-KEPT_WORDS = 500_000
+KEPT_WORDS = 150_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 

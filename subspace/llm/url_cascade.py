@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 
 from subspace.runtime import stage
 
-#: Bits of all levels together that may go to the driver and into a plan (4 MB).
-MAX_BITS = 1 << 25
+#: Bits of all levels together that may go to the driver and into a plan (1 MB, some 800,000 listed keys).
+MAX_BITS = 1 << 23
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 

@@ -319,3 +319,12 @@ def test_registry():
     assert [n.split("_")[0] for n in names] == [f"op{i}" for i in range(1, 11)]
     assert set(queries.ORACLES) <= set(names)
     assert isinstance(T.LongType(), T.DataType)
+
+
+def test_pipeline_keeps_one_of_repeated_rows(spark, sf):
+    import corpus_pipeline as p
+
+    text = "alpha beta gamma delta epsilon zeta eta theta"
+    rows = [(1, text, "en", "a", 1), (1, text, "en", "b", 1), (2, text, "en", "a", 1), (3, "", "en", "a", 0), (3, "", "en", "a", 0), (None, "some other words that stand alone here", None, None, None), (5, text.replace("theta", "iota kappa lambda"), "en", "a", 1)]
+    got = p.near_duplicates(spark, spark.createDataFrame(rows, DOC), sf).collect()
+    assert Counter((r["doc_id"], r["text"]) for r in got) == Counter({(1, text): 1, (3, ""): 2, (None, rows[5][1]): 1, (5, rows[6][1]): 1})
