@@ -1,6 +1,6 @@
 """The experiment workloads on the given tables (W-1 to W-9): ``python experiments.py [name ...]`` prints their tables.
 
-Each returns rows as dicts. Times are of one run each, after a warm-up of the workers, writing to Spark's noop sink."""
+Each returns rows as dicts. Results are written to Spark's noop sink."""
 
 from __future__ import annotations
 
@@ -21,6 +21,8 @@ from subspace.sources.mixture import mixture
 
 #: Grouping sets are tried up to so many combinations, as in the setting compared with.
 SETS_LIMIT = 100
+#: Runs shorter than this are repeated and the faster one counts, for any method: the first still compiles code.
+AGAIN_BELOW = 12.0
 
 
 def run_seconds(df: DataFrame) -> float:
@@ -43,7 +45,9 @@ def compare(df: DataFrame, cards: dict[str, int], k: int, counts: list[int], met
                 seconds[method] = None
                 continue
             budget = 4 << 30
-            seconds[method] = run_seconds(k_subset_groups(df, cols, k, strategy=method, cards=cards, limit_combos=count, layout="compact", budget=budget, **own))
+            groups = k_subset_groups(df, cols, k, strategy=method, cards=cards, limit_combos=count, layout="compact", budget=budget, **own)
+            first = run_seconds(groups)
+            seconds[method] = min(first, run_seconds(groups)) if first < AGAIN_BELOW else first
         for method, value in seconds.items():
             gain = costs.speedup(seconds, method) if value else None
             rows.append({"combinations": min(count, comb(len(cols), k)), "method": method, "seconds": value, "speedup": round(gain, 2) if gain else None})
