@@ -16,7 +16,8 @@ Nearness is the inner product in double precision. Pivots are compared on the ve
 Defined cases: vectors that are null, of another length than most (the length of the first valid
 row by id decides), zero, or hold a null or a component that isn't finite take no part, neither as
 query nor as candidate. Equal scores go to the smaller id. Fewer candidates than asked for are
-all returned. Rows that repeat an id are candidates once for each different vector. An empty table gives no rows.
+all returned. Rows that repeat an id and its vector are one. An id with several different vectors is query and
+candidate with each of them, and a neighbour once, by its best score. An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -40,10 +41,11 @@ NEAREST = 20
 
 
 def valid_vectors(vectors: DataFrame) -> DataFrame:
-    """``vec_id, v`` (array of double) of the rows that take part."""
+    """``vec_id, v`` (array of double) of the rows that take part, each different one once."""
     v = F.transform("embedding", lambda x: x.cast("double"))
     rows = vectors.where("vec_id is not null and embedding is not null").select("vec_id", v.alias("v"))
     rows = rows.where(F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0))
+    rows = stage(rows.distinct(), "valid-vectors")
     length = rows.agg(F.min_by(F.size("v"), "vec_id")).first()[0]
     return rows.where(F.size("v") == (length or 0))
 
@@ -115,7 +117,7 @@ def build_index(rows: DataFrame, pivots: np.ndarray, *, listed: int) -> DataFram
 
 
 def search(index: DataFrame, queries: DataFrame, pivots: int, width: int, *, nearest: int, listed: int, reranked: float) -> DataFrame:
-    """``query_id, vec_id, score``: the best candidates of each query in each block of the index.
+    """``query_id, vec_id, score``: the best candidates of each query in each block of the index, each id once.
 
     ``queries``: ``vec_id, list, v`` as in the index."""
     blocks, parts = -(-index.count() // BLOCK) or 1, -(-queries.count() // QUERIES) or 1
@@ -128,13 +130,20 @@ def search(index: DataFrame, queries: DataFrame, pivots: int, width: int, *, nea
             ids, vectors = right["vec_id"].to_numpy(), _matrix(right["v"], width)
             files = InvertedFiles(_matrix(right["list"], listed), pivots)
             keep = min(len(ids), max(10 * nearest, int(np.ceil(reranked * len(ids)))))
-            by_id = np.argsort(np.argsort(ids, kind="stable"), kind="stable")
+            repeated = np.unique(ids).size < len(ids)
+            by_id = np.argsort(np.lexsort([*vectors.T[::-1], ids]) if repeated else np.argsort(ids, kind="stable"), kind="stable")
             for name, wanted, q in zip(left["vec_id"].to_numpy(), _matrix(left["list"], listed), _matrix(left["v"], width), strict=True):
                 key = files.footrule(wanted).astype(np.int64) * len(ids) + by_id
                 chosen = np.argpartition(key, keep - 1)[:keep] if keep < len(ids) else np.arange(len(ids))
+                if repeated:  # many vectors of one id must not leave too few ids: the first row of enough ids is scored too
+                    order = np.argsort(key)
+                    chosen = np.union1d(chosen, order[np.sort(np.unique(ids[order], return_index=True)[1])[: 10 * nearest + 1]])
                 chosen = chosen[ids[chosen] != name]
                 near = exact_scores(vectors[chosen], q)
-                best = np.lexsort((ids[chosen], -near))[:nearest]
+                best = np.lexsort((ids[chosen], -near))
+                if repeated:
+                    best = best[np.sort(np.unique(ids[chosen][best], return_index=True)[1])]
+                best = best[:nearest]
                 names.append(np.full(best.size, name))
                 found.append(ids[chosen][best])
                 scores.append(near[best])
@@ -159,6 +168,7 @@ def nearest_neighbours(vectors: DataFrame, *, query_step: int, nearest: int = NE
     index = build_index(rows, chosen, listed=listed)
     queries = index.where(F.col("vec_id") % query_step == 0)
     best = search(index, queries, len(chosen), chosen.shape[1], nearest=nearest, listed=listed, reranked=reranked)
+    best = best.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= nearest).select("query_id", "rank", "vec_id", "score")
 
