@@ -215,8 +215,8 @@ def repair_conversations(turns: DataFrame) -> DataFrame:
     ship(spark)
     shared_dir(spark)
     rows = turns.select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text")
-    tie = F.xxhash64("role", "text")
-    dealt = rows.repartitionByRange("conv_id", "turn", tie).sortWithinPartitions("conv_id", "turn", "role", "text").checkpoint()
+    order = ["conv_id", "turn", "role", "text"]  # one key for both, so that the order goes on across partitions
+    dealt = rows.repartitionByRange(*order).sortWithinPartitions(*order).checkpoint()
     borders = dealt.mapInArrow(_border, "part long, slot long, conv_id long, costs array<long>, ranks array<long>").collect()  # two rows a partition
     return dealt.mapInArrow(_repair(_known_ends(sorted(borders, key=lambda r: (r["part"], r["slot"])))), DDL)
 

@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 
-from subspace.llm import pivot_index
+from subspace.llm import pivot_index, role_repair
 
 
 def neighbours(rows, spark, **options):
@@ -37,3 +37,25 @@ def test_neighbours_of_ids_with_several_vectors(spark):
     assert [(*r[:3], round(r[3], 9)) for r in got] == want
     few = neighbours(rows, spark, reranked=0.01)
     assert [r[:2] for r in few] == [r[:2] for r in want] and len({(r[0], r[2]) for r in few}) == 60
+
+
+def test_roles_of_tied_turns_do_not_depend_on_partitions(spark):
+    rng = np.random.default_rng(6)
+    names = ["user", "assistant", "system", "bot", None]
+    rows = [(c, t, names[rng.integers(5)], f"x{rng.integers(200)}") for c, t in [(None, None), (1, None), (2, 5)] for _ in range(300)]
+    want, first = Counter(), lambda x: (x is not None, x or "")
+    for conv in (None, 1, 2):
+        turns = sorted((r for r in rows if r[0] == conv), key=lambda r: (first(r[2]), first(r[3])))
+        made = role_repair.render([role_repair.role_number(r[2]) for r in turns], [r[3] for r in turns], role_repair.START, None)
+        want.update((*r[:3], role_repair.ROLES[label - 1], *rest) for r, (label, *rest) in zip(turns, made, strict=True))
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(3)
+    keys = {"spark.sql.shuffle.partitions": None, "spark.sql.adaptive.coalescePartitions.enabled": None}
+    keys = {k: spark.conf.get(k) for k in keys}
+    try:
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+        for parts in (1, 13, 40):
+            spark.conf.set("spark.sql.shuffle.partitions", parts)
+            assert Counter(tuple(r) for r in role_repair.repair_conversations(df).collect()) == want
+    finally:
+        for k, v in keys.items():
+            spark.conf.set(k, v)
