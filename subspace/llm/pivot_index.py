@@ -13,8 +13,8 @@ hash of the id, so neither a popular pivot nor many equal vectors make a large o
 
 Nearness is the inner product in double precision. Pivots are compared on the vectors scaled to unit length.
 
-Defined cases: vectors that are null, of another length than most (the length of the first valid
-row by id decides), zero, or hold a null or a component that isn't finite take no part, neither as
+Defined cases: vectors that are null, of another length than most (the most frequent one of the different valid
+rows, of equally frequent ones the smaller), zero, or hold a null or a component that isn't finite take no part, neither as
 query nor as candidate. Equal scores go to the smaller id. Fewer candidates than asked for are
 all returned. Rows that repeat an id and its vector are one. An id with several different vectors is query and
 candidate with each of them, and a neighbour once, by its best score. An empty table gives no rows.
@@ -46,7 +46,8 @@ def valid_vectors(vectors: DataFrame) -> DataFrame:
     rows = vectors.where("vec_id is not null and embedding is not null").select("vec_id", v.alias("v"))
     rows = rows.where(F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0))
     rows = stage(rows.distinct(), "valid-vectors")
-    length = rows.agg(F.min_by(F.size("v"), "vec_id")).first()[0]
+    lengths = rows.groupBy(F.size("v").alias("length")).count()
+    length = lengths.agg(F.max_by("length", F.struct("count", -F.col("length")))).first()[0]
     return rows.where(F.size("v") == (length or 0))
 
 

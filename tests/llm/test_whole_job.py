@@ -59,3 +59,11 @@ def test_roles_of_tied_turns_do_not_depend_on_partitions(spark):
     finally:
         for k, v in keys.items():
             spark.conf.set(k, v)
+
+
+def test_neighbours_with_an_odd_length_at_the_smallest_id(spark):
+    rows = [(i, [float(x) for x in p]) for i, p in enumerate(np.random.default_rng(8).normal(size=(60, 8)))]
+    odd = [(-1, [1.0]), (-2, [1.0] * 9)]
+    assert len(neighbours(rows, spark)) == 3 * 20 and neighbours(odd + rows, spark) == neighbours(rows, spark)
+    tie = [(0, [1.0, 2.0]), (20, [2.0, 1.0]), (1, [1.0]), (40, [3.0])]
+    assert [r[:3] for r in neighbours(tie, spark)] == [(40, 1, 1)]
