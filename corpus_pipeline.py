@@ -36,8 +36,8 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near duplicates the document of the smallest id stays."""
-    found = stage(jaccard_join.near_duplicates(docs.select("doc_id", "text")).where("doc_id <=> class_id or links = 0"), "near-duplicate-keepers")
+    """Of each class of near duplicates one document stays: of its first text the one of the smallest id (nulls last)."""
+    found = stage(jaccard_join.near_duplicates(docs.select("doc_id", "text")).where("text_key = class_key and doc_id <=> class_id"), "near-duplicate-keepers")
     names = found.groupBy("doc_id", "text_key").agg(F.count("*").alias("rows"))
     keyed = docs.select(*COLUMNS, F.hex(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary")))).alias("_key"))
     kept = keyed.join(names.drop("rows"), keyed["doc_id"].eqNullSafe(names["doc_id"]) & (keyed["_key"] == names["text_key"]), "left_semi")

@@ -19,7 +19,8 @@ the Jaccard similarity of their full sets is 0.8 or more.
 A text's number of links counts documents: its copies, and all documents of the classes linked to
 it. Texts without a word are linked to nothing but have a class of their own; a null text is such a
 text. A null ``doc_id`` is allowed. Rows of equal id and text are copies of each other. The
-class id is the smallest ``doc_id`` of the class. Words are hashed to 64 bits, and so are
+class id is the smallest ``doc_id`` of the class, null where all are; as ids may be null or repeat, only the
+class's key names it: the digest of its first text, by smallest ``doc_id`` (nulls last), then digest. Words are hashed to 64 bits, and so are
 n-grams: a chance equality within a pair of texts is too rare to matter. Extra columns are not
 looked at.
 """
@@ -251,7 +252,7 @@ def verified_links(members: DataFrame, *, n: int, threshold: float) -> DataFrame
 
 
 def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRESHOLD, target: float = RECALL, most_hashes: int = MOST_HASHES) -> DataFrame:
-    """``doc_id, class_id, links, text_key`` for every row of ``doc_id, text``."""
+    """``doc_id, class_id, links, text_key, class_key`` for every row of ``doc_id, text``."""
     spark = docs.sparkSession
     ship(spark)
     bands, rows = choose_bands(threshold, target, most_hashes)
@@ -281,8 +282,9 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     roots = final.select(F.col("node").alias("key"), "root")
     links = found.groupBy("key").agg(F.sum("links").alias("links"))
     rooted = classes.join(links, "key", "left").join(roots, "key", "left").select("key", "first_id", "copies", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("root", "key").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("first_id").alias("class_id"))
-    answer = rooted.join(least, "root").select("key", "class_id", (F.col("links") + F.col("copies") - 1).alias("links"))
+    first = F.min_by("key", F.struct(F.col("first_id").isNull(), "first_id", "key"))
+    least = rooted.groupBy("root").agg(F.min("first_id").alias("class_id"), first.alias("class_key"))
+    answer = rooted.join(least, "root").select("key", "class_id", "class_key", (F.col("links") + F.col("copies") - 1).alias("links"))
     rows_of = keyed.select("key", "doc_id", wordless(F.col("text")).alias("wordless"))
     joined = rows_of.join(answer, "key")
     return joined.select(
@@ -290,6 +292,7 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
         F.when(F.col("wordless"), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"),
         F.when(F.col("wordless"), 0).otherwise(F.col("links")).alias("links"),
         F.hex("key").alias("text_key"),
+        F.hex(F.when(F.col("wordless"), F.col("key")).otherwise(F.col("class_key"))).alias("class_key"),
     )
 
 
@@ -300,7 +303,7 @@ def wordless(text: Column) -> Column:
 
 def op7_jaccard_join(spark, sf_dir: str) -> DataFrame:
     """Every document of ``documents`` with its class and number of links."""
-    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")).drop("class_key")
 
 
 ORACLE = r"""

@@ -6,7 +6,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 
-from subspace.llm import pivot_index, role_repair
+from subspace.llm import jaccard_join, pivot_index, role_repair
 
 
 def neighbours(rows, spark, **options):
@@ -67,3 +67,21 @@ def test_neighbours_with_an_odd_length_at_the_smallest_id(spark):
     assert len(neighbours(rows, spark)) == 3 * 20 and neighbours(odd + rows, spark) == neighbours(rows, spark)
     tie = [(0, [1.0, 2.0]), (20, [2.0, 1.0]), (1, [1.0]), (40, [3.0])]
     assert [r[:3] for r in neighbours(tie, spark)] == [(40, 1, 1)]
+
+
+def test_pipeline_keeps_one_of_near_copies_with_null_and_equal_ids(spark, sf):
+    import corpus_pipeline as p
+
+    def copies(word, ids):
+        base = [f"{word}{i}" for i in range(60)]
+        return [(doc, " ".join([*base[:k], f"new{word}{k}", *base[k + 1 :]]), "en", "s", 1) for k, doc in enumerate(ids)]
+
+    groups = [copies("a", [None] * 4), copies("b", [None] * 3), copies("c", [7] * 4), copies("d", [9, 8, 8, None]), copies("e", [None, 3])]
+    rows = [r for g in groups for r in g] + groups[0][:2] + groups[2][:2]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(3)
+    kept = [(r["doc_id"], r["text"]) for r in p.near_duplicates(spark, df, sf).collect()]
+    assert len(kept) == len(groups)
+    for group, least in zip(groups, [None, None, 7, 8, 3], strict=True):
+        assert [i for i, text in kept if (i, text) in {r[:2] for r in group}] == [least]
+    found = jaccard_join.near_duplicates(df.select("doc_id", "text")).collect()
+    assert len({r["class_key"] for r in found}) == len(groups)
