@@ -15,16 +15,15 @@ from subspace.llm.bpe_rounds import default_path
 from subspace.runtime import stage
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
-#: A text of this many characters whose cosine with every prototype is below the score is as far from them
-#: as random letters are.
-LONG_TEXT, LEAST_SCORE = 200, 0.05
+#: A text of this many characters goes if its cosine with every prototype is what letters that are like no language get.
+LONG_TEXT = 200
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter go, and long ones that are like none of the learned languages."""
     split = hyper_lang.with_split(docs)
     languages, prototypes = hyper_lang.learn(split.where("doc_id is not null and not held_out"))
-    kept = hyper_lang.keep_texts(docs.select(COLUMNS), languages, prototypes, long_text=LONG_TEXT, least_score=LEAST_SCORE)
+    kept = hyper_lang.keep_texts(docs.select(COLUMNS), languages, prototypes, long_text=LONG_TEXT, least_score=hyper_lang.chance_score(len(languages)))
     return kept.select(COLUMNS)
 
 

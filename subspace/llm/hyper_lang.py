@@ -24,6 +24,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from functools import lru_cache
+from statistics import NormalDist
 
 import numpy as np
 import pyarrow as pa
@@ -159,6 +160,12 @@ def learn(labelled: DataFrame, *, dimensions: int = DIMENSIONS) -> tuple[list[st
     return languages, prototypes
 
 
+def chance_score(languages: int, dimensions: int = DIMENSIONS, chance: float = 1e-6) -> float:
+    """What the best cosine of letters that are like no language reaches with about this chance: with each
+    prototype it's spread around 0 as 1 / sqrt(dimensions)."""
+    return NormalDist().inv_cdf(1 - chance / max(1, languages)) / dimensions**0.5
+
+
 class Classifier:
     def __init__(self, languages: list[str], prototypes: np.ndarray):
         norms = np.linalg.norm(prototypes, axis=1, keepdims=True) if len(languages) else np.zeros((0, 1))

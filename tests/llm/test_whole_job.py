@@ -85,3 +85,17 @@ def test_pipeline_keeps_one_of_near_copies_with_null_and_equal_ids(spark, sf):
         assert [i for i, text in kept if (i, text) in {r[:2] for r in group}] == [least]
     found = jaccard_join.near_duplicates(df.select("doc_id", "text")).collect()
     assert len({r["class_key"] for r in found}) == len(groups)
+
+
+def made_up(rng, first, letters, words=300):
+    return " ".join("".join(chr(first + x) for x in rng.integers(letters, size=rng.integers(2, 10))) for _ in range(words))
+
+
+def test_language_id_rejects_unknown_scripts_and_keeps_clean_texts(spark, sf):
+    import corpus_pipeline as p
+
+    rng = np.random.default_rng(1)
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select(p.COLUMNS)
+    unknown = [(100_000 + i, made_up(rng, first, letters), None, None, None) for first, letters in ((0x430, 32), (0x3B1, 25), (0x4E00, 800)) for i in range(40)]
+    both = docs.unionByName(spark.createDataFrame(unknown, docs.schema))
+    assert sorted(r["doc_id"] for r in p.language_id(spark, both, sf).collect()) == sorted(r["doc_id"] for r in docs.collect())
