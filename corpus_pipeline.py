@@ -21,8 +21,7 @@ LONG_TEXT = 200
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a letter go, and long ones that are like none of the learned languages."""
-    split = hyper_lang.with_split(docs)
-    languages, prototypes = hyper_lang.learn(split.where("doc_id is not null and not held_out"))
+    languages, prototypes = hyper_lang.learn(docs)
     kept = hyper_lang.keep_texts(docs.select(COLUMNS), languages, prototypes, long_text=LONG_TEXT, least_score=hyper_lang.chance_score(len(languages)))
     return kept.select(COLUMNS)
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -99,3 +100,14 @@ def test_language_id_rejects_unknown_scripts_and_keeps_clean_texts(spark, sf):
     unknown = [(100_000 + i, made_up(rng, first, letters), None, None, None) for first, letters in ((0x430, 32), (0x3B1, 25), (0x4E00, 800)) for i in range(40)]
     both = docs.unionByName(spark.createDataFrame(unknown, docs.schema))
     assert sorted(r["doc_id"] for r in p.language_id(spark, both, sf).collect()) == sorted(r["doc_id"] for r in docs.collect())
+
+
+def test_language_id_learns_from_every_labelled_row(spark, sf):
+    import corpus_pipeline as p
+
+    rng = np.random.default_rng(2)
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select(p.COLUMNS)
+    held = [i for i in range(200_000, 200_030) if zlib.crc32(str(i).encode()) % 3 == 1][:3]
+    rare = [(i, made_up(rng, 0x3B1, 25), "gr", "s", None) for i in held] + [(None, made_up(rng, 0x430, 32), "cy", "s", None) for _ in range(3)]
+    both = docs.unionByName(spark.createDataFrame(rare, docs.schema))
+    assert p.language_id(spark, both, sf).count() == docs.count() + len(rare)
