@@ -1,7 +1,7 @@
 """Line dedup by overlapping windows of three lines.
 
 A window is three consecutive lines that aren't blank (blank lines are passed over, ends of lines are
-trimmed for comparison). Windows are compared by two 64-bit hashes. Of equal windows the first stays,
+trimmed for comparison; only spaces, U+0020, count as blank, as in the SQL: a line of a tab or a carriage return has text). Windows are compared by two 64-bit hashes. Of equal windows the first stays,
 by document id and place; every line covered by a later one is removed, overlapping windows together
 covering one longer passage. Removal looks at the input only: a first occurrence stays even if its
 lines are also covered by some later window of another passage, in which case they go.
