@@ -75,7 +75,7 @@ def bins_sweep(spark: SparkSession, folder: str, bins: list[int], *, rows: int =
     return found
 
 
-def quads_budget(spark: SparkSession, folder: str, *, rows: int = 100_000, bins: int = 40, array_p: int = 30, hash_p: int = 220, count: int = 60) -> list[dict]:
+def quads_budget(spark: SparkSession, folder: str, *, rows: int = 300_000, bins: int = 40, array_p: int = 30, hash_p: int = 220, count: int = 495) -> list[dict]:
     """W-4: k = 4; arrays fit few combinations a scan and so need many scans, hash containers fit more."""
     points = stage(mixture(spark, rows, 12, 3, bins=bins), "quads")
     cards = {f"a{i + 1}": bins for i in range(12)}
@@ -115,7 +115,7 @@ def many_attributes(spark: SparkSession, folder: str, *, rows: int = 20_000, att
 
 ALL = {
     "pairs_scaling": lambda s, d: pairs_scaling(s, d, [10, 20, 50, 100, 171], ["naive", "sets", "exploded", "array", "hash"]),
-    "triples_scaling": lambda s, d: triples_scaling(s, d, [20, 60, 120], ["naive", "array", "sliced", "hash"]),
+    "triples_scaling": lambda s, d: triples_scaling(s, d, [600, 1200, 2400], ["naive", "multi", "sliced", "hash"]),
     "bins_sweep": lambda s, d: bins_sweep(s, d, [5, 10, 20, 40, 60, 80]),
     "quads_budget": quads_budget,
     "table1": table1,

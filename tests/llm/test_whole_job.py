@@ -111,3 +111,17 @@ def test_language_id_learns_from_every_labelled_row(spark, sf):
     rare = [(i, made_up(rng, 0x3B1, 25), "gr", "s", None) for i in held] + [(None, made_up(rng, 0x430, 32), "cy", "s", None) for _ in range(3)]
     both = docs.unionByName(spark.createDataFrame(rare, docs.schema))
     assert p.language_id(spark, both, sf).count() == docs.count() + len(rare)
+
+
+def test_experiments_run_the_whole_workloads(spark, monkeypatch):
+    import experiments as e
+
+    asked, runs, small = [], [], e.mixture(spark, 50, 12, 3, bins=4)
+    made = lambda _, rows, attrs, *a, **k: asked.append((rows, attrs)) or small
+    monkeypatch.setattr(e, "mixture", made)
+    monkeypatch.setattr(e, "compare", lambda df, cards, k, counts, methods, **tuning: runs.append((k, counts, "multi" in methods, tuning["p"])) or [])
+    monkeypatch.setattr(e, "run_seconds", lambda df: 0.0)
+    e.ALL["triples_scaling"](spark, "")
+    scans = {r["method"]: (r["combinations"], r["scans"]) for r in e.ALL["quads_budget"](spark, "")}
+    assert asked == [(300_000, 100), (300_000, 12)] and runs == [(3, [600, 1200, 2400], True, 600)]
+    assert scans == {"array": (495, 20), "hash": (495, 3)}
