@@ -8,12 +8,14 @@ lines are also covered by some later window of another passage, in which case th
 
 Everything is DataFrame expressions. Windows of all documents are short rows; the first place of a
 window is found by a pre-aggregated minimum, so that a passage in a third of all documents costs one
-row for each task. Only repeated windows meet their rows again, in a join whose hot keys adaptive
-execution can split. Texts are shuffled once, by row.
+row for each task. Only repeated windows meet their rows again. Both joins have a table of the shared folder on
+one side, not an aggregation over the same key, so that adaptive execution can split their hot keys. Texts are shuffled
+once, by row.
 
 Defined cases: null and empty texts, and those with fewer than three lines that aren't blank, have no
 window and stay as they are. A null ``doc_id`` counts as later than any other. Rows with equal
-``doc_id`` and text are one document and get the same result. Extra columns of the input are kept.
+``doc_id`` and text are one document and get the same result. Extra columns of the input are kept, whatever
+their names, but for those called ``lines_in`` or ``lines_removed`` (in any case), which the result's own replace.
 """
 
 from __future__ import annotations
@@ -21,10 +23,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from subspace.runtime import stage
+
 #: Lines of a window.
 WIDTH = 3
 _LATEST = (1 << 63) - 1
-INNER = ("_row1", "_row2", "_covered")
+ADDED = ("lines_in", "lines_removed")
 
 
 def _lines(text: Column) -> Column:
@@ -63,26 +67,26 @@ def covered_lines(docs: DataFrame) -> DataFrame:
     found = windows(docs)
     place = F.struct("_order", "_row1", "_row2", F.col("at")[0].alias("line"))
     first = found.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.max(place).alias("last"))
-    repeated = first.where("first <> last").select("h1", "h2", "first")
+    repeated = stage(first.where("first <> last").select("h1", "h2", "first"), "repeated-windows")
     later = found.join(repeated, ["h1", "h2"]).where(place != F.col("first"))
     return later.select("_row1", "_row2", "at").groupBy("_row1", "_row2").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("at")))).alias("_covered"))
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """``docs`` with ``text`` rid of repeated windows, and the columns ``lines_in`` and ``lines_removed``."""
-    clash = [c for c in docs.columns if c in (*INNER, "lines_in", "lines_removed")]
-    if clash:
-        raise ValueError(f"columns {clash} are used by this operator")
-    keyed = docs.select("*", *_row_key(docs))
-    joined = keyed.join(covered_lines(docs.select("doc_id", "text")), ["_row1", "_row2"], "left")
-    lines = joined.withColumn("_lines", _lines(F.col("text")))
+    kept_columns = [c for c in docs.columns if c.lower() not in ADDED]
+    # the row goes through as one struct, so that no name of it can meet one of this operator
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in kept_columns]).alias("_row"), *_row_key(docs))
+    covered = stage(covered_lines(docs.select("doc_id", "text")), "covered-lines")
+    joined = keyed.join(covered, ["_row1", "_row2"], "left")
+    lines = joined.select("_row", "_covered", _lines(F.col("_row.text")).alias("_lines"))
     total = F.size("_lines")
     # numbers of the kept lines by a hashed set difference, then the lines themselves
     kept = F.transform(F.array_except(F.sequence(F.lit(0), total - 1), F.col("_covered")), lambda i: F.get(F.col("_lines"), i))
-    text = F.when(F.col("_covered").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
+    text = F.when(F.col("_covered").isNull(), F.col("_row.text")).otherwise(F.array_join(kept, "\n"))
     return lines.select(
-        *[text.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns],
-        F.when(F.col("text").isNull(), 0).otherwise(total).alias("lines_in"),
+        *[(text if c.lower() == "text" else F.col("_row").getField(c)).alias(c) for c in kept_columns],
+        F.when(F.col("_row.text").isNull(), 0).otherwise(total).alias("lines_in"),
         F.coalesce(F.size("_covered"), F.lit(0)).alias("lines_removed"),
     )
 
