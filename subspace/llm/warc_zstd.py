@@ -7,7 +7,8 @@ each record. Reading: the leading skippable frame is taken as dictionary (plain
 compressed), frame borders are found by walking block headers, each frame is decoded by itself, and
 each record is validated: version line, the named fields that a record must have, the block length,
 the closing blank lines, the payload digest, and that frame and record end together. A record that
-fails comes out as a row with ``error`` set; the others of its archive are still read.
+fails comes out as a row with ``error`` set; the others of its archive are still read. A dictionary that can't be
+used gives such a row too, and so do the frames that need it.
 
 Payloads that occur more than once are written once: the record of the largest ``page_id`` is a
 response, the others are revisits that name it and keep the payload's length and digest in their
@@ -33,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subspace.llm.arrow_rows import RowBuffer
-from subspace.runtime import ship
+from subspace.runtime import ship, stage
 
 # Fixed values of the formats: skippable frame of a dictionary, frame magic, record version.
 SKIPPABLE, FRAME = 0x184D2A5D, 0xFD2FB528
@@ -123,6 +124,18 @@ def frame_end(data: memoryview, at: int) -> int:
             return at + 4 * bool(flags & 4)
 
 
+def open_dictionary(raw: bytes) -> zstandard.ZstdCompressionDict:
+    """A dictionary from the content of its skippable frame, plain or compressed, with or without a declared size."""
+    if raw[:4] == struct.pack("<I", FRAME):
+        reader = zstandard.ZstdDecompressor().decompressobj()
+        raw = reader.decompress(raw)
+        if not reader.eof:
+            raise zstandard.ZstdError("its frame is cut off")
+    dictionary = zstandard.ZstdCompressionDict(raw)
+    zstandard.ZstdDecompressor(dict_data=dictionary).decompressobj().decompress(b"")  # an unusable one is refused here
+    return dictionary
+
+
 def read_frames(archive: bytes) -> Iterator[bytes | ValueError]:
     """The decoded frames in order; an error in place of a frame that can't be decoded."""
     data, at, dictionary = memoryview(archive), 0, None
@@ -130,9 +143,13 @@ def read_frames(archive: bytes) -> Iterator[bytes | ValueError]:
         size = struct.unpack_from("<I", data, 4)[0]
         raw = bytes(data[8 : 8 + size])
         at = 8 + size
-        if raw[:4] == struct.pack("<I", FRAME):
-            raw = zstandard.ZstdDecompressor().decompress(raw)
-        dictionary = zstandard.ZstdCompressionDict(raw)
+        if at > len(data):
+            yield ValueError("dictionary cut off")
+            return
+        try:
+            dictionary = open_dictionary(raw)
+        except zstandard.ZstdError as e:
+            yield ValueError(f"dictionary unreadable: {e}")
     reader = zstandard.ZstdDecompressor(dict_data=dictionary)
     while at < len(data):
         try:
@@ -194,10 +211,12 @@ RECORDS_DDL = "page_id long, payload_bytes long, payload_digest string, record_t
 
 def with_revisits(pages: DataFrame) -> DataFrame:
     """``page_id, url, payload, refers_to``. Digests that occur once never leave the aggregation, and
-    payloads don't take part in it."""
+    payloads don't take part in it. Repeated ones are kept as a table first: beside an aggregation over the same
+    key, adaptive execution could not split the rows of a payload that a third of all pages have."""
     rows = pages.select("page_id", "url", F.coalesce(F.col("html").cast("binary"), F.lit(b"")).alias("payload"))
     rows = rows.withColumn("digest", F.unhex(F.sha1("payload")))
     repeated = rows.groupBy("digest").agg(F.count("*").alias("copies"), F.max("page_id").alias("first_id")).where("copies > 1").select("digest", "first_id")
+    repeated = stage(repeated, "repeated-payloads")
     joined = rows.join(repeated, "digest", "left")
     points = F.when(~F.col("page_id").eqNullSafe(F.col("first_id")), F.col("first_id"))
     return joined.select("page_id", "url", "payload", points.alias("refers_to"))
