@@ -1,8 +1,8 @@
 """Approximate nearest neighbours by a permutation index with pivot inverted files.
 
 A vector is represented by its nearest pivots in order. The index deals all vectors into blocks of
-bounded size; a block has an inverted file for each pivot, which lists the vectors that have this
-pivot in their list, with its place there. A query walks the files of its own pivots and so gathers
+bounded size; a block has an inverted file for each pivot, with the place that the pivot has in the lists of
+the block's vectors. A query walks the files of its own pivots and so gathers
 the footrule distance of every posted vector (the sum of differences of places, a missing pivot
 counting as placed behind the end); the best share of a block is scored exactly.
 
@@ -52,7 +52,8 @@ def valid_vectors(vectors: DataFrame) -> DataFrame:
 
 
 def fit_pivots(rows: DataFrame, pivots: int, sample: int, seed: int = 11) -> np.ndarray:
-    """Unit vectors spread by farthest-first choice over the sample (the rows with the smallest hashes of their vector)."""
+    """Unit vectors: drawn from the sample (the rows with the smallest hashes of their vector), then moved to the
+    middles of their cells by a few rounds of spherical k-means."""
     drawn = rows.select("v").distinct().orderBy(F.xxhash64(F.lit(seed), "v"), "v").limit(sample).collect()
     if not drawn:
         return np.zeros((0, 0))
@@ -60,7 +61,7 @@ def fit_pivots(rows: DataFrame, pivots: int, sample: int, seed: int = 11) -> np.
     points /= np.linalg.norm(points, axis=1, keepdims=True)
     rng = np.random.default_rng(seed)
     chosen = points[rng.choice(len(points), min(pivots, len(points)), replace=False)]
-    for _ in range(8):  # a few rounds of spherical k-means; an empty cell keeps its pivot
+    for _ in range(8):  # an empty cell keeps its pivot
         cell = (points @ chosen.T).argmax(axis=1)
         for i in range(len(chosen)):
             if (cell == i).any():
@@ -77,23 +78,22 @@ def pivot_lists(unit: np.ndarray, pivots: np.ndarray, listed: int) -> np.ndarray
 
 
 class InvertedFiles:
-    """The files of one block: for each pivot the rows that list it and its place in their lists."""
+    """The files of one block: for each pivot the place it has in the lists of the block's rows, in order of the rows.
+
+    A pivot is in half of all lists, so a file holds an entry for every row (``listed`` where the row doesn't list the
+    pivot), one byte each, and walking it is one vector operation without an address."""
 
     def __init__(self, lists: np.ndarray, pivots: int):
-        self.rows, self.listed = lists.shape
-        flat = lists.ravel()
-        order = np.argsort(flat, kind="stable")
-        self.ends = np.searchsorted(flat[order], np.arange(pivots + 1))
-        self.row, self.place = (order // self.listed).astype(np.int32), (order % self.listed).astype(np.int32)
+        self.listed = lists.shape[1]
+        self.files = np.full((pivots, len(lists)), self.listed, np.uint8 if self.listed < 256 else np.uint16)
+        self.files[lists.T, np.arange(len(lists))] = np.arange(self.listed, dtype=self.files.dtype)[:, None]
 
     def footrule(self, query: np.ndarray) -> np.ndarray:
         """Distance of one pivot list to every row. A shared pivot at places a and b takes
         2 * (listed - max(a, b)) off the distance of two lists that share none."""
-        saved = np.zeros(self.rows, np.int32)
-        for place, pivot in enumerate(query):
-            a, b = self.ends[pivot], self.ends[pivot + 1]
-            saved[self.row[a:b]] += self.listed - np.maximum(self.place[a:b], place)
-        return self.listed * (self.listed + 1) - 2 * saved
+        later = self.files[query]
+        np.maximum(later, np.arange(len(query), dtype=later.dtype)[:, None], out=later)
+        return 2 * later.sum(axis=0, dtype=np.uint32).astype(np.int64) - self.listed * (len(query) - 1)
 
 
 def _matrix(column: pa.ChunkedArray | pa.Array, width: int) -> np.ndarray:
@@ -134,12 +134,13 @@ def search(index: DataFrame, queries: DataFrame, pivots: int, width: int, *, nea
             repeated = np.unique(ids).size < len(ids)
             by_id = np.argsort(np.lexsort([*vectors.T[::-1], ids]) if repeated else np.argsort(ids, kind="stable"), kind="stable")
             for name, wanted, q in zip(left["vec_id"].to_numpy(), _matrix(left["list"], listed), _matrix(left["v"], width), strict=True):
-                key = files.footrule(wanted).astype(np.int64) * len(ids) + by_id
+                key = files.footrule(wanted) * len(ids) + by_id
                 chosen = np.argpartition(key, keep - 1)[:keep] if keep < len(ids) else np.arange(len(ids))
                 if repeated:  # many vectors of one id must not leave too few ids: the first row of enough ids is scored too
                     order = np.argsort(key)
                     chosen = np.union1d(chosen, order[np.sort(np.unique(ids[order], return_index=True)[1])[: 10 * nearest + 1]])
                 chosen = chosen[ids[chosen] != name]
+                chosen = contenders(vectors, chosen, q, nearest if not repeated else len(chosen))
                 near = exact_scores(vectors[chosen], q)
                 best = np.lexsort((ids[chosen], -near))
                 if repeated:
@@ -153,6 +154,20 @@ def search(index: DataFrame, queries: DataFrame, pivots: int, width: int, *, nea
     return asked.groupBy("block", "part").cogroup(posted.groupBy("block", "part")).applyInArrow(answer, "query_id long, vec_id long, score double")
 
 
+def contenders(vectors: np.ndarray, chosen: np.ndarray, query: np.ndarray, nearest: int) -> np.ndarray:
+    """Those of the chosen rows that can be among the nearest: all whose product, as the matrix library sums it, isn't below
+    the last wanted one by more than the rounding of any order of summing."""
+    if len(chosen) <= nearest:
+        return chosen
+    rows = vectors[chosen]
+    with np.errstate(over="ignore", invalid="ignore"):
+        rough = rows @ query
+    if not np.isfinite(rough).all():
+        return chosen
+    slack = 4 * len(query) * np.finfo(float).eps * np.linalg.norm(query) * np.sqrt(np.einsum("ij,ij->i", rows, rows).max())
+    return chosen[rough >= np.partition(rough, len(rough) - nearest)[len(rough) - nearest] - slack]
+
+
 def exact_scores(vectors: np.ndarray, query: np.ndarray) -> np.ndarray:
     """Inner products, each summed in the same order whatever else is in the matrix."""
     products = vectors * query
