@@ -3,7 +3,7 @@
 A rule is a key ``host`` + ``path prefix``. Every URL has a few candidate keys: its host and the
 host's parents, each followed by a prefix of its path. Only the shapes that occur in the rule list
 are formed (label counts and prefix lengths), so the number of candidates of a URL depends on the
-rules and not on the URL.
+rules and not on the URL. Rules are a short Python list or a table of any length.
 
 The cascade is built over the distinct candidate keys of the corpus, the universe U. Level 0 holds
 the listed keys of U, level 1 the unlisted keys that level 0 passes by mistake, level 2 the listed
@@ -11,13 +11,17 @@ keys that level 1 passes by mistake, and so on until a level makes no mistake. A
 listed exactly if the first level that refuses it has an odd number (with none refusing: if the
 number of levels is odd). Looking a key up is bit arithmetic on literals: no join, no Python.
 
-Everything is DataFrame expressions. The driver receives the words of the levels only, whose size
-is checked against ``MAX_BITS`` before they are collected.
+The verdicts of found keys are a second cascade: over the rules that the corpus can meet, it holds those that block.
+
+Everything is DataFrame expressions. The driver receives the shapes of the rules and the words of the levels only, whose
+numbers are checked against ``MAX_SHAPES`` and ``MAX_BITS`` before they are collected. A list whose levels would be larger is
+answered by ``semi_join_filter``: exact too, by a shuffle of the distinct hosts and paths.
 
 Defined cases: a null URL, or one without ``://``, has empty host and path, no rule and the default
 verdict. Repeated rows give repeated results. An empty table gives no rows; extra columns of the
 input are not looked at. Of the rules that fit, the longest wins (characters of host and path
-together; then the longer host; then the text itself in byte order).
+together; then the longer host; then the text itself in byte order). A key that is listed twice blocks if any of
+its rules does. Rules with a null are left out.
 """
 
 from __future__ import annotations
@@ -32,9 +36,15 @@ from subspace.runtime import stage
 
 #: Bits of all levels together that may go to the driver and into a plan (1 MB, some 800,000 listed keys).
 MAX_BITS = 1 << 23
+#: Pairs of label count and prefix length among the rules; each is one candidate key of a URL.
+MAX_SHAPES = 1024
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+class TooLarge(ValueError):
+    """The levels of a cascade would be over ``MAX_BITS``."""
+
+
 @dataclass(frozen=True)
 class Rule:
     verdict: str
@@ -75,9 +85,25 @@ def split_url(url: Column) -> tuple[Column, Column]:
     return F.coalesce(host, F.lit("")), F.coalesce(path, F.lit(""))
 
 
-def candidate_keys(host: Column, path: Column, rules: list[Rule]) -> Column:
+def rule_table(spark, rules: list[Rule] | DataFrame) -> DataFrame:
+    """``key, blocks, labels, length`` of the rules, each key once. A table has the columns ``verdict, host, path``."""
+    if not isinstance(rules, DataFrame):
+        rules = spark.createDataFrame([(r.verdict, r.host, r.path) for r in rules], "verdict string, host string, path string")
+    shaped = rules.where("verdict is not null and host is not null and path is not null").select(
+        F.concat("host", "path").alias("key"), (F.col("verdict") == "block").alias("blocks"), F.size(F.split("host", r"\.")).alias("labels"), F.length("path").alias("length"))
+    return shaped.groupBy("key", "labels", "length").agg(F.max("blocks").alias("blocks"))
+
+
+def rule_shapes(table: DataFrame) -> list[tuple[int, int]]:
+    """Label counts and prefix lengths that occur."""
+    shapes = table.select("labels", "length").distinct().limit(MAX_SHAPES + 1).collect()
+    if len(shapes) > MAX_SHAPES:
+        raise ValueError(f"the rules have more than {MAX_SHAPES} shapes")
+    return sorted((r["labels"], r["length"]) for r in shapes)
+
+
+def candidate_keys(host: Column, path: Column, shapes: list[tuple[int, int]]) -> Column:
     """Array of structs (key, size, hostsize): the keys of the shapes that the rules have."""
-    shapes = sorted({(r.host.count(".") + 1, len(r.path)) for r in rules})
     labels = F.split(host, r"\.")
     made = []
     for count, length in shapes:
@@ -110,7 +136,7 @@ def _level(keys: DataFrame, count: int, rate: float, salt: int) -> Level:
     hashes = max(1, round(-math.log2(rate)))
     bits = max(64, -(-math.ceil(count * hashes / math.log(2)) // 64) * 64)
     if bits > MAX_BITS:
-        raise ValueError(f"a level of {bits} bits is over the bound of {MAX_BITS}; use semi_join_filter()")
+        raise TooLarge(f"a level of {bits} bits is over the bound of {MAX_BITS}")
     spots = keys.select(F.explode(F.array(*_positions(bits, hashes, salt, F.col("key")))).alias("at"))
     words = (
         spots.groupBy(F.shiftright("at", 6).cast("int").alias("word"))
@@ -123,19 +149,21 @@ def _level(keys: DataFrame, count: int, rate: float, salt: int) -> Level:
     return Level(bits, hashes, salt, tuple(filled))
 
 
+def flag_universe(universe: DataFrame, listed: DataFrame) -> DataFrame:
+    """``key, on_list`` for every ``key`` of the universe, as a table. Listed keys outside the universe are left out, as
+    nothing will ask for them."""
+    both = universe.select("key", F.lit(False).alias("on_list"), F.lit(True).alias("in_corpus")).unionByName(listed.select("key", F.lit(True).alias("on_list"), F.lit(False).alias("in_corpus")))
+    flags = both.where(F.col("key").isNotNull()).groupBy("key").agg(F.max("on_list").alias("on_list"), F.max("in_corpus").alias("in_corpus"))
+    return stage(flags.where("in_corpus").select("key", "on_list"), "url-universe")
+
+
 def build_cascade(universe: DataFrame, listed: DataFrame, *, rate: float = 0.01) -> Cascade:
-    """``universe``: distinct ``key``; ``listed``: ``key``. Listed keys outside the universe are left out,
-    as nothing will ask for them. Levels after the first let half of the other side pass."""
-    flagged = stage(
-        universe.select("key", F.lit(False).alias("on_list"), F.lit(True).alias("in_corpus"))
-        .unionByName(listed.select("key", F.lit(True).alias("on_list"), F.lit(False).alias("in_corpus")))
-        .where(F.col("key").isNotNull())
-        .groupBy("key")
-        .agg(F.max("on_list").alias("on_list"), F.max("in_corpus").alias("in_corpus"))
-        .where("in_corpus")
-        .select("key", "on_list"),
-        "url-universe",
-    )
+    """``universe`` and ``listed``: ``key``. Levels after the first let half of the other side pass."""
+    return build_levels(flag_universe(universe, listed), rate=rate)
+
+
+def build_levels(flagged: DataFrame, *, rate: float) -> Cascade:
+    """The cascade of a table of ``key, on_list``."""
     levels: list[Level] = []
     keep, other = flagged.where("on_list"), flagged.where("not on_list")
     while True:
@@ -145,31 +173,39 @@ def build_cascade(universe: DataFrame, listed: DataFrame, *, rate: float = 0.01)
         level = _level(keep, count, rate if not levels else 0.5, len(levels))
         levels.append(level)
         if sum(x.bits for x in levels) > MAX_BITS:
-            raise ValueError(f"the levels are over the bound of {MAX_BITS} bits; use semi_join_filter()")
+            raise TooLarge(f"the levels are over the bound of {MAX_BITS} bits")
         keep, other = other.where(_passes(level, F.col("key"))), keep
 
 
-def apply_rules(pages: DataFrame, rules: list[Rule], *, default: str = "allow", rate: float = 0.01) -> DataFrame:
-    """``page_id, host, path, rule, verdict`` of every URL.
-
-    A rule's key counts as found only if the cascade holds it; the literal map that follows turns
-    a found key into its verdict."""
-    spark = pages.sparkSession
+def apply_rules(pages: DataFrame, rules: list[Rule] | DataFrame, *, default: str = "allow", rate: float = 0.01) -> DataFrame:
+    """``page_id, host, path, rule, verdict`` of every URL."""
+    listed = rule_table(pages.sparkSession, rules)
+    if isinstance(rules, DataFrame):
+        listed = stage(listed, "url-rules")
     host, path = split_url(F.col("url"))
     urls = pages.select("page_id", host.alias("host"), path.alias("path"))
-    urls = urls.withColumn("keys", candidate_keys(F.col("host"), F.col("path"), rules))
+    keys = candidate_keys(F.col("host"), F.col("path"), rule_shapes(listed))
+    urls = urls.withColumn("keys", keys)
     universe = urls.select(F.explode("keys").alias("k")).select(F.col("k.key").alias("key")).distinct()
-    verdicts = {r.key: r.verdict for r in rules}
-    listed = spark.createDataFrame([(k,) for k in verdicts], "key string")
-    cascade = build_cascade(universe, listed, rate=rate)
-    found = F.filter("keys", lambda k: cascade.contains(k["key"]))
-    best = F.array_max(F.transform(found, lambda k: F.struct(k["size"], k["hostsize"], k["key"])))["key"]
+    longest = lambda k: F.struct(k["size"], k["hostsize"], k["key"])
+    flagged = flag_universe(universe, listed)
+    met = semi_join_filter(listed, flagged.where("on_list")).groupBy("key").agg(F.max("blocks").alias("on_list"))
+    try:
+        members, blocking = build_levels(flagged, rate=rate), build_levels(stage(met, "met-rules"), rate=rate)
+    except TooLarge:
+        places = urls.select("host", "path", "keys").distinct()
+        asked = places.select("host", "path", F.explode("keys").alias("k")).select("host", "path", longest(F.col("k")).alias("best"), F.col("k.key").alias("key"))
+        found = asked.join(met.withColumnRenamed("on_list", "blocks"), "key")
+        # kept as a table, so that a hot host's rows can be split
+        judged = stage(found.groupBy("host", "path").agg(F.max(F.struct("best", "blocks")).alias("b")).select("host", "path", F.col("b.best.key").alias("rule"), F.col("b.blocks").alias("blocks")), "judged-urls")
+        return urls.join(judged, ["host", "path"], "left").select("page_id", "host", "path", "rule", _verdict(F.col("rule"), F.col("blocks"), default))
+    best = F.array_max(F.transform(F.filter("keys", lambda k: members.contains(k["key"])), longest))["key"]
     picked = urls.select("page_id", "host", "path", best.alias("rule"))
-    verdict = F.lit(default)
-    if verdicts:
-        names = F.create_map(*[F.lit(x) for pair in verdicts.items() for x in pair])
-        verdict = F.coalesce(names[F.col("rule")], F.lit(default))
-    return picked.withColumn("verdict", verdict)
+    return picked.select("*", _verdict(F.col("rule"), blocking.contains(F.col("rule")), default))
+
+
+def _verdict(rule: Column, blocks: Column, default: str) -> Column:
+    return F.when(rule.isNull(), default).when(blocks, "block").otherwise("allow").alias("verdict")
 
 
 def semi_join_filter(keys: DataFrame, listed: DataFrame) -> DataFrame:
