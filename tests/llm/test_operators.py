@@ -5,11 +5,13 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+import struct
 import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+import zstandard
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -93,10 +95,33 @@ def test_url_cascade_is_exact_over_its_universe(spark):
     assert wrong == 0
     assert url_cascade.build_cascade(universe, listed.where("key = 'elsewhere'")).levels == ()
     assert url_cascade.semi_join_filter(universe, listed).count() == 400
-    with pytest.raises(ValueError):
+    with pytest.raises(url_cascade.TooLarge):
         url_cascade._level(universe, 1 << 30, 0.001, 0)
 
 
+def test_url_rules_of_a_table_and_of_a_list_too_long_for_filters(spark, monkeypatch):
+    urls = [f"http://{a}.site{i}.{b}/{c}/x" for i in range(12) for a in ("www", "a.b") for b in ("com", "net") for c in ("en", "de", "")] + [None, "no url", "http://net/"]
+    pages = spark.createDataFrame([(i, u) for i, u in enumerate(urls)] + [(0, urls[0])], "page_id long, url string")
+    rows = [("block" if i % 3 else "allow", f"site{i}.{b}", p) for i in range(0, 400, 2) for b in ("com", "net") for p in ("/", "/en/")] + [("block", "net", "/de/"), ("allow", "net", "/de/"), (None, "com", "/"), ("block", None, "/"), ("block", "com", None)]
+    table = spark.createDataFrame(rows, "verdict string, host string, path string")
+    rules = [url_cascade.Rule(*r) for r in rows if None not in r]
+
+    def judge(url):
+        if not url or "://" not in url:
+            return None, "allow"
+        host, _, path = url.split("://")[1].partition("/")
+        fits = [r for r in rules if (host == r.host or host.endswith("." + r.host)) and ("/" + path).startswith(r.path)]
+        best = max(fits, key=lambda r: (len(r.key), len(r.host), r.key), default=None)
+        return (best.key, "block" if any(r.verdict == "block" for r in fits if r.key == best.key) else "allow") if best else (None, "allow")
+
+    want = Counter((i, *judge(u)) for i, u in [*enumerate(urls), (0, urls[0])])
+    read = lambda r: Counter((x["page_id"], x["rule"], x["verdict"]) for x in url_cascade.apply_rules(pages, r).collect())
+    assert read(table) == want and read(rules) == want
+    monkeypatch.setattr(url_cascade, "MAX_BITS", 64)
+    assert read(table) == want
+    assert url_cascade.apply_rules(pages, table.limit(0)).where("rule is not null").count() == 0
+
+
 def dedup_by_hand(rows):
     """``rows``: (order, text); removes later windows."""
     first, lines_of = {}, {}
@@ -121,8 +146,42 @@ def test_lines(spark):
     odd = spark.createDataFrame([(1, None), (None, "a\nb\nc"), (2, "a\nb\nc"), (2, "a\nb\nc")], "doc_id long, text string")
     assert Counter((r["doc_id"], r["text"]) for r in line_windows.dedup_lines(odd).collect()) == Counter({(1, None): 1, (None, ""): 1, (2, "a\nb\nc"): 2})
     assert line_windows.dedup_lines(odd.limit(0)).count() == 0
-    with pytest.raises(ValueError):
-        line_windows.dedup_lines(odd.withColumn("_covered", F.lit(1)))
+    clash = ["_covered", "_lines", "_row", "_row1", "solid", "h1", "_ORDER"]
+    named = df.select("*", *[F.lit(i).alias(c) for i, c in enumerate(clash)], F.lit("own").alias("LINES_IN"))
+    cleaned = line_windows.dedup_lines(named)
+    assert cleaned.columns == ["doc_id", "text", "extra", *clash, "lines_in", "lines_removed"]
+    assert {(r["doc_id"], r["extra"]): r["text"] for r in cleaned.collect()} == got
+    assert {tuple(r[c] for c in clash) for r in cleaned.collect()} == {tuple(range(len(clash)))}
+
+
+def join_splits(df):
+    """Whether adaptive execution has split a join of the plan that was run."""
+    df.write.format("noop").mode("overwrite").save()
+    df.collect()
+    return "skew=true" in df._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.fixture
+def eager_splits(spark):
+    """Settings under which a hot key of a small table is split as one of a large table would be."""
+    keys = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "10k", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "1.5",
+            "spark.sql.adaptive.advisoryPartitionSizeInBytes": "10k", "spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.shuffle.partitions": "9"}
+    before = {k: spark.conf.get(k, None) for k in keys}
+    for k, v in keys.items():
+        spark.conf.set(k, v)
+    yield
+    for k, v in before.items():
+        spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
+def test_hot_keys_of_joins_are_split(spark, eager_splits):
+    passage = "\n".join(f"line {i} of a passage that many documents share" for i in range(3))
+    docs = spark.range(9000).repartition(8).select(F.col("id").alias("doc_id"), F.concat(F.lit(passage), F.lit("\nown "), "id", F.lit("\nand "), F.col("id") * 7, F.lit("\nend "), F.col("id") * 3).alias("text"))
+    assert join_splits(line_windows.covered_lines(docs))
+    same = spark.range(9000).repartition(8).select(F.lit(None).cast("long").alias("doc_id"), F.concat(F.lit(passage + "\n" + passage), F.when(F.col("id") % 3 == 0, F.col("id").cast("string")).otherwise("")).alias("text"))
+    assert join_splits(line_windows.dedup_lines(same))
+    pages = spark.range(9000).repartition(8).select(F.col("id").alias("page_id"), F.lit("u").alias("url"), F.when(F.col("id") % 3 > 0, F.lit("an error page " * 20)).otherwise(F.concat(F.lit("page"), "id")).alias("html"))
+    assert join_splits(warc_zstd.with_revisits(pages))
 
 
 def similar_by_hand(rows):
@@ -226,6 +285,26 @@ def test_archives(spark):
     assert warc_zstd.read_archives(warc_zstd.write_archives(warc_zstd.with_revisits(pages.limit(0)))).count() == 0
 
 
+def test_damaged_dictionaries(spark):
+    writer = warc_zstd.ArchiveWriter([b"<p>a page among many %d</p>" % i * 20 for i in range(64)])
+    for i in range(3):
+        writer.add(warc_zstd.build_record(i, "u", b"<p>a page %d</p>" % i, None))
+    archive = writer.take()
+    size = struct.unpack_from("<I", archive, 4)[0]
+    plain, frames = archive[8 : 8 + size], archive[8 + size :]
+    put = lambda raw: struct.pack("<II", warc_zstd.SKIPPABLE, len(raw)) + raw + frames
+    whole = zstandard.ZstdCompressor().compress(plain)
+    stream = zstandard.ZstdCompressor().compressobj()
+    streamed = stream.compress(plain) + stream.flush()  # no size in its header
+    archives = {"plain": archive, "whole": put(whole), "streamed": put(streamed), "cut": put(streamed[:-5]), "spoiled": put(whole[:20] + bytes(20) + whole[40:]), "short": put(plain[:30]), "lost": archive[:50]}
+    df = spark.createDataFrame([(k, bytearray(v)) for k, v in archives.items()], "name string, content binary")
+    for name in archives:
+        rows = warc_zstd.read_archives(df.where(F.col("name") == name)).collect()
+        good = [r["page_id"] for r in rows if r["error"] is None]
+        assert good == ([0, 1, 2] if name in ("plain", "whole", "streamed") else [])
+        assert name in ("plain", "whole", "streamed") or "dictionary" in rows[0]["error"]
+
+
 def test_roles(spark):
     rows = [(c, t, r, x) for c, turns in {1: ["user", "user", "assistant"], 2: ["assistant"], 3: ["system", None], 4: ["USER ", "bot", "user"]}.items() for t, (r, x) in enumerate((r, f"t{c}") for r in turns)]
     rows += [(None, None, "user", None), (9, 0, "user", "same"), (9, 0, "user", "same")]
