@@ -7,13 +7,13 @@ the Jaccard similarity of their full sets is 0.8 or more.
 1. Equal texts are one class (128-bit digest of the text); everything below works on classes.
 2. A class gets a MinHash signature cut into bands. ``choose_bands`` takes the longest bands for
    which the asked recall at the threshold is reached within a number of hash functions. Shuffled on
-   band hashes, a bucket gives one edge from each member to its smallest member, so its size does not
-   matter.
-3. Connected components of these edges are the groups within which all pairs that share a band lie.
-   Full n-gram sets are compared inside groups only. A group of bounded bytes is compared in one
-   task; a larger one is cut into blocks, and each pair of blocks is a task. No pairs are emitted: a
-   task returns for each class its number of links and a root of the verified links. So all links of
-   a group are found, also those whose bands differ, and nothing is capped.
+   band hashes, classes that share a band form a bucket.
+3. Full n-gram sets are compared for the pairs that share a bucket, each pair in one place. For that, the home of a
+   class is its largest bucket; the classes of one home are cut into blocks of bounded members and bytes.
+   Pairs of one block are compared with each other. Of two blocks that meet in buckets, those members meet that share such a
+   bucket with the other block. So the work follows the pairs that share a bucket, also where buckets chain
+   unrelated texts together without end, and a large group of copies is spread over many pairs of blocks. No pairs are
+   emitted: a comparison returns for each class its number of links and a root of the verified links. Nothing is capped.
 4. Components of the verified links are the final classes.
 
 A text's number of links counts documents: its copies, and all documents of the classes linked to
@@ -43,8 +43,8 @@ from subspace.runtime import ship, stage
 
 NGRAM, THRESHOLD = 5, 0.8
 RECALL, MOST_HASHES = 0.9999, 128
-#: Text bytes and members up to which a group is compared in one task; beyond, in blocks of half of that.
-GROUP_BYTES, GROUP_MEMBERS = 8 << 20, 1024
+#: Text bytes and members of a block, beyond which a home is cut into several.
+BLOCK_BYTES, BLOCK_MEMBERS = 4 << 20, 128
 #: Text bytes that a comparing task gets on average.
 TASK_BYTES = 2 << 20
 #: Texts that may have an n-gram for it to be counted pair by pair; more common ones are counted by matrix products.
@@ -133,6 +133,10 @@ def signature_keys(count: int, seed: int = 7) -> np.ndarray:
 
 def links_within(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, threshold: float) -> np.ndarray:
     """Boolean matrix: rows ``left``, columns ``right`` (indices into ``sets``), true where similar."""
+    if len(sets) == 2:
+        common = np.intersect1d(sets[0], sets[1], assume_unique=True).size
+        similar = common > 0 and common / (sets[0].size + sets[1].size - common) >= threshold
+        return np.array([[i == j or similar for j in right] for i in left], bool).reshape(len(left), len(right))
     sizes = np.array([s.size for s in sets])
     used = np.unique(np.r_[left, right])
     flat = np.concatenate([sets[i] for i in used]) if used.size else np.empty(0, np.uint64)
@@ -194,8 +198,8 @@ def text_classes(docs: DataFrame) -> DataFrame:
     return docs.select(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))).alias("key"), "doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
-def bucket_edges(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFrame:
-    """Edges ``high, low`` from every class to the smallest class of each of its buckets."""
+def bucket_members(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFrame:
+    """``key, band, size`` of the buckets with several classes, each class once; ``size`` tells larger buckets from smaller ones."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, keys, seen = Shingler(n), signature_keys(bands * rows), set()
@@ -217,38 +221,78 @@ def bucket_edges(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFram
 
     signed = keyed.select("key", "text").mapInArrow(run, "key binary, bands array<long>")
     posted = stage(signed, "minhash-bands").select("key", F.explode("bands").alias("band"))
-    shared = posted.groupBy("band").agg(F.min("key").alias("low"), F.max("key").alias("top")).where("low < top").select("band", "low")
+    shared = posted.groupBy("band").agg(F.min("key").alias("low"), F.max("key").alias("top"), F.count("*").alias("size")).where("low < top").select("band", "size")
     shared = stage(shared, "shared-bands")  # so that both sides of the join are shuffled for it, and a hot band can be split
-    return posted.join(shared, "band").where("key > low").select(F.col("key").alias("high"), "low").distinct()
+    return stage(posted.join(shared, "band").select("key", "band", "size").distinct(), "bucket-members")
+
+
+def blocks_of(members: DataFrame, classes: DataFrame) -> DataFrame:
+    """``key, first_id, copies, bytes, block`` of every class that is in a bucket."""
+    homes = members.groupBy("key").agg(F.max(F.struct("size", "band")).alias("home")).select("key", F.col("home.band").alias("home"))
+    homes = homes.join(classes, "key")
+    parts = F.greatest(F.ceil(F.sum("bytes") / BLOCK_BYTES), F.ceil(F.count("*") / BLOCK_MEMBERS)).cast("int")
+    cuts = stage(homes.groupBy("home").agg(parts.alias("parts")), "home-blocks")
+    # a chance equality of two blocks' numbers would make them one, with the same result
+    block = F.xxhash64("home", F.pmod(F.xxhash64("key"), F.col("parts")))
+    return stage(homes.join(cuts, "home").select("key", "first_id", "copies", "bytes", block.alias("block")), "blocks")
+
+
+def meetings(members: DataFrame, blocks: DataFrame) -> DataFrame:
+    """``key, block, low_block, high_block``: which classes take part in the comparison of which blocks."""
+    met = members.select("key", "band").join(blocks.select("key", "block"), "key")
+    other = stage(met.select("band", F.col("block").alias("other")).distinct(), "band-blocks")
+    across = met.join(other, "band").where("block <> other").select("key", "block", F.least("block", "other").alias("low_block"), F.greatest("block", "other").alias("high_block")).distinct()
+    own = blocks.select("key", "block", F.col("block").alias("low_block"), F.col("block").alias("high_block"))
+    return stage(own.unionByName(across), "meetings")
 
 
 def verified_links(members: DataFrame, *, n: int, threshold: float) -> DataFrame:
-    """``key, links, root`` for ``key, text, weight, part`` with ``part`` = (group, block, other block)."""
+    """``key, links, root`` for ``key, text, weight, block, low_block, high_block``, in which the rows of a comparison follow
+    each other in order of ``key``. One comparison is in memory at a time."""
     schema = pa.schema([("key", pa.binary()), ("links", pa.int64()), ("root", pa.binary())])
-    ends = ["component", "low_block", "high_block"]
 
-    def compare(table: pa.Table) -> pa.Table:
+    def compare(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(held)
         keys = table["key"].to_pylist()
-        order = sorted(range(len(keys)), key=keys.__getitem__)
-        order = [i for k, i in enumerate(order) if not k or keys[i] != keys[order[k - 1]]]  # equal rows are one class
-        table, keys = table.take(order), [keys[i] for i in order]
+        if len(keys) < 2:
+            return
+        once = [i for i, k in enumerate(keys) if not i or k != keys[i - 1]]  # equal rows are one class
+        table, keys = table.take(once), [keys[i] for i in once]
         shingler = shared_shingler(n)
         sets = [shingler.of(t.as_py()) for t in table["text"]]
-        weight = table["weight"].to_numpy()
-        block = table["block"].to_numpy()
-        left, right = np.flatnonzero(block == table["low_block"][0].as_py()), np.flatnonzero(block == table["high_block"][0].as_py())
+        weight, block = table["weight"].to_numpy(), table["block"].to_numpy()
+        low, high = table["low_block"][0].as_py(), table["high_block"][0].as_py()
+        left, right = np.flatnonzero(block == low), np.flatnonzero(block == high)
         linked = links_within(sets, left, right, threshold)
         links = np.zeros(len(keys), np.int64)
-        inside = table["low_block"][0].as_py() == table["high_block"][0].as_py()
-        if inside:
+        if low == high:
             np.fill_diagonal(linked, False)
+        if not linked.any():
+            return
         np.add.at(links, left, linked @ weight[right])
-        if not inside:
+        if low != high:
             np.add.at(links, right, linked.T @ weight[left])
+        some = np.flatnonzero(links)
         root = _roots(linked, len(keys), left, right)
-        return pa.table([pa.array(keys, pa.binary()), pa.array(links), pa.array([keys[i] for i in root], pa.binary())], schema=schema)
+        yield pa.RecordBatch.from_arrays([pa.array([keys[i] for i in some], pa.binary()), pa.array(links[some]), pa.array([keys[i] for i in root[some]], pa.binary())], schema=schema)
 
-    return members.groupBy(*ends).applyInArrow(compare, "key binary, links long, root binary")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, current = [], None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            ends = np.stack([batch.column("low_block").to_numpy(), batch.column("high_block").to_numpy()])
+            starts = np.r_[0, np.flatnonzero((ends[:, 1:] != ends[:, :-1]).any(axis=0)) + 1, batch.num_rows]
+            for a, b in zip(starts, starts[1:], strict=False):
+                if current != (now := tuple(ends[:, a])) and held:
+                    yield from compare(held)
+                    held = []
+                held.append(batch.slice(a, b - a))
+                current = now
+        if held:
+            yield from compare(held)
+
+    return members.select("key", "text", "weight", "block", "low_block", "high_block").mapInArrow(run, "key binary, links long, root binary")
 
 
 def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRESHOLD, target: float = RECALL, most_hashes: int = MOST_HASHES) -> DataFrame:
@@ -257,34 +301,28 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     ship(spark)
     bands, rows = choose_bands(threshold, target, most_hashes)
     keyed = text_classes(docs)
-    classes = stage(keyed.groupBy("key").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies")), "text-classes")
-    groups = components(bucket_edges(keyed, n=n, bands=bands, rows=rows))
-    groups = groups.select(F.col("node").alias("key"), F.col("root").alias("component")).unionByName(groups.select(F.col("root").alias("key"), F.col("root").alias("component")).distinct())
-
-    candidates = groups.join(classes, "key")
-    # one row of each class brings the text: that of the smallest id, whose equal rows compare() takes as one
-    texts = keyed.join(candidates, (keyed["key"] == candidates["key"]) & keyed["doc_id"].eqNullSafe(candidates["first_id"])).select(
-        candidates["key"], "component", "copies", "text", F.octet_length("text").alias("size")
-    )
+    classes = keyed.groupBy("key").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.max(F.octet_length("text")).cast("long").alias("bytes"))
+    classes = stage(classes, "text-classes")
+    members = bucket_members(keyed, n=n, bands=bands, rows=rows)
+    blocks = blocks_of(members, classes)
+    compared = meetings(members, blocks)
+
+    # one row of each class brings the text: that of the smallest id, whose equal rows the comparison takes as one
+    texts = keyed.join(blocks, (keyed["key"] == blocks["key"]) & keyed["doc_id"].eqNullSafe(blocks["first_id"])).select(blocks["key"], F.col("copies").alias("weight"), "text", "bytes")
     texts = stage(texts, "candidate-texts")
-    span = texts.groupBy("component").agg(F.sum("size").alias("bytes"), F.count("*").alias("members"))
-    parts = F.greatest(F.ceil(F.col("bytes") * 2 / GROUP_BYTES), F.ceil(F.col("members") * 2 / GROUP_MEMBERS))
-    span = span.select("component", F.when((F.col("bytes") <= GROUP_BYTES) & (F.col("members") <= GROUP_MEMBERS), 1).otherwise(parts).cast("int").alias("blocks"))
-    placed = texts.join(span, "component").withColumn("block", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
-    placed = placed.select("key", F.col("copies").alias("weight"), "text", "component", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    members = placed.select("key", "weight", "text", "component", "block", F.least("block", "other").alias("low_block"), F.greatest("block", "other").alias("high_block"))
     # comparing takes more time than its bytes tell, so the number of tasks follows the work
-    work = texts.join(span, "component").agg(F.sum(F.col("size") * F.col("blocks"))).first()[0] or 0
-    dealt = members.repartition(max(1, -(-work // TASK_BYTES)), "component", "low_block", "high_block")
+    work = compared.join(blocks.select("key", "bytes"), "key").agg(F.sum("bytes")).first()[0] or 0
+    dealt = compared.join(texts, "key").repartition(max(1, -(-work // TASK_BYTES)), "low_block", "high_block").sortWithinPartitions("low_block", "high_block", "key")
     found = stage(verified_links(dealt, n=n, threshold=threshold), "verified-links")
 
-    final = components(found.select(F.col("key").alias("high"), F.col("root").alias("low")))
+    final = components(found.where("key > root").select(F.col("key").alias("high"), F.col("root").alias("low")))
     roots = final.select(F.col("node").alias("key"), "root")
     links = found.groupBy("key").agg(F.sum("links").alias("links"))
     rooted = classes.join(links, "key", "left").join(roots, "key", "left").select("key", "first_id", "copies", F.coalesce("links", F.lit(0)).alias("links"), F.coalesce("root", "key").alias("root"))
     first = F.min_by("key", F.struct(F.col("first_id").isNull(), "first_id", "key"))
-    least = rooted.groupBy("root").agg(F.min("first_id").alias("class_id"), first.alias("class_key"))
+    least = stage(rooted.groupBy("root").agg(F.min("first_id").alias("class_id"), first.alias("class_key")), "class-names")
     answer = rooted.join(least, "root").select("key", "class_id", "class_key", (F.col("links") + F.col("copies") - 1).alias("links"))
+    answer = stage(answer, "class-links")  # so that the rows of a text with very many copies can be split
     rows_of = keyed.select("key", "doc_id", wordless(F.col("text")).alias("wordless"))
     joined = rows_of.join(answer, "key")
     return joined.select(
