@@ -216,13 +216,33 @@ def test_near_duplicates(spark, monkeypatch):
     want = similar_by_hand(rows)
     read = lambda: {r["doc_id"]: (r["class_id"], r["links"]) for r in jaccard_join.near_duplicates(df).collect()}
     assert read() == want
-    monkeypatch.setattr(jaccard_join, "GROUP_MEMBERS", 8)  # groups are cut into blocks
+    monkeypatch.setattr(jaccard_join, "BLOCK_MEMBERS", 8)  # homes are cut into blocks
+    assert read() == want
+    monkeypatch.setattr(jaccard_join, "BLOCK_BYTES", 700)
     assert read() == want
     assert jaccard_join.near_duplicates(df.limit(0)).count() == 0
     odd = spark.createDataFrame([(1, "a b c d e f"), (1, "a b c d e f"), (None, "a b c d e f"), (2, "k l m n o p")], "doc_id long, text string")
     assert Counter((r["doc_id"], r["class_id"], r["links"]) for r in jaccard_join.near_duplicates(odd).collect()) == Counter({(1, 1, 2): 2, (None, 1, 2): 1, (2, 2, 0): 1})
 
 
+def test_chained_texts_are_compared_in_linear_work(spark):
+    def work(count):
+        # every text shares two thirds of its words with the next, so that buckets chain all of them together
+        rows = [(i, " ".join(f"w{j}" for j in range(20 * i, 20 * i + 60))) for i in range(count)]
+        keyed = jaccard_join.text_classes(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
+        classes = keyed.groupBy("key").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.max(F.length("text")).alias("bytes"))
+        members = jaccard_join.bucket_members(keyed, n=5, bands=24, rows=5)
+        edges = members.groupBy("band").agg(F.max("key").alias("high"), F.min("key").alias("low"))
+        largest = components.components(edges).groupBy("root").count().agg(F.max("count")).first()[0]
+        met = jaccard_join.meetings(members, jaccard_join.blocks_of(members, classes))
+        side = lambda end: F.sum((F.col("block") == F.col(end)).cast("long"))
+        pairs = met.groupBy("low_block", "high_block").agg((side("low_block") * side("high_block")).alias("n")).agg(F.sum("n")).first()[0]
+        return pairs / count, largest
+
+    (few, small), (many, large) = work(400), work(3200)
+    assert many < 1.3 * few + 1 and many < 40 and large >= small > 3
+
+
 def test_near_duplicates_of_documents_equal_brute_force(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet")
     got = {r["doc_id"]: (r["class_id"], r["links"]) for r in jaccard_join.near_duplicates(d).collect()}
