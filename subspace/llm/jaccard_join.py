@@ -9,7 +9,8 @@ the Jaccard similarity of their full sets is 0.8 or more.
    which the asked recall at the threshold is reached within a number of hash functions. Shuffled on
    band hashes, classes that share a band form a bucket.
 3. Full n-gram sets are compared for the pairs that share a bucket, each pair in one place. For that, the home of a
-   class is its largest bucket; the classes of one home are cut into blocks of bounded members and bytes.
+   class is the largest bucket of its own or of a class it shares one with; the classes of one home are cut into blocks of
+   bounded members and bytes.
    Pairs of one block are compared with each other. Of two blocks that meet in buckets, those members meet that share such a
    bucket with the other block. So the work follows the pairs that share a bucket, also where buckets chain
    unrelated texts together without end, and a large group of copies is spread over many pairs of blocks. No pairs are
@@ -45,6 +46,8 @@ NGRAM, THRESHOLD = 5, 0.8
 RECALL, MOST_HASHES = 0.9999, 128
 #: Text bytes and members of a block, beyond which a home is cut into several.
 BLOCK_BYTES, BLOCK_MEMBERS = 4 << 20, 128
+#: Pairs of classes (each counted in every common bucket) from which two blocks are compared whole.
+DENSE_PAIRS = 2048
 #: Text bytes that a comparing task gets on average.
 TASK_BYTES = 2 << 20
 #: Texts that may have an n-gram for it to be counted pair by pair; more common ones are counted by matrix products.
@@ -228,7 +231,9 @@ def bucket_members(keyed: DataFrame, *, n: int, bands: int, rows: int) -> DataFr
 
 def blocks_of(members: DataFrame, classes: DataFrame) -> DataFrame:
     """``key, first_id, copies, bytes, block`` of every class that is in a bucket."""
-    homes = members.groupBy("key").agg(F.max(F.struct("size", "band")).alias("home")).select("key", F.col("home.band").alias("home"))
+    largest = stage(members.groupBy("key").agg(F.max(F.struct("size", "band")).alias("home")), "largest-buckets")
+    best = stage(members.join(largest.hint("merge"), "key").groupBy("band").agg(F.max("home").alias("home")), "best-homes")
+    homes = members.select("key", "band").join(best.hint("merge"), "band").groupBy("key").agg(F.max("home").alias("home")).select("key", F.col("home.band").alias("home"))
     homes = homes.join(classes, "key")
     parts = F.greatest(F.ceil(F.sum("bytes") / BLOCK_BYTES), F.ceil(F.count("*") / BLOCK_MEMBERS)).cast("int")
     cuts = stage(homes.groupBy("home").agg(parts.alias("parts")), "home-blocks")
@@ -238,12 +243,23 @@ def blocks_of(members: DataFrame, classes: DataFrame) -> DataFrame:
 
 
 def meetings(members: DataFrame, blocks: DataFrame) -> DataFrame:
-    """``key, block, low_block, high_block``: which classes take part in the comparison of which blocks."""
-    met = members.select("key", "band").join(blocks.select("key", "block"), "key")
-    other = stage(met.select("band", F.col("block").alias("other")).distinct(), "band-blocks")
-    across = met.join(other, "band").where("block <> other").select("key", "block", F.least("block", "other").alias("low_block"), F.greatest("block", "other").alias("high_block")).distinct()
+    """``key, block, low_block, high_block``: which classes take part in the comparison of which blocks.
+
+    Buckets tell pairs of blocks apart by how many pairs of classes they have in common. Blocks with many meet as a whole, of others
+    the classes that are in a common bucket; so the rows made stay few beside the comparisons they lead to."""
+    met = stage(members.select("key", "band").join(blocks.select("key", "block").hint("merge"), "key"), "met")
+    per = stage(met.groupBy("band", "block").agg(F.count("*").alias("classes")), "band-blocks")
+    other = per.select("band", F.col("block").alias("high_block"), F.col("classes").alias("others"))
+    shared = per.withColumnRenamed("block", "low_block").join(other, "band").where("low_block < high_block")
+    shared = stage(shared.select("band", "low_block", "high_block", (F.col("classes") * F.col("others")).alias("pairs")), "block-pairs")
+    weighed = stage(shared.groupBy("low_block", "high_block").agg(F.sum("pairs").alias("pairs")), "weighed-pairs")
+    ends = F.explode(F.array("low_block", "high_block")).alias("block")
+    whole = weighed.where(F.col("pairs") >= DENSE_PAIRS).select("low_block", "high_block", ends).join(blocks.select("block", "key"), "block")
+    sparse = shared.join(weighed.where(F.col("pairs") < DENSE_PAIRS).select("low_block", "high_block"), ["low_block", "high_block"])
+    some = sparse.select("band", "low_block", "high_block", ends).join(met, ["band", "block"])
+    columns = ["key", "block", "low_block", "high_block"]
     own = blocks.select("key", "block", F.col("block").alias("low_block"), F.col("block").alias("high_block"))
-    return stage(own.unionByName(across), "meetings")
+    return stage(own.unionByName(whole.select(columns)).unionByName(some.select(columns).distinct()), "meetings")
 
 
 def verified_links(members: DataFrame, *, n: int, threshold: float) -> DataFrame:
@@ -308,7 +324,8 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     compared = meetings(members, blocks)
 
     # one row of each class brings the text: that of the smallest id, whose equal rows the comparison takes as one
-    texts = keyed.join(blocks, (keyed["key"] == blocks["key"]) & keyed["doc_id"].eqNullSafe(blocks["first_id"])).select(blocks["key"], F.col("copies").alias("weight"), "text", "bytes")
+    # by merging at every size, so that a text with very many copies can be split
+    texts = keyed.join(blocks.hint("merge"), (keyed["key"] == blocks["key"]) & keyed["doc_id"].eqNullSafe(blocks["first_id"])).select(blocks["key"], F.col("copies").alias("weight"), "text", "bytes")
     texts = stage(texts, "candidate-texts")
     # comparing takes more time than its bytes tell, so the number of tasks follows the work
     work = compared.join(blocks.select("key", "bytes"), "key").agg(F.sum("bytes")).first()[0] or 0
@@ -324,7 +341,7 @@ def near_duplicates(docs: DataFrame, *, n: int = NGRAM, threshold: float = THRES
     answer = rooted.join(least, "root").select("key", "class_id", "class_key", (F.col("links") + F.col("copies") - 1).alias("links"))
     answer = stage(answer, "class-links")  # so that the rows of a text with very many copies can be split
     rows_of = keyed.select("key", "doc_id", wordless(F.col("text")).alias("wordless"))
-    joined = rows_of.join(answer, "key")
+    joined = rows_of.join(answer.hint("merge"), "key")
     return joined.select(
         "doc_id",
         F.when(F.col("wordless"), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"),
