@@ -9,8 +9,8 @@ lines are also covered by some later window of another passage, in which case th
 Everything is DataFrame expressions. Windows of all documents are short rows; the first place of a
 window is found by a pre-aggregated minimum, so that a passage in a third of all documents costs one
 row for each task. Only repeated windows meet their rows again. Both joins have a table of the shared folder on
-one side, not an aggregation over the same key, so that adaptive execution can split their hot keys. Texts are shuffled
-once, by row.
+one side, not an aggregation over the same key, so that adaptive execution can split their hot keys; they merge at every
+size, as those tables grow with the input. Texts are shuffled once, by row.
 
 Defined cases: null and empty texts, and those with fewer than three lines that aren't blank, have no
 window and stay as they are. A null ``doc_id`` counts as later than any other. Rows with equal
@@ -68,7 +68,7 @@ def covered_lines(docs: DataFrame) -> DataFrame:
     place = F.struct("_order", "_row1", "_row2", F.col("at")[0].alias("line"))
     first = found.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.max(place).alias("last"))
     repeated = stage(first.where("first <> last").select("h1", "h2", "first"), "repeated-windows")
-    later = found.join(repeated, ["h1", "h2"]).where(place != F.col("first"))
+    later = found.join(repeated.hint("merge"), ["h1", "h2"]).where(place != F.col("first"))
     return later.select("_row1", "_row2", "at").groupBy("_row1", "_row2").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("at")))).alias("_covered"))
 
 
@@ -78,7 +78,7 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
     # the row goes through as one struct, so that no name of it can meet one of this operator
     keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in kept_columns]).alias("_row"), *_row_key(docs))
     covered = stage(covered_lines(docs.select("doc_id", "text")), "covered-lines")
-    joined = keyed.join(covered, ["_row1", "_row2"], "left")
+    joined = keyed.join(covered.hint("merge"), ["_row1", "_row2"], "left")
     lines = joined.select("_row", "_covered", _lines(F.col("_row.text")).alias("_lines"))
     total = F.size("_lines")
     # numbers of the kept lines by a hashed set difference, then the lines themselves
