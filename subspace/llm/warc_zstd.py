@@ -217,7 +217,7 @@ def with_revisits(pages: DataFrame) -> DataFrame:
     rows = rows.withColumn("digest", F.unhex(F.sha1("payload")))
     repeated = rows.groupBy("digest").agg(F.count("*").alias("copies"), F.max("page_id").alias("first_id")).where("copies > 1").select("digest", "first_id")
     repeated = stage(repeated, "repeated-payloads")
-    joined = rows.join(repeated, "digest", "left")
+    joined = rows.join(repeated.hint("merge"), "digest", "left")
     points = F.when(~F.col("page_id").eqNullSafe(F.col("first_id")), F.col("first_id"))
     return joined.select("page_id", "url", "payload", points.alias("refers_to"))
 
