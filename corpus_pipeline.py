@@ -36,9 +36,10 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each class of near duplicates one document stays: of its first text the one of the smallest id (nulls last)."""
     found = stage(jaccard_join.near_duplicates(docs.select("doc_id", "text")).where("text_key = class_key and doc_id <=> class_id"), "near-duplicate-keepers")
-    names = found.groupBy("doc_id", "text_key").agg(F.count("*").alias("rows"))
+    # kept as a table and merged at every size, so that rows that repeat an id and a text very often can be split
+    names = stage(found.groupBy("doc_id", "text_key").agg(F.count("*").alias("rows")), "near-duplicate-names")
     keyed = docs.select(*COLUMNS, F.hex(F.unhex(F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary")))).alias("_key"))
-    kept = keyed.join(names.drop("rows"), keyed["doc_id"].eqNullSafe(names["doc_id"]) & (keyed["_key"] == names["text_key"]), "left_semi")
+    kept = keyed.join(names.drop("rows").hint("merge"), keyed["doc_id"].eqNullSafe(names["doc_id"]) & (keyed["_key"] == names["text_key"]), "left_semi")
     if names.where("rows > 1").isEmpty():
         return kept.select(COLUMNS)
     # rows that repeat an id and its text are copies too; wordless texts are no copies of anything
