@@ -68,11 +68,6 @@ def hash_bucket(x: Column, bins: int) -> Column:
     return F.when(x.isNull(), 0).otherwise(F.pmod(F.xxhash64(x), F.lit(bins)) + 1).cast("int")
 
 
-def date_part(x: Column, part: str) -> Column:
-    """``year``, ``quarter``, ``month``, ``dayofweek`` or ``hour`` as a plain integer."""
-    return getattr(F, part)(x).cast("int")
-
-
 def equi_depth_edges(df: DataFrame, column: str, bins: int, accuracy: int = 10_000) -> list[float]:
     """Inner edges of bins of about equal counts; for ``explicit_bins``. One job, ``bins - 1`` values."""
     row = df.agg(F.percentile_approx(F.col(column).cast("double"), [i / bins for i in range(1, bins)], accuracy)).first()
@@ -161,6 +156,21 @@ def encode_columns(df: DataFrame, cols: Sequence[str], keep: Sequence[str] = ())
     return None if domains is None else encode(df, cols, domains, keep)
 
 
+def checked_codes(df: DataFrame, cards: dict[str, int]) -> DataFrame:
+    """``df`` with NULL for code 0 in the columns of ``cards``; a code outside 0 to the cardinality ends the query, as it would
+    count as another code's cell."""
+    def code(c: str) -> Column:
+        told = F.concat(F.lit(f"column {c} holds the code "), F.col(f"`{c}`").cast("string"), F.lit(f"; its codes go from 0 to {cards[c]}"))
+        own = F.col(f"`{c}`")
+        return F.when(own.between(1, cards[c]), own).when(own != 0, F.raise_error(told).cast(df.schema[c].dataType)).alias(c)
+
+    at = {c.lower(): c for c in cards}
+    for c in cards:
+        if not isinstance(df.schema[c].dataType, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)):
+            raise SpecError(f"column {c} holds no codes; they are whole numbers")
+    return df.select(*[code(at[c.lower()]) if c.lower() in at else F.col(f"`{c}`") for c in df.columns])
+
+
 def known_codes(df: DataFrame, cards: dict[str, int], keep: Sequence[str] = ()) -> Coded:
     """Columns that already hold codes 0 (NULL) or 1 to their cardinality; nothing is measured."""
     domains = [Domain(df.schema[c].dataType, size, low=1) for c, size in cards.items()]

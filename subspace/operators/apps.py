@@ -2,17 +2,22 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
 from subspace.operators.group import k_subset_groups
 from subspace.plans.sharing import iceberg_levels
 from subspace.plans.spec import SpecError
+from subspace.runtime import ship
 
-#: Classes that a classifier may tell apart.
-MAX_CLASSES = 1000
+#: Classes that a classifier may tell apart, and cells of its tables.
+MAX_CLASSES, MAX_TABLE_CELLS = 1000, 4_000_000
 
 
 def _pairs(df: DataFrame, cols: Sequence[str], **options) -> DataFrame:
@@ -62,21 +67,95 @@ def class_tables(df: DataFrame, cols: Sequence[str], label: str, k: int = 1, **o
 
 
 def bayes_scores(rows: DataFrame, key: str, cols: Sequence[str], tables: DataFrame, label: str, classes: DataFrame, smoothing: float = 1.0) -> DataFrame:
-    """``key, predicted``: most likely class of each row under independent attributes, from the tables of k = 1.
-
-    ``classes``: ``label, cnt``, at most ``MAX_CLASSES`` of them. Unseen values count as the smoothing alone."""
-    known = classes.select(label, "cnt").limit(MAX_CLASSES + 1).collect()
+    """``key, predicted``: most likely class of each row, from the class tables of k = 1 or k = 2.
+
+    ``classes``: ``label, cnt``. A value's share of a class is ``(count + smoothing) / (count of the class + smoothing * values)``, with the
+    number of different values that the attribute has in the tables. k = 1 takes attributes as independent. k = 2 lets all depend
+    on one of them and averages over which one it is: the sum over i of P(class, x_i) times the product over j of P(x_j | class, x_i).
+    Equally likely classes: the largest label. Tables of more than ``MAX_TABLE_CELLS`` are refused: they go to every task, where
+    a row costs one look-up for each attribute (or pair) and no shuffle."""
+    spark = rows.sparkSession
+    ship(spark)
+    pairs = "c2" in tables.columns
+    known = classes.select(label, F.col("cnt").cast("double")).limit(MAX_CLASSES + 1).collect()
     if len(known) > MAX_CLASSES:
         raise SpecError(f"more than {MAX_CLASSES} classes")
-    kind = classes.schema[label].dataType
-    each = F.array(*[F.struct(F.lit(r[0]).cast(kind).alias(label), F.lit(r[1]).cast("long").alias("_n")) for r in known])
-    entries: list[Column] = [F.struct(F.lit(i + 1).alias("pos1"), F.col(c).cast("string").alias("c1")) for i, c in enumerate(cols)]
-    long = rows.select(key, F.explode(F.array(*entries)).alias("e")).select(key, "e.*", F.explode(each).alias("k")).select(key, "pos1", "c1", "k.*")
-    t = tables.select(F.col(label).alias("_l"), F.col("c1").cast("string").alias("_c"), F.col("pos1").alias("_p"), F.col("cnt").alias("_m"))
-    met = long.join(t, (long[label] == t["_l"]) & (long["pos1"] == t["_p"]) & long["c1"].eqNullSafe(t["_c"]), "left")
-    term = F.log((F.coalesce("_m", F.lit(0)) + smoothing) / (F.col("_n") + smoothing * 2))
-    scored = met.groupBy(key, label, "_n").agg((F.sum(term) + F.log(F.max("_n"))).alias("s"))
-    return scored.groupBy(key).agg(F.max_by(label, F.struct(F.round("s", 9), label)).alias("predicted"))
+    known = sorted((tuple(r) for r in known), key=lambda r: (r[0] is not None, r[0] if r[0] is not None else 0), reverse=True)
+    names = ["c1", "c2"] if pairs else ["c1"]
+    listed = tables.select(label, *[_value_key(F.col(c)).alias(c) for c in names], *[f"pos{j + 1}" for j in range(len(names))], F.col("cnt").cast("double").alias("cnt"))
+    found = listed.limit(MAX_TABLE_CELLS // max(1, len(known)) + 1).collect()
+    if len(found) * len(known) > MAX_TABLE_CELLS:
+        raise SpecError(f"class tables of more than {MAX_TABLE_CELLS} cells")
+    model = ClassModel([r[0] for r in known], np.array([r[1] for r in known]), [tuple(r) for r in found], len(cols), smoothing)
+    types = [rows.schema[key].dataType, classes.schema[label].dataType]
+    schema = T.StructType([T.StructField(key, types[0]), T.StructField("predicted", types[1])])
+    if key.lower() == "predicted":
+        raise SpecError("the key column can't be called predicted")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        labels = None
+        for batch in batches:
+            best = model.best([batch.column(i + 1).to_pylist() for i in range(len(cols))], batch.num_rows)
+            labels = labels if labels is not None else pa.array(model.labels, type=to_arrow_type(types[1]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), labels.take(pa.array(best))], names=[key, "predicted"])
+
+    return rows.select(key, *[_value_key(F.col(c)).alias(f"_x{i}") for i, c in enumerate(cols)]).mapInArrow(run, schema)
+
+
+def _value_key(value: Column) -> Column:
+    """A value as text, with NULL apart from any."""
+    return F.coalesce(F.concat(F.lit("="), value.cast("string")), F.lit(""))
+
+
+class ClassModel:
+    """Logarithms of the shares that ``bayes_scores`` describes, for rows of values."""
+
+    def __init__(self, labels: list, sizes: np.ndarray, table: list[tuple], n: int, smoothing: float):
+        self.labels, self.n, self.pairs = labels, n, bool(table) and len(table[0]) == 6
+        place = {x: i for i, x in enumerate(labels)}
+        self.values: list[dict[str, int]] = [{} for _ in range(n)]
+        cells: list[tuple] = []
+        for label, *rest in table:
+            half = (len(rest) - 1) // 2
+            at = tuple((p - 1, self.values[p - 1].setdefault(v, len(self.values[p - 1]))) for v, p in zip(rest[:half], rest[half:-1], strict=True))
+            if label in place:
+                cells.append((place[label], at, rest[-1]))
+        counts = [len(v) for v in self.values]  # one more row in each table stands for values never seen
+        with np.errstate(divide="ignore"):  # without smoothing a share can be 0
+            if not self.pairs:
+                single = [np.zeros((m + 1, len(labels))) for m in counts]
+                for c, ((p, v),), cnt in cells:
+                    single[p][v, c] = cnt
+                self.share = [np.log((t + smoothing) / (sizes + smoothing * m)) for t, m in zip(single, counts, strict=True)]
+                self.prior = np.log(sizes)
+                return
+            single = [np.zeros((m + 1, len(labels))) for m in counts]
+            joint = {(i, j): np.zeros((counts[i] + 1, counts[j] + 1, len(labels))) for i in range(n) for j in range(n) if i != j}
+            partner = {p: min(q for q in range(n) if q != p) for p in range(n)}
+            for c, ((p, v), (q, w)), cnt in cells:
+                joint[p, q][v, w, c] = joint[q, p][w, v, c] = cnt
+            for i in range(n):  # counts of single values are sums over any one partner
+                single[i] = joint[i, partner[i]].sum(axis=1)
+            total = sizes.sum()
+            self.first = [np.log((t + smoothing) / (total + smoothing * len(labels) * m)) for t, m in zip(single, counts, strict=True)]
+            self.given = {(i, j): np.log((t + smoothing) / (single[i][:, None, :] + smoothing * counts[j])) for (i, j), t in joint.items()}
+
+    def best(self, columns: list[list[str]], rows: int) -> np.ndarray:
+        """Place of the most likely label of each row; labels come in falling order, so the first of equals is the largest."""
+        codes = [np.fromiter((known.get(x, len(known)) for x in column), np.int64, rows) for known, column in zip(self.values, columns, strict=True)]
+        if not self.pairs:
+            score = self.prior[None, :].repeat(rows, axis=0)
+            for share, code in zip(self.share, codes, strict=True):
+                score += share[code]
+            return np.round(score, 9).argmax(axis=1)
+        score = np.full((rows, len(self.labels)), -np.inf)
+        for i in range(self.n):
+            one = self.first[i][codes[i]]
+            for j in range(self.n):
+                if j != i:
+                    one = one + self.given[i, j][codes[i], codes[j]]
+            score = np.logaddexp(score, one)
+        return np.round(score, 9).argmax(axis=1)
 
 
 def itemset_support(df: DataFrame, cols: Sequence[str], k_max: int, min_count: int) -> DataFrame:

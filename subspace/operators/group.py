@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from subspace.functions.discretize import Coded, encode_columns, known_codes
+from subspace.functions.discretize import Coded, checked_codes, encode_columns, known_codes
 from subspace.functions.layout import from_canonical
 from subspace.operators import baselines, memscan, sortscan
 from subspace.plans.planner import ScanPlan, plan_scan
@@ -79,13 +79,18 @@ def k_subset_groups(df: DataFrame, cols: Sequence[str], k: int | None = None, ag
     ``layout='wide'``: a column for each attribute, NULL where the subset lacks it, with ``flags`` to tell such
     NULLs from those of the data (True: for all attributes). ``'compact'``: ``k`` value columns (``names``) and their 1-based positions
     ``pos1..posk``. ``fixed`` columns belong to every group. ``having`` is a condition on the result's columns.
-    ``cards`` says that columns hold codes from 1 to the given cardinality (0 for NULL) and spares measuring them.
+    ``cards`` says that columns hold codes from 1 to the given cardinality (0 for NULL) and spares measuring them; other codes
+    end the query. Names of a result are each there once: a grouping column called as an aggregate is refused.
     ``strategy``: auto, naive, sets, cube, exploded, array, hash, tree, multi, sliced, chunked, sorted, rescan or preaggregated.
     Every strategy gives the same rows. ``keep_id`` adds ``combo_id``, the rank of the subset."""
     options = {"fixed": fixed, "aggs": aggs, "flags": flags, "names": names, "having": having, "combos": combos, "containing": containing, "limit_combos": limit_combos, "start": start}
     if layout is not None:
         options["layout"] = layout
     spec = make_spec(df, cols, k, **options)
+    if cards:
+        if missing := [c for c in [*spec.fixed, *spec.cols] if c not in cards]:
+            raise SpecError(f"no cardinality is given for {', '.join(missing)}")
+        df = checked_codes(df, {c: cards[c] for c in [*spec.fixed, *spec.cols]})
     result = _groups(df, spec, strategy, budget or memscan.BUDGET_BYTES, cards, tuning)
     if spec.having:
         result = result.where(spec.having)

@@ -191,11 +191,27 @@ def lengths() -> str:
 
 def bayes() -> str:
     features = ["size", *[f"t_{t}" for t in TERMS]]
-    terms = " + ".join(f"ln(((select count(*) from t b where b.lang = c.lang and b.{f} = k.{f}) + 1) / (c.n + 2))" for f in features)
+    # a value's share of a class, add-one smoothed over the values that the attribute has
+    terms = " + ".join(f"ln(((select count(*) from t b where b.lang = c.lang and b.{f} = k.{f}) + 1) / (c.n + (select count(distinct {f}) from t)))" for f in features)
+    return _most_likely(features, f"{terms} + ln(c.n)")
+
+
+def bayes_pairs() -> str:
+    features = ["size", "t_the", "t_der", "t_la"]
+    count = lambda *fs: "(select count(*) from t b where b.lang = c.lang and " + " and ".join(f"b.{f} = k.{f}" for f in fs) + ")"
+    values = lambda f: f"(select count(distinct {f}) from t)"
+    ways = []
+    for f in features:
+        first = f"(({count(f)} + 1) / ((select count(*) from t) + (select count(distinct lang) from t) * {values(f)}))"
+        ways.append(" * ".join([first, *[f"(({count(f, g)} + 1) / ({count(f)} + {values(g)}))" for g in features if g != f]]))
+    return _most_likely(features, f"ln({' + '.join(ways)})")
+
+
+def _most_likely(features: list[str], score: str) -> str:
     names = ", ".join(features)
     return with_base(DOCS, f"""select actual, predicted, count(*) as cnt from (select t.lang as actual, p.lang as predicted from t join
  (select {names}, lang, row_number() over (partition by {names} order by score desc, lang desc) as r from
- (select {names}, c.lang, round({terms} + ln(c.n), 9) as score from (select distinct {names} from t) k cross join (select lang, count(*) as n from t group by lang) c)) p
+ (select {names}, c.lang, round({score}, 9) as score from (select distinct {names} from t) k cross join (select lang, count(*) as n from t group by lang) c)) p
  on {" and ".join(f"t.{f} = p.{f}" for f in features)} and p.r = 1) group by all""")
 
 
@@ -256,6 +272,7 @@ ORACLES = {
     "split_gain": gains(),
     "naive_bayes_counts": compact(embed(10, 12), E12, [(i,) for i in range(12)], fixed=("label",)),
     "bayes_predictions": bayes(),
+    "bayes_pair_predictions": bayes_pairs(),
     "itemset_support": joined_keys(TALKS, ["role", "turn", "size"], range(1, 4), 10),
     "association_rules": rules(),
     "events_windowed_pairs": windowed(),

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Sequence
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, field
 from functools import reduce
 from itertools import combinations
 from math import comb
@@ -142,12 +143,28 @@ def make_spec(df: DataFrame, cols: Sequence[str], k: int | None = None, **option
         raise SpecError(f"unknown layout {layout}")
     if layout == "compact" and not names:
         names = tuple(f"c{i + 1}" for i in range(k))
+    _check_result_names([*fixed, *(cols if layout == "wide" else names), *([] if layout == "wide" else [f"pos{j + 1}" for j in range(k)]), *[f"grp_{c}" for c in flags], *[a.name for a in aggs]])
     having, start, limit = options.pop("having", None), options.pop("start", 0), options.pop("limit_combos", None)
     if options:
         raise SpecError(f"unknown options {sorted(options)}")
     return GroupingSpec(cols, k, layout, names, fixed, aggs, flags, having, combos, start, limit)
 
 
+#: Names that stand for something inside the engine while a result is made.
+RESERVED = re.compile(r"combo_id|_grp_\d+|_there|_flags|_p|_in_.*", re.I)
+
+
+def _check_result_names(names: Sequence[str]) -> None:
+    """A result has each name once, in any case of letters, whatever the strategy; otherwise strategies would differ."""
+    seen: set[str] = set()
+    for name in names:
+        if RESERVED.fullmatch(name):
+            raise SpecError(f"the name {name} is reserved; rename the column or aggregate")
+        if name.lower() in seen:
+            raise SpecError(f"the result would have two columns {name}; rename the column or aggregate")
+        seen.add(name.lower())
+
+
 NUMERIC = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType)
 
 
@@ -174,6 +191,3 @@ def common_type(types: Sequence[T.DataType]) -> T.DataType:
         return T.DoubleType()
     return T.StringType()
 
-
-def restrict(spec: GroupingSpec, combos: Sequence[tuple[int, ...]]) -> GroupingSpec:
-    return replace(spec, combos=tuple(combos), start=0, limit=None)

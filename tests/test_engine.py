@@ -362,3 +362,94 @@ def test_small_operators(spark):
     with pytest.raises(SpecError):
         relops.densify(got, [spark.range(10_000), spark.range(10_000)], ["c1", "c2"])
     assert T.StructType.fromJson(got.schema.jsonValue()) == got.schema
+
+
+def test_codes_out_of_range_end_the_query(spark):
+    df = spark.createDataFrame([(1, 2), (2, 9)], "a int, b int")
+    for strategy in ("array", "hash", "sets", "sliced", "sorted", "naive"):
+        options = {"p": 2} if strategy == "sliced" else {}
+        with pytest.raises(Exception, match="column b holds the code 9; its codes go from 0 to 3"):
+            k_subset_groups(df, ["a", "b"], 1, strategy=strategy, cards={"a": 2, "b": 3}, **options).collect()
+        with pytest.raises(Exception, match="holds the code -1"):
+            k_subset_groups(df.withColumn("a", F.lit(-1)), ["a", "b"], 1, strategy=strategy, cards={"a": 2, "b": 9}, **options).collect()
+    zero = spark.createDataFrame([(0, 2), (None, 2), (1, 0)], "a int, b int")
+    for strategy in ("array", "hash", "sets", "exploded"):
+        assert bag(k_subset_groups(zero, ["a", "b"], 1, layout="compact", strategy=strategy, cards={"a": 2, "b": 3})) == Counter({(None, 1, 2): 1, (1, 1, 1): 1, (2, 2, 2): 1, (None, 2, 1): 1})
+    with pytest.raises(SpecError):
+        k_subset_groups(df, ["a", "b"], 1, strategy="hash", cards={"a": 2})
+
+
+def test_names_that_would_clash_are_refused(spark):
+    df = spark.createDataFrame([(1, 2, 3, 4, 5)], "cnt int, b int, combo_id int, POS1 int, _grp_0 int")
+    for cols, options in ((["cnt", "b"], {}), (["combo_id", "b"], {}), (["_grp_0", "b"], {}), (["b", "POS1"], {"fixed": ["cnt"]}), (["b", "POS1"], {"layout": "compact", "names": ["CNT"]}), (["b"], {"layout": "compact", "fixed": ["POS1"]})):
+        for strategy in ("array", "sets", "auto"):
+            with pytest.raises(SpecError):
+                k_subset_groups(df, cols, 1, strategy=strategy, **options)
+    odd = df.toDF("cell", "s0", "_g0", "_o0", "_c0")
+    want = {(1, None, None, None, None, 1), (None, 2, None, None, None, 1), (None, None, 3, None, None, 1), (None, None, None, 4, None, 1), (None, None, None, None, 5, 1)}
+    for strategy in ("array", "sets", "exploded", "sorted", "naive"):
+        got = k_subset_groups(df.select(F.col("cnt"), "b").toDF("x", "y"), ["x", "y"], 1, [Agg("count", None, "n")], strategy=strategy)
+        assert got.columns == ["x", "y", "n"]
+        assert {tuple(r) for r in k_subset_groups(odd, odd.columns, 1, strategy=strategy).collect()} == want, strategy
+
+
+def test_bayes_smooths_over_the_values_of_each_attribute(spark):
+    import math
+
+    r = random.Random(4)
+    rows = [(r.choice("pqr"), r.randint(1, 5), r.choice(["u", None]), r.randint(1, 3)) for _ in range(60)]
+    df = spark.createDataFrame(rows, "label string, x int, y string, z int")
+    cols, classes = ["x", "y", "z"], df.groupBy("label").agg(F.count("*").alias("cnt"))
+    asked = spark.createDataFrame([(i, x, y, z) for i, (x, y, z) in enumerate((x, y, z) for x in (1, 3, 99) for y in ("u", None) for z in (1, 2, 3))], "i int, x int, y string, z int")
+    values = [len({row[j + 1] for row in rows}) for j in range(3)]
+
+    def count(label, *pairs):
+        return sum(row[0] == label and all(row[j + 1] == v for j, v in pairs) for row in rows)
+
+    def independent(label, xs):
+        return math.log(count(label)) + sum(math.log((count(label, (j, v)) + 1) / (count(label) + values[j])) for j, v in enumerate(xs))
+
+    def dependent(label, xs):
+        total = 0.0
+        for i, v in enumerate(xs):
+            one = (count(label, (i, v)) + 1) / (len(rows) + 3 * values[i])
+            for j, w in enumerate(xs):
+                one *= (count(label, (i, v), (j, w)) + 1) / (count(label, (i, v)) + values[j]) if i != j else 1
+            total += one
+        return math.log(total)
+
+    for k, score in ((1, independent), (2, dependent)):
+        made = apps.bayes_scores(asked, "i", cols, apps.class_tables(df, cols, "label", k), "label", classes)
+        want = {a["i"]: max("pqr", key=lambda c: (round(score(c, tuple(a)[1:]), 9), c)) for a in asked.collect()}  # noqa: B023
+        assert {m["i"]: m["predicted"] for m in made.collect()} == want
+
+
+def test_running_level_survives_replays_and_crashes(spark, tmp_path):
+    from subspace.streaming import running
+
+    batches = [spark.createDataFrame([(i, j % 2) for j in range(4)], "a int, b int") for i in range(4)]
+    level = running.RunningLevel(spark, f"{tmp_path}/level", ["a", "b"], 1)
+    assert level.read().count() == 0 and level.folded_upto() == -1
+    write = level.batch_writer()
+    for number, batch in enumerate(batches[:3]):
+        write(batch, number)
+    total = lambda: level.read().agg(F.sum("cnt")).first()[0]
+    assert total() == 24
+    level.compact(1)
+    assert total() == 24 and level.folded_upto() == 1
+    write(batches[0], 0)  # replayed after it was folded
+    write(batches[2], 2)
+    assert total() == 24
+    level.compact(1)
+    write(batches[3], 3)
+    assert total() == 32
+    # cut off before the marker: the table isn't looked at
+    spark.createDataFrame([(0, ["7"], 999)], "combo_id long, key array<string>, cnt long").write.parquet(f"{tmp_path}/level/folded/upto-3")
+    assert total() == 32
+    # cut off after the marker, before anything is deleted
+    clean, level.clean = level.clean, lambda: None
+    level.compact(3)
+    assert total() == 32 and level._numbers("batches", "batch=") == [2, 3]
+    level.clean = clean
+    level.clean()
+    assert total() == 32 and level._numbers("batches", "batch=") == [] and level._numbers("folded", "upto-") == [3]
