@@ -7,6 +7,7 @@ in lexicographic order, so it can be computed in any worker and no table of ids
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from dataclasses import dataclass
 from itertools import combinations, islice
 from math import comb
 
@@ -54,6 +55,37 @@ def combination_range(n: int, k: int, start: int, count: int) -> Iterator[tuple[
             current[j] = current[j - 1] + 1
 
 
+@dataclass(frozen=True)
+class ComboRange(Sequence):
+    """``count`` combinations from rank ``start`` on, as a list that holds none of them: workers get the numbers and
+    unrank. With ``lead``, each has the positions 0 to ``lead - 1`` in front and its own moved behind them."""
+
+    n: int
+    k: int
+    start: int
+    count: int
+    lead: int = 0
+
+    def __len__(self) -> int:
+        return self.count
+
+    def _moved(self, combo: tuple[int, ...]) -> tuple[int, ...]:
+        return (*range(self.lead), *(self.lead + p for p in combo)) if self.lead else combo
+
+    def __getitem__(self, at):
+        if isinstance(at, slice):
+            a, b, step = at.indices(self.count)
+            if step != 1:
+                raise ValueError("a range of combinations has no steps")
+            return ComboRange(self.n, self.k, self.start + a, max(0, b - a), self.lead)
+        if not -self.count <= at < self.count:
+            raise IndexError(at)
+        return self._moved(unrank(self.start + at % self.count, self.n, self.k))
+
+    def __iter__(self) -> Iterator[tuple[int, ...]]:
+        return map(self._moved, combination_range(self.n, self.k, self.start, self.count))
+
+
 def expand_to_sets(cols: Sequence[str], k: int) -> list[list[str]]:
     """M-02: the list of grouping sets the operator stands for."""
     return [list(s) for s in combinations(cols, k)]

@@ -2,38 +2,54 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 from math import comb, prod
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from subspace.functions.combinat import ComboRange
 from subspace.functions.discretize import Coded
 from subspace.operators.containers import State
 from subspace.plans.spec import Agg, GroupingSpec, common_type
+from subspace.runtime import ship
 
 #: Combinations up to which the table that decodes them is broadcast; beyond, it is joined by a shuffle.
 MAX_BROADCAST_COMBOS = 200_000
+#: Combinations up to which the driver lists that table's rows.
+LISTED_COMBOS = 20_000
 #: Values of a dictionary that is decoded by an array literal; larger ones are joined by broadcast.
 MAX_LITERAL_VALUES = 2_000
 
 
 def combination_table(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int]) -> DataFrame:
     """``_combo``, and for each place j of a combination its column ``_p{j}`` (0-based), stride ``_t{j}``, radix ``_r{j}`` and
-    the low end ``_l{j}`` of its range (NULL for a dictionary). Scalars, so that decoding stays in generated code."""
-    radices = coded.radices
+    the low end ``_l{j}`` of its range (NULL for a dictionary). Scalars, so that decoding stays in generated code.
+    A long range of combinations is made by the workers, from ranks."""
+    spark, radices = coded.frame.sparkSession, tuple(coded.radices)
+    lows = tuple(d.low if d.values is None else None for d in coded.domains)
     size = len(combos[0]) if combos else 0
-    rows = []
-    for number, combo in zip(ids, combos, strict=True):
+
+    def row(number: int, combo: tuple[int, ...]) -> tuple:
         sizes = [radices[p] for p in combo]
-        row: list = [number]
-        for j, p in enumerate(combo):
-            domain = coded.domains[p]
-            row += [p, prod(sizes[j + 1 :]), sizes[j], domain.low if domain.values is None else None]
-        rows.append(tuple(row))
-    names = ["_combo long", *[f"_p{j} int, _t{j} long, _r{j} long, _l{j} long" for j in range(size)]]
-    return coded.frame.sparkSession.createDataFrame(rows, ", ".join(names))
+        return (number, *(x for j, p in enumerate(combo) for x in (p, prod(sizes[j + 1 :]), sizes[j], lows[p])))
+
+    names = ", ".join(["_combo long", *[f"_p{j} int, _t{j} long, _r{j} long, _l{j} long" for j in range(size)]])
+    if not isinstance(combos, ComboRange) or len(combos) <= LISTED_COMBOS:
+        return spark.createDataFrame([row(*x) for x in zip(ids, combos, strict=True)], names)
+    ship(spark)
+    ints = pa.schema([("_combo", pa.int64()), *[(f"_{c}{j}", pa.int32() if c == "p" else pa.int64()) for j in range(size) for c in "ptrl"]])
+
+    def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:  # a batch of a range is a run of numbers
+            if batch.num_rows:
+                first = batch.column(0)[0].as_py()
+                rows = [row(ids[first + i], c) for i, c in enumerate(combos[first : first + batch.num_rows])]
+                yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True), ints, strict=True)], schema=ints)
+
+    return spark.range(0, len(combos), 1, max(1, len(combos) // LISTED_COMBOS)).mapInArrow(made, names)
 
 
 def attach_codes(canonical: DataFrame, table: DataFrame, count: int, size: int) -> DataFrame:

@@ -59,6 +59,11 @@ def reduce_runs(cells: np.ndarray, counts: np.ndarray | None, states: list[np.nd
     return cells[starts], counts, [_UFUNC[k.kind].reduceat(s[order], starts) for s, k in zip(states, kinds, strict=True)]
 
 
+def _distinct(x: np.ndarray) -> int:
+    x = np.sort(x)
+    return int(np.count_nonzero(x[1:] != x[:-1])) + min(1, x.size)
+
+
 class ArrayContainer:
     """One counter for every possible cell: constant access, memory for empty cells."""
 
@@ -67,10 +72,7 @@ class ArrayContainer:
         self.states = [np.full(size, k.neutral, k.dtype) for k in kinds]
 
     def add(self, cells: np.ndarray, weights: np.ndarray | None, inputs: list[np.ndarray]) -> None:
-        if weights is None:
-            self.counts += np.bincount(cells, minlength=self.counts.size)
-        else:
-            np.add.at(self.counts, cells, weights)
+        _count(self.counts, cells, weights)
         for kind, state, x in zip(self.kinds, self.states, inputs, strict=True):
             _UFUNC[kind.kind].at(state, cells, x)
 
@@ -83,7 +85,81 @@ class ArrayContainer:
         return self.counts.size
 
 
+def _count(counts: np.ndarray, at: np.ndarray, weights: np.ndarray | None) -> None:
+    """Add the rows to the counters at their places, without a pass over counters that are far more than rows."""
+    if weights is not None:
+        np.add.at(counts, at, weights)
+    elif counts.size > 4 * at.size:
+        np.add.at(counts, at, 1)
+    else:
+        counts += np.bincount(at, minlength=counts.size)
+
+
 class HashContainer:
+    """Occupied cells only, in a hash table with open addressing: a cell is looked for from the place its hash gives on, in
+    steps of one, up to a free place. All rows of a chunk probe together; those that miss go on to the next place. The
+    table is at most half full; when it has to grow, it gets four places for each cell then known."""
+
+    FREE, LEAST, MOST_START = -1, 64, 4096
+
+    def __init__(self, size: int, kinds: list[State]):
+        self.kinds = kinds
+        self._allocate(max(self.LEAST, min(self.MOST_START, 1 << (2 * max(1, size) - 1).bit_length())))
+
+    def _allocate(self, places: int) -> None:
+        self.cells, self.counts, self.used = np.full(places, self.FREE, np.int64), np.zeros(places, np.int64), 0
+        self.states = [np.full(places, k.neutral, k.dtype) for k in self.kinds]
+        self.shift = np.uint64(64 - (places.bit_length() - 1))
+
+    def _places(self, wanted: np.ndarray) -> np.ndarray | None:
+        """The place of each cell, taking free ones for new cells; None if the table has to grow first."""
+        last = self.cells.size - 1
+        at = ((wanted.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> self.shift).astype(np.int64)
+        missed = np.flatnonzero(self.cells[at] != wanted)
+        while missed.size:
+            here, own = at[missed], wanted[missed]
+            free = self.cells[here] == self.FREE
+            if free.any():
+                taken = _distinct(here[free])
+                if 2 * (self.used + taken) > self.cells.size:
+                    return None
+                self.cells[here[free]] = own[free]  # of several cells at one place the last gets it, the others go on
+                self.used += taken
+            missed = missed[self.cells[here] != own]
+            at[missed] = (at[missed] + 1) & last
+            missed = missed[self.cells[at[missed]] != wanted[missed]]
+        return at
+
+    def add(self, cells: np.ndarray, weights: np.ndarray | None, inputs: list[np.ndarray]) -> None:
+        if weights is None and not inputs and cells.size:  # sorting plain numbers is cheaper than probing for each
+            cells, weights, _ = reduce_runs(cells, None, [], [])
+        if (at := self._places(cells)) is None:
+            self._grow(cells)
+            at = self._places(cells)
+        _count(self.counts, at, weights)
+        for kind, state, x in zip(self.kinds, self.states, inputs, strict=True):
+            _UFUNC[kind.kind].at(state, at, x)
+
+    def _grow(self, more: np.ndarray) -> None:
+        here = np.flatnonzero(self.counts)
+        cells, counts, states = self.cells[here], self.counts[here], [s[here] for s in self.states]
+        self._allocate(1 << (4 * _distinct(np.r_[cells, more]) - 1).bit_length())
+        at = self._places(cells)
+        self.counts[at] = counts
+        for state, old in zip(self.states, states, strict=True):
+            state[at] = old
+
+    def drain(self) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+        here = np.flatnonzero(self.counts)
+        here = here[np.argsort(self.cells[here])]
+        return self.cells[here], self.counts[here], [s[here] for s in self.states]
+
+    @property
+    def entries(self) -> int:
+        return self.cells.size
+
+
+class RunContainer:
     """Occupied cells only, as sorted runs that are merged when they have doubled."""
 
     def __init__(self, size: int, kinds: list[State]):
@@ -114,12 +190,12 @@ class HashContainer:
         return sum(r[0].size for r in self.runs)
 
 
-class TreeContainer(HashContainer):
+class TreeContainer(RunContainer):
     """An ordered container: cells are found by binary search, new ones put in their place. Always in order."""
 
     def add(self, cells: np.ndarray, weights: np.ndarray | None, inputs: list[np.ndarray]) -> None:
         new, counts, states = reduce_runs(cells, weights, inputs, self.kinds)
-        if not self.runs:
+        if not self.runs or not self.runs[0][0].size:
             self.runs = [(new, counts, states)]
             return
         own, own_counts, own_states = self.runs[0]
@@ -134,4 +210,4 @@ class TreeContainer(HashContainer):
             self.runs = [(np.insert(own, at[put], new[put]), np.insert(own_counts, at[put], counts[put]), own_states)]
 
 
-CONTAINERS = {"array": ArrayContainer, "hash": HashContainer, "tree": TreeContainer}
+CONTAINERS = {"array": ArrayContainer, "hash": HashContainer, "runs": RunContainer, "tree": TreeContainer}

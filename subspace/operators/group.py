@@ -8,17 +8,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from subspace.functions.combinat import ComboRange
 from subspace.functions.discretize import Coded, checked_codes, encode_columns, known_codes
 from subspace.functions.layout import from_canonical
 from subspace.operators import baselines, memscan, sortscan
-from subspace.plans.planner import ScanPlan, plan_scan
+from subspace.plans.planner import ScanPlan, plan_codes, plan_early
 from subspace.plans.spec import GroupingSpec, SpecError, kernel_takes, make_spec
 
 NATIVE = {"naive": baselines.per_combination, "sets": baselines.grouping_sets, "cube": baselines.cube_filtered, "exploded": baselines.exploded}
-KERNELS = ("array", "hash", "tree", "multi", "sliced", "chunked", "sorted", "rescan", "preaggregated")
+KERNELS = ("array", "hash", "runs", "tree", "multi", "sliced", "chunked", "sorted", "rescan", "preaggregated")
 
 
-def prepare(df: DataFrame, spec: GroupingSpec, cards: dict[str, int] | None = None) -> tuple[Coded, list[tuple[int, ...]], list, list[str]] | None:
+def prepare(df: DataFrame, spec: GroupingSpec, cards: dict[str, int] | None = None) -> tuple[Coded, Sequence[tuple[int, ...]], list, list[str]] | None:
     """Codes of fixed columns and attributes, combinations as positions into them, states, value columns.
     None if a kernel can't take the table (holistic aggregates, values too many or of a nested type)."""
     if not kernel_takes(df, spec):
@@ -30,13 +31,15 @@ def prepare(df: DataFrame, spec: GroupingSpec, cards: dict[str, int] | None = No
         return None
     integral = {c: not isinstance(df.schema[c].dataType, (T.FloatType, T.DoubleType)) for c in inputs}
     kinds, values = memscan.states_for(spec.aggs, integral)
-    lead = tuple(range(len(spec.fixed)))
-    return coded, [lead + tuple(len(lead) + p for p in c) for c in spec.combinations()], kinds, values
+    lead = len(spec.fixed)
+    if spec.combos is None:
+        return coded, ComboRange(spec.n, spec.k, spec.start, spec.size, lead), kinds, values
+    return coded, [(*range(lead), *(lead + p for p in c)) for c in spec.combos], kinds, values
 
 
-def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards: dict[str, int] | None = None, container: str | None = None, p: int | None = None, budget: int = memscan.BUDGET_BYTES, ready: str = "prefix", order: Sequence[int] | None = None, slots: int | None = None, reuse_slots: bool = True, chunk_rows: int = memscan.CHUNK_ROWS, staged: bool = False, plan: ScanPlan | None = None) -> DataFrame:
-    """The result of a kernel strategy in the layout of the specification."""
-    made = prepare(df, spec, cards)
+def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards: dict[str, int] | None = None, container: str | None = None, p: int | None = None, budget: int = memscan.BUDGET_BYTES, ready: str = "prefix", order: Sequence[int] | None = None, slots: int | None = None, reuse_slots: bool = True, chunk_rows: int = memscan.CHUNK_ROWS, staged: bool = False, plan: ScanPlan | None = None, made: tuple | None = None) -> DataFrame:
+    """The result of a kernel strategy in the layout of the specification. ``made``: what ``prepare`` gave, if it's known."""
+    made = made or prepare(df, spec, cards)
     if made is None:
         raise SpecError(f"strategy {strategy} can't take these columns or aggregates; use sets or exploded")
     coded, combos, kinds, values = made
@@ -47,12 +50,12 @@ def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards:
             raise SpecError("pre-aggregation keeps counts only")
         coded = Coded(baselines.preaggregate(coded.frame, list(coded.columns)), coded.columns, coded.domains)
         canonical = memscan.single_scan(coded, combos, ids, container=container or "hash", weight="_weight", budget=budget)
-    elif strategy in ("array", "hash", "tree"):
+    elif strategy in ("array", "hash", "runs", "tree"):
         canonical = memscan.single_scan(coded, combos, ids, container=strategy, **common)
     elif strategy == "multi":
         passes = plan.passes if plan else None
         kinds_of = plan.containers if plan else (container or "array")
-        canonical = memscan.multi_scan(coded, combos, ids, passes=passes, p=p, container=kinds_of, staged=staged, **common)
+        canonical = memscan.multi_scan(coded, combos, ids, passes=passes, p=p, container=kinds_of, staged=staged, encode_once=plan is None, **common)
     elif strategy == "sliced":
         if values:
             raise SpecError("the sliced scan keeps counts only")
@@ -81,7 +84,7 @@ def k_subset_groups(df: DataFrame, cols: Sequence[str], k: int | None = None, ag
     ``pos1..posk``. ``fixed`` columns belong to every group. ``having`` is a condition on the result's columns.
     ``cards`` says that columns hold codes from 1 to the given cardinality (0 for NULL) and spares measuring them; other codes
     end the query. Names of a result are each there once: a grouping column called as an aggregate is refused.
-    ``strategy``: auto, naive, sets, cube, exploded, array, hash, tree, multi, sliced, chunked, sorted, rescan or preaggregated.
+    ``strategy``: auto, naive, sets, cube, exploded, array, hash, runs, tree, multi, sliced, chunked, sorted, rescan or preaggregated.
     Every strategy gives the same rows. ``keep_id`` adds ``combo_id``, the rank of the subset."""
     options = {"fixed": fixed, "aggs": aggs, "flags": flags, "names": names, "having": having, "combos": combos, "containing": containing, "limit_combos": limit_combos, "start": start}
     if layout is not None:
@@ -103,10 +106,15 @@ def _groups(df: DataFrame, spec: GroupingSpec, strategy: str, budget: int, cards
     if strategy in NATIVE:
         return NATIVE[strategy](df, spec, **tuning)
     if strategy == "auto":
-        plan = plan_scan(df, spec, budget=budget, cards=cards)
-        if plan.strategy in NATIVE:
-            return NATIVE[plan.strategy](df, spec)
-        return canonical_groups(df, spec, plan.strategy, cards=cards, budget=budget, plan=plan, **tuning)
+        made, plan = None, plan_early(df, spec, budget=budget, cards=cards)
+        if plan is None:
+            made = prepare(df, spec, cards)
+            if made is not None:  # encode once: the plan's statistics and all scans read the codes
+                made = (memscan.kept(made[0]), *made[1:])
+                plan = plan_codes(made[0], spec, len(made[1][0]) - spec.k, budget=budget)
+        if plan is None or plan.strategy in NATIVE:
+            return NATIVE[plan.strategy if plan else "sets"](df, spec)
+        return canonical_groups(df, spec, plan.strategy, cards=cards, budget=budget, plan=plan, made=made, **tuning)
     return canonical_groups(df, spec, strategy, cards=cards, budget=budget, **tuning)
 
 

@@ -13,6 +13,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
+from itertools import repeat
 from math import prod
 
 import numpy as np
@@ -28,16 +29,18 @@ from subspace.runtime import ship, stage
 #: Rows that are worked on together, and memory of a task's containers.
 CHUNK_ROWS = 1 << 17
 BUDGET_BYTES = 512 << 20
+#: Bytes that one task scans at most, by estimate, and tasks beyond which that bound gives way.
+TASK_BYTES, MOST_TASKS = 2 << 30, 100_000
 
 
 @dataclass(frozen=True)
 class ScanTask:
     """Everything a kernel has to know; small and picklable."""
 
-    combos: tuple[tuple[int, ...], ...]  # positions into the code columns, fixed columns first
-    ids: tuple[int, ...]
+    combos: Sequence[tuple[int, ...]]  # positions into the code columns, fixed columns first; a range of ranks isn't listed
+    ids: Sequence[int]
     radices: tuple[int, ...]
-    container: tuple[str, ...]  # one for each combination
+    container: str | tuple[str, ...]  # one kind, or one for each combination
     kinds: tuple[State, ...] = ()
     n_values: int = 0
     weighted: bool = False
@@ -48,6 +51,10 @@ class ScanTask:
     masks: tuple[tuple[np.ndarray, np.ndarray], ...] | None = None
     schema: pa.Schema | None = None
 
+    @property
+    def kinds_of(self) -> Iterator[str]:
+        return repeat(self.container, len(self.combos)) if isinstance(self.container, str) else iter(self.container)
+
 
 def states_for(aggs: Sequence[Agg], types: dict[str, bool]) -> tuple[list[State], list[str]]:
     """States that the aggregates need and the value columns in order. ``types``: column to is-integral."""
@@ -116,13 +123,15 @@ def memory_kernel(task: ScanTask):
     """The scan of one partition. Past the budget (or every ``flush_every`` rows) partial states go out and
     counting starts anew, so memory is bounded and the later sum stays exact."""
 
-    def fresh() -> list:
-        return [CONTAINERS[kind](prod(task.radices[p] for p in c), list(task.kinds)) for c, kind in zip(task.combos, task.container, strict=True)]
+    def fresh() -> tuple[list, list, int]:
+        made = [CONTAINERS[kind](prod(task.radices[p] for p in c), list(task.kinds)) for c, kind in zip(task.combos, task.kinds_of, strict=True)]
+        dynamic = [c for c, kind in zip(made, task.kinds_of, strict=True) if kind != "array"]
+        dense = 8 * (1 + len(task.kinds)) * sum(c.entries for c, kind in zip(made, task.kinds_of, strict=True) if kind == "array")
+        return made, dynamic, max(task.budget - dense, task.budget // 8)  # one budget for arrays and the others
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        containers, since = fresh(), 0
+        (containers, dynamic, left), since = fresh(), 0
         entry = 16 + 8 * len(task.kinds)
-        dynamic = [c for c, kind in zip(containers, task.container, strict=True) if kind != "array"]
         for codes, weights, values, valid in read_chunks(batches, task):
             inputs = [k.inputs(values, valid) for k in task.kinds]
             if weights is not None and inputs:
@@ -134,10 +143,9 @@ def memory_kernel(task: ScanTask):
                     may = _may_count(codes, task, number)
                     container.add(cells[may], None if weights is None else weights[may], [x[may] for x in inputs])
             since += len(codes[0]) if codes else 0
-            if (dynamic and sum(c.entries for c in dynamic) * entry > task.budget) or (task.flush_every and since >= task.flush_every):
+            if (dynamic and sum(c.entries for c in dynamic) * entry > left) or (task.flush_every and since >= task.flush_every):
                 yield from _emit(task, [(i, c.drain()) for i, c in zip(task.ids, containers, strict=True)])
-                containers, since = fresh(), 0
-                dynamic = [c for c, kind in zip(containers, task.container, strict=True) if kind != "array"]
+                (containers, dynamic, left), since = fresh(), 0
         yield from _emit(task, [(i, c.drain()) for i, c in zip(task.ids, containers, strict=True)])
 
     return run
@@ -170,6 +178,19 @@ def scan_frame(coded: Coded, values: Sequence[str], weight: str | None) -> DataF
     return coded.frame.select(*coded.columns, *([weight] if weight else []), *[f"_v_{v}" for v in values])
 
 
+def scan_tasks(frame: DataFrame) -> int:
+    """Tasks of a scan: four for each core known now, and enough that none reads more than ``TASK_BYTES`` by the optimizer's
+    estimate, as a cluster that grows on demand shows few cores at first."""
+    size = int(str(frame._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(4 * frame.sparkSession.sparkContext.defaultParallelism, min(MOST_TASKS, -(-size // TASK_BYTES)))
+
+
+def kept(coded: Coded) -> Coded:
+    """The codes as a table in the shared folder, an eighth of the numbers they stand for, so that several scans don't
+    discretise and join the source again."""
+    return Coded(stage(coded.frame, "codes"), coded.columns, coded.domains)
+
+
 def single_scan(
     coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, container: str | Sequence[str] = "array", kinds: Sequence[State] = (), values: Sequence[str] = (),
     weight: str | None = None, budget: int = BUDGET_BYTES, flush_every: int | None = None, chunk_rows: int = CHUNK_ROWS, merge: bool = True,
@@ -177,14 +198,14 @@ def single_scan(
 ) -> DataFrame:
     """M-20, M-21, M-22: all combinations in one scan. ``container`` is one kind, or one for each combination.
 
-    Every task emits its occupied cells once, so input partitions are taken together to at most ``tasks`` (four for each
-    core of the cluster): what is shuffled then grows with the cluster and not with the table."""
+    Every task emits its occupied cells once, so input partitions are taken together to at most ``tasks`` (by default
+    ``scan_tasks``): what is shuffled then grows much slower than the table."""
     ship(coded.frame.sparkSession)
-    kinds_of = (container,) * len(combos) if isinstance(container, str) else tuple(container)
+    kinds_of = container if isinstance(container, str) else tuple(container)
     radices = tuple(coded.radices)
     entry = 8 * (1 + len(kinds))
     dense = 0
-    for combo, kind in zip(combos, kinds_of, strict=True):
+    for combo, kind in zip(combos, repeat(container, len(combos)) if isinstance(container, str) else kinds_of, strict=True):
         cells = prod(radices[p] for p in combo)
         if cells >= 1 << 62:
             raise SpecError("cells of a combination exceed 64-bit numbers")
@@ -192,25 +213,30 @@ def single_scan(
     if dense > budget:
         raise SpecError(f"arrays of {dense} bytes exceed the budget of {budget}; use hash containers or several scans")
     schema, ddl = canonical_schema(kinds)
-    task = ScanTask(tuple(combos), tuple(ids), radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, None if masks is None else tuple(masks), schema)
-    tasks = tasks or 4 * coded.frame.sparkSession.sparkContext.defaultParallelism
-    partials = scan_frame(coded, values, weight).coalesce(tasks).mapInArrow(memory_kernel(task), ddl)
+    task = ScanTask(combos, ids, radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, None if masks is None else tuple(masks), schema)
+    frame = scan_frame(coded, values, weight)
+    partials = frame.coalesce(tasks or scan_tasks(frame)).mapInArrow(memory_kernel(task), ddl)
     return merge_partials(partials, kinds) if merge else partials
 
 
-def multi_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, passes: Sequence[Sequence[int]] | None = None, p: int | None = None, container: str | Sequence[str] = "array", staged: bool = False, **options) -> DataFrame:
+def multi_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int], *, passes: Sequence[Sequence[int]] | None = None, p: int | None = None, container: str | Sequence[str] = "array", staged: bool = False, encode_once: bool = True, **options) -> DataFrame:
     """M-23: several scans, each for ``p`` combinations or for the index lists of ``passes``.
 
-    ``staged=True`` runs the scans one after another and keeps each result in the shared folder, which
-    bounds memory strictly and lets a failed pass be redone alone; otherwise Spark may run them together."""
+    The codes are kept as a table first, unless there is one scan only. ``staged=True`` runs the scans one after another and
+    keeps each result in the shared folder, which bounds memory strictly and lets a failed pass be redone alone; otherwise
+    Spark may run them together."""
     if passes is None:
         if not p or p < 1:
             raise SpecError("either p or passes is needed")
         passes = [range(i, min(i + p, len(combos))) for i in range(0, len(combos), p)]
     frames = []
+    if len(passes) > 1 and encode_once:
+        coded = kept(coded)
     for number, chosen in enumerate(passes):
         kinds_of = container if isinstance(container, str) else [container[i] for i in chosen]
-        frame = single_scan(coded, [combos[i] for i in chosen], [ids[i] for i in chosen], container=kinds_of, **options).withColumn("pass", F.lit(number))
+        run = slice(chosen.start, chosen.stop) if isinstance(chosen, range) and chosen.step == 1 else None
+        mine = (combos[run], ids[run]) if run else ([combos[i] for i in chosen], [ids[i] for i in chosen])
+        frame = single_scan(coded, *mine, container=kinds_of, **options).withColumn("pass", F.lit(number))
         frames.append(stage(frame, f"pass-{number}") if staged else frame)
     whole = frames[0]
     for frame in frames[1:]:
@@ -247,7 +273,7 @@ def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[i
             dense = 0
         dense += weight
     bounds.append(len(combos))
-    tasks = [ScanTask(tuple(combos[a:b]), tuple(ids[a:b]), radices, kinds_of[a:b], budget=budget, schema=schema) for a, b in zip(bounds, bounds[1:], strict=False)]
+    tasks = [ScanTask(combos[a:b], ids[a:b], radices, kinds_of[a:b], budget=budget, schema=schema) for a, b in zip(bounds, bounds[1:], strict=False)]
     slices = len(tasks)
     n = len(radices)
     whole = ScanTask((), (), radices, ())

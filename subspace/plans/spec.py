@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from subspace.functions.combinat import combination_range, rank
+from subspace.functions.combinat import ComboRange, rank
 
 
 class SpecError(ValueError):
@@ -88,13 +88,12 @@ class GroupingSpec:
         left = comb(self.n, self.k) - self.start
         return left if self.limit is None else max(0, min(left, self.limit))
 
-    def combinations(self) -> list[tuple[int, ...]]:
-        if self.combos is not None:
-            return list(self.combos)
-        return list(combination_range(self.n, self.k, self.start, self.size))
+    def combinations(self) -> Sequence[tuple[int, ...]]:
+        """The combinations; a whole level or a range of one isn't listed."""
+        return self.combos if self.combos is not None else ComboRange(self.n, self.k, self.start, self.size)
 
-    def ids(self) -> list[int]:
-        return [rank(c, self.n) for c in self.combinations()] if self.combos is not None else list(range(self.start, self.start + self.size))
+    def ids(self) -> Sequence[int]:
+        return [rank(c, self.n) for c in self.combos] if self.combos is not None else range(self.start, self.start + self.size)
 
     def sets(self) -> list[list[str]]:
         return [[*self.fixed, *(self.cols[i] for i in c)] for c in self.combinations()]

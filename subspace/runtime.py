@@ -2,7 +2,7 @@
 
 Nothing here changes a setting of the session. Intermediate tables go to the folder named by
 ``spark.checkpoint.dir``, which all executors share; only where that is unset (tests) a temporary
-folder of this machine stands in.
+folder of this machine stands in, and only in local mode.
 """
 
 from __future__ import annotations
@@ -25,6 +25,8 @@ def shared_dir(spark: SparkSession) -> str:
     context = spark.sparkContext
     named = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not named:
+        if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="subspace-")
         atexit.register(shutil.rmtree, named, True)
     if not context.getCheckpointDir():

@@ -19,7 +19,7 @@ from subspace.plans.spec import Agg, SpecError, make_spec
 from subspace.plans.sqlfront import run_sql
 
 STRATEGIES = {
-    "auto": {}, "naive": {}, "sets": {}, "cube": {}, "exploded": {}, "array": {}, "hash": {}, "tree": {}, "multi": {"p": 2}, "sliced": {"p": 3},
+    "auto": {}, "naive": {}, "sets": {}, "cube": {}, "exploded": {}, "array": {}, "hash": {}, "runs": {}, "tree": {}, "multi": {"p": 2}, "sliced": {"p": 3},
     "chunked": {"chunk_rows": 7}, "sorted": {}, "rescan": {"slots": 6}, "preaggregated": {},
 }
 
@@ -453,3 +453,68 @@ def test_running_level_survives_replays_and_crashes(spark, tmp_path):
     level.clean = clean
     level.clean()
     assert total() == 32 and level._numbers("batches", "batch=") == [] and level._numbers("folded", "upto-") == [3]
+
+
+def test_codes_are_made_once_for_several_scans(spark, tmp_path):
+    r = random.Random(6)
+    rows = [tuple(r.randint(1, 9) for _ in range(6)) for _ in range(500)]
+    spark.createDataFrame(rows, [*"abcdef"]).select(*[F.col(c).cast("int") for c in "abcdef"]).write.parquet(f"{tmp_path}/source")
+    df, cards = spark.read.parquet(f"{tmp_path}/source"), dict.fromkeys("abcdef", 9)
+    for options in ({"strategy": "multi", "p": 4}, {"strategy": "multi", "p": 4, "cards": cards}, {"strategy": "auto", "budget": 900}, {"strategy": "auto", "budget": 900, "cards": cards}):
+        got = k_subset_groups(df, [*"abcdef"], 2, layout="compact", **options)
+        plan = got._jdf.queryExecution().toString()
+        assert f"{tmp_path}/source" not in plan and "/codes-" in plan, options
+        assert bag(got) == brute_compact(rows, 6, 2)
+    one = k_subset_groups(df, [*"abcdef"], 2, layout="compact", cards=cards)._jdf.queryExecution().toString()
+    assert f"{tmp_path}/source" in one  # all cells fit one scan, which reads the source
+
+
+def test_long_ranges_of_combinations_are_not_listed(spark, monkeypatch):
+    from subspace.functions import layout
+
+    r = random.Random(7)
+    rows = [tuple(r.randint(1, 3) for _ in range(8)) for _ in range(60)]
+    df = spark.createDataFrame(rows, [*"abcdefgh"]).select(*[F.col(c).cast("int") for c in "abcdefgh"])
+    cards = dict.fromkeys("abcdefgh", 3)
+    monkeypatch.setattr(layout, "LISTED_COMBOS", 5)
+    for strategy in ("array", "runs", "sliced", "multi"):
+        options = {"p": 20} if strategy in ("multi", "sliced") else {}
+        assert bag(k_subset_groups(df, [*"abcdefgh"], 3, layout="compact", strategy=strategy, cards=cards, **options)) == brute_compact(rows, 8, 3), strategy
+    some = k_subset_groups(df, [*"bcdefgh"], 2, layout="compact", strategy="hash", cards=cards, fixed=["a"], start=3, limit_combos=11, keep_id=True)
+    assert sorted(x[0] for x in some.select("combo_id").distinct().collect()) == list(range(3, 14))
+    full = k_subset_groups(df, [*"bcdefgh"], 2, layout="compact", strategy="sets", fixed=["a"], keep_id=True).where("combo_id between 3 and 13")
+    assert bag(some) == bag(full)
+    monkeypatch.setattr(planner, "LISTED_COMBOS", 10)
+    monkeypatch.setattr(planner, "SAMPLED_COMBOS", 7)
+    for budget in (2000, 1 << 28):
+        spec = make_spec(df, [*"abcdefgh"], 3)
+        plan = planner.plan_scan(df, spec, budget=budget, cards=cards)
+        assert plan.strategy == "multi" and sum(map(len, plan.passes)) == 56 and (len(plan.passes) > 1) == (budget == 2000)
+        assert f"{len(plan.passes)} scans" in planner.explain_plan(plan, spec)
+        assert bag(k_subset_groups(df, [*"abcdefgh"], 3, layout="compact", cards=cards, budget=budget)) == brute_compact(rows, 8, 3)
+
+
+def test_few_tuples_are_counted_first(spark):
+    df = spark.range(40_000).select(*[(F.col("id") % 4 * (i + 1) % 11 + 1).cast("int").alias(f"x{i}") for i in range(8)])
+    cols, cards = [f"x{i}" for i in range(8)], {f"x{i}": 60 for i in range(8)}
+    assert planner.plan_scan(df, make_spec(df, cols, 3), budget=100_000, cards=cards).strategy == "preaggregated"
+    assert bag(k_subset_groups(df, cols, 3, layout="compact", cards=cards, budget=100_000)) == bag(k_subset_groups(df, cols, 3, layout="compact", cards=cards, strategy="exploded"))
+
+
+def test_tasks_follow_bytes_where_few_cores_show(spark, monkeypatch):
+    frame = spark.range(100_000).select(F.col("id").alias("a"))
+    assert memscan.scan_tasks(frame) == 4 * spark.sparkContext.defaultParallelism
+    monkeypatch.setattr(memscan, "TASK_BYTES", 1000)
+    assert memscan.scan_tasks(frame) == 800
+    monkeypatch.setattr(memscan, "MOST_TASKS", 70)
+    assert memscan.scan_tasks(frame) == 70
+
+
+def test_a_shared_folder_is_needed_outside_local_mode(spark, monkeypatch):
+    from types import SimpleNamespace
+
+    from subspace import runtime
+
+    fake = SimpleNamespace(sparkContext=SimpleNamespace(master="yarn", getCheckpointDir=lambda: None), conf=SimpleNamespace(get=lambda *a: None))
+    with pytest.raises(RuntimeError, match="spark.checkpoint.dir"):
+        runtime.shared_dir(fake)

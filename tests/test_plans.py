@@ -190,3 +190,44 @@ def test_clause_parsing():
     for bad in ("SELECT a FROM t", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS(a, 1)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), x)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), 1) ORDER BY a", "SELECT (a FROM t", "SELECT a, FROM t GROUP BY GROUPING COMBINATIONS((a), 1)"):
         with pytest.raises(SpecError):
             sqlfront.parse_clause(bad)
+
+
+@pytest.mark.parametrize("name", ["hash", "runs", "tree"])
+def test_growing_containers_count_what_an_array_counts(name):
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    kinds = [containers.State("sum", 0, True), containers.State("max", 0, True)]
+    for size in (1, 3, 500, 100_000):
+        for weighted in (False, True):
+            for own in ([], kinds):
+                made, base = containers.CONTAINERS[name](size, own), containers.ArrayContainer(size, own)
+                for rows in (0, 1, 700, 5000):
+                    cells = rng.integers(0, size, rows) if rows % 2 else np.minimum(size - 1, rng.geometric(0.01, rows))
+                    weights, values = rng.integers(1, 4, rows) if weighted else None, rng.integers(-50, 50, rows)
+                    for c in (made, base):
+                        c.add(cells, weights, [k.inputs([values], [None]) for k in own])
+                for a, b in zip(made.drain()[:2], base.drain()[:2], strict=True):
+                    assert (a == b).all()
+                assert all((a == b).all() for a, b in zip(made.drain()[2], base.drain()[2], strict=True))
+
+
+def test_hash_container_probes_past_taken_places():
+    import numpy as np
+
+    table = containers.HashContainer(1 << 40, [])
+    places = table.cells.size
+    home = lambda x: ((np.array(x, np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> table.shift).astype(int)
+    crowd = np.flatnonzero(home(np.arange(60 * places)) == places - 1)[:40]  # all want the last place, so they wrap around
+    table.add(np.r_[crowd, crowd, crowd[:3]], None, [])
+    cells, counts, _ = table.drain()
+    assert (cells == crowd).all() and counts.tolist() == [3] * 3 + [2] * 37 and table.cells.size == places
+
+
+def test_ranges_of_combinations_act_as_lists():
+    every = [(0, *(p + 1 for p in c)) for c in combinations(range(6), 3)][2:15]
+    ranks = combinat.ComboRange(6, 3, 2, 13, 1)
+    assert list(ranks) == every and [ranks[i] for i in range(13)] == every and ranks[-1] == every[-1]
+    assert list(ranks[3:7]) == every[3:7] and len(ranks[20:]) == 0
+    with pytest.raises(IndexError):
+        ranks[13]
