@@ -64,9 +64,7 @@ def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards:
     elif strategy == "chunked":
         canonical = memscan.chunked_groups(coded, combos, ids, chunk_rows=chunk_rows, container=container or "hash", **common)
     elif strategy == "sorted":
-        if values:
-            raise SpecError("the sorted scan keeps counts only")
-        canonical = sortscan.sort_scan(coded, combos, ids, order=order, ready=ready)
+        canonical = sortscan.sort_scan(coded, combos, ids, order=order, ready=ready, **common)
     elif strategy == "rescan":
         if values:
             raise SpecError("the rescan keeps counts only")

@@ -215,6 +215,29 @@ def _most_likely(features: list[str], score: str) -> str:
  on {" and ".join(f"t.{f} = p.{f}" for f in features)} and p.r = 1) group by all""")
 
 
+def rescan_costs(slots: int) -> str:
+    """Rows read, passes and peak of a rescan over the complete grid of flags, states and line numbers, from the
+    interval of rows that each group needs a slot for."""
+    order = ("status", "flag", "line")  # slowest first
+    rows = sorted((s, f, n) for f in "ANR" for s in "FO" for n in range(1, 8))
+    needs: dict[tuple, list[int]] = {}
+    for at, row in enumerate(rows):
+        value = dict(zip(order, row, strict=True))
+        for turn, pair in enumerate((("flag", "status"), ("flag", "line"), ("status", "line"))):
+            run = [c for i, c in enumerate(order) if all(x in pair for x in order[: i + 1])]  # slowest columns, all in the pair
+            same = [i for i, r in enumerate(rows) if all(r[order.index(c)] == value[c] for c in run)]
+            needs.setdefault((turn, *(value[c] for c in pair)), [at, turn, same[-1]])
+    waiting, start, read, passes, peak = sorted(needs.values()), 0, 0, 0, 0
+    while start is not None:
+        read, passes, held, refused = read + len(rows) - start, passes + 1, [], []
+        for first, turn, end in waiting:
+            held = [e for e in held if e >= first]
+            (held.append(end) if len(held) < slots else refused.append((first, turn, end)))
+            peak = max(peak, len(held))
+        waiting, start = refused, min((r[0] for r in refused), default=None)
+    return f"select {read}::bigint as rows_read, {passes}::bigint as passes, {peak}::bigint as peak"
+
+
 AGGS = "count(*) as cnt, round(sum(l_quantity), 6) as qty, round(min(l_extendedprice), 6) as low, round(max(l_extendedprice), 6) as high, round(avg(l_discount), 6) as disc"
 #: Storage after each row of the small complete grid (fixed values).
 GRID_STORAGE = [3, 5, 7, 8, 10, 11, 12, 12, 14, 15, 16, 12, 13, 13, 13, 12, 12, 11, 10, 8, 8, 7, 6, 0]
@@ -233,7 +256,7 @@ ORACLES = {
     "null_values_compact": compact(NULLS, FOUR, pairs(4), cast="varchar"),
     "fixed_class_pairs": compact(embed(8, 6), [f"e{i + 1}" for i in range(6)], pairs(6), fixed=("label",)),
     "having_pairs": compact(LI10, TEN, pairs(10), having="having count(*) >= 400"),
-    "sum_min_max_avg_pairs": wide(LI4, FOUR, pairs(4), FOUR_TYPES, aggs=AGGS),
+    **dict.fromkeys(["sum_min_max_avg_pairs", "sorted_sums"], wide(LI4, FOUR, pairs(4), FOUR_TYPES, aggs=AGGS)),
     "holistic_pairs": wide(LI4, FOUR, pairs(4), FOUR_TYPES, aggs="count(*) as cnt, count(distinct l_quantity) as quantities, quantile_cont(l_quantity, 0.5) as middle"),
     "containing_flag": wide(LI4, FOUR, [p for p in pairs(4) if 0 in p], FOUR_TYPES),
     **dict.fromkeys(["baseline_naive", "baseline_sets", "baseline_cube_filtered", "rescan_reuse", "rescan_printed", "rescan_last_seen", "rescan_per_partition"], FOUR_WIDE),
@@ -241,7 +264,7 @@ ORACLES = {
     "rollup": with_base(LI4, "select flag, status, line, grouping(flag)::tinyint as grp_flag, grouping(status)::tinyint as grp_status, grouping(line)::tinyint as grp_line, count(*) as cnt from t group by rollup(flag, status, line)"),
     "nation_rollup": "select r_name, n_name, grouping(r_name)::tinyint as grp_r_name, grouping(n_name)::tinyint as grp_n_name, count(*) as cnt from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by rollup(r_name, n_name)",
     "cube_all_levels": levels(),
-    **dict.fromkeys(["baseline_sets_ten", "mem_array", "mem_hash", "mem_tree", "multi_p7_array", "multi_p7_hash", "multi_staged", "multi_capacity", "sort_prefix", "sort_last_seen", "sort_trace", "sort_any_order", "exploded", "chunked", "sliced_hash"], TEN_PAIRS),
+    **dict.fromkeys(["baseline_sets_ten", "mem_array", "mem_hash", "mem_tree", "multi_p7_array", "multi_p7_hash", "multi_staged", "multi_capacity", "sort_prefix", "sort_last_seen", "sort_trace", "sort_any_order", "exploded", "chunked", "sliced_hash", "mem_runs", "rescan_ten", "rescan_ten_last_seen"], TEN_PAIRS),
     **dict.fromkeys(["mem_array_triples", "auto_ten", "sliced_triples"], TEN_TRIPLES),
     "preaggregated": compact(EV5, ["event_type", "hr", "wd", "kk"], pairs(4), cast="varchar"),
     "stacked_k1_from_k2": stacked(),
@@ -261,7 +284,7 @@ ORACLES = {
     "packed_budget_plan": values("combinations, per_scan, scans", [(495, 30, 17)]),
     "table1_costs": "select method, storage, scans::double as scans, rows_read, starts from (" + values("method, storage, scans, rows_read, starts", [("one scan", 26, 1.0, 24, ""), ("partitioned", 12, 3.0, 72, ""), ("sorted", 16, 1.0, 24, ""), ("rescan, 5 slots", 5, 3.29, 79, "1,3,6,11"), ("rescan, 9 slots", 9, 1.83, 44, "1,5")]) + ")",
     "trace_432": values('"row", storage', [(i + 1, v) for i, v in enumerate(GRID_STORAGE)]),
-    "rescan_grid_costs": "select rows_read::bigint as rows_read, passes::bigint as passes, peak::bigint as peak from (" + values("rows_read, passes, peak", [(110, 3, 10)]) + ")",
+    "rescan_grid_costs": rescan_costs(10),
     "lattice_sizes": lattice(),
     "query_lengths": lengths(),
     "layout_costs": with_base(LI10, f"select measure, value::bigint as value from (select unnest(['wide_columns', 'wide_nulls', 'compact_columns', 'compact_nulls']) as measure, unnest([10, n * 8, 4, 0]) as value from (select {' + '.join(f'(select count(*) from (select distinct {TEN[a]}, {TEN[b]} from t))' for a, b in pairs(10))} as n))"),

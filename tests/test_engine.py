@@ -518,3 +518,84 @@ def test_a_shared_folder_is_needed_outside_local_mode(spark, monkeypatch):
     fake = SimpleNamespace(sparkContext=SimpleNamespace(master="yarn", getCheckpointDir=lambda: None), conf=SimpleNamespace(get=lambda *a: None))
     with pytest.raises(RuntimeError, match="spark.checkpoint.dir"):
         runtime.shared_dir(fake)
+
+
+@pytest.mark.parametrize("ready", trace.READY)
+def test_chunked_passes_equal_the_sequential_meaning(ready):
+    import numpy as np
+
+    r = random.Random(ready)
+    for _ in range(120):
+        n = r.randint(1, 4)
+        k, order, top = r.randint(1, n), r.sample(range(n), n), r.randint(1, 4)
+        rows = trace.sort_rows([tuple(r.randint(0, top) for _ in range(n)) for _ in range(r.randint(1, 40))], order)
+        combos, slots, reuse = list(combinations(range(n), k)), r.randint(1, 14), r.random() < 0.7
+        task = memscan.ScanTask(combos, list(range(len(combos))), (top + 1,) * n, "hash")
+        cell = lambda key: int(np.polyval(key, top + 1))  # noqa: B023, E731
+        last = {(s, cell(key)): row for (s, key), row in trace.last_occurrences(rows, combos).items()}
+        served = set()
+        for one in trace.simulate(rows, combos, order, ready=ready, slots=slots, reuse_slots=reuse):
+            mine = sortscan.BudgetedPass(task, order, slots, reuse, ready, one.start)
+            for s, c in served:
+                mine.done[s].add(c)
+            for (s, c), row in last.items():
+                mine.last[s][c] = row
+            left = rows[one.start - 1 :]
+            while left:
+                size = r.randint(1, 12)
+                mine.feed([np.array(x) for x in zip(*left[:size], strict=True)])
+                left = left[size:]
+            mine.finish()
+            assert sorted((s, c, n) for s, c, n, _ in mine.out) == sorted((s, cell(key), n) for s, key, n in one.groups)
+            assert (mine.restart, mine.number - mine.start + 1, mine.peak_before, mine.peak_after) == (one.restart, one.rows_read, one.peak_before, one.peak_after)
+            assert mine.taken == 0 and all(at >= last[s, c] for s, c, _, at in mine.out)
+            served |= {(s, cell(key)) for s, key in one.served}
+
+
+def test_rescans_skip_what_lies_before_their_start(spark):
+    df = spark.range(300_000).select(*[(F.xxhash64("id", F.lit(i)) % 7 + 8).cast("int").alias(c) for i, c in enumerate("abcd")])
+    spec = make_spec(df, list("abcd"), 2)
+    coded, _, _, _ = prepare(df, spec, dict.fromkeys("abcd", 15))
+    store = sortscan.sorted_store(coded, [0, 1, 2, 3], per_partition=False, group_bytes=64 << 10)
+
+    def read(start):
+        rows = sortscan.rescan_rows(store, {0: start})
+        counted = rows.agg(F.count("_g0"), F.sum("_g1"))
+        assert counted.collect()[0][0] == 300_000 - start + 1
+        plan = counted._jdf.queryExecution().executedPlan()
+        assert f"GreaterThanOrEqual(row_pos,{start})" in plan.toString()
+        return plan.collectLeaves().apply(0).metrics().apply("numOutputRows").value()
+
+    before = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")  # so that the plan shows what its scan read
+    try:
+        assert read(1) == 300_000
+        assert read(290_000) < 100_000
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", before)
+
+
+def test_rescan_of_ten_attributes(spark, sf):
+    from subspace.sources import tables
+
+    df = tables.li10(spark, sf)
+    want = bag(k_subset_groups(df, list(tables.LI10), 2, layout="compact", strategy="sets"))
+    for options in ({"slots": 3000}, {"slots": 3000, "ready": "last_seen"}, {"slots": 6000, "reuse_slots": False}):
+        assert bag(k_subset_groups(df, list(tables.LI10), 2, layout="compact", strategy="rescan", cards=tables.LI10, **options)) == want
+
+
+@pytest.mark.parametrize("ready", trace.READY)
+def test_sorted_scan_of_any_states_within_a_budget(spark, ready, monkeypatch):
+    r = random.Random(12)
+    df = spark.createDataFrame([(r.randint(1, 9), r.randint(1, 7), r.randint(1, 5), r.choice([None, r.randint(-9, 9)]), r.random()) for _ in range(900)], "a int, b int, c int, v int, w double").repartition(5)
+    aggs = [Agg("count"), Agg("sum", "v"), Agg("min", "v"), Agg("max", "w"), Agg("avg", "v"), Agg("var", "w")]
+    want = bag(k_subset_groups(df, list("abc"), 2, aggs, strategy="naive"))
+    assert bag(k_subset_groups(df, list("abc"), 2, aggs, strategy="sorted", ready=ready)) == want
+    monkeypatch.setattr(sortscan, "LOOK_AHEAD", 50)
+    monkeypatch.setattr(memscan, "CHUNK_ROWS", 40)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 30)
+    try:
+        assert bag(k_subset_groups(df, list("abc"), 2, aggs, strategy="sorted", ready=ready, budget=700)) == want
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
