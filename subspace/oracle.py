@@ -162,6 +162,17 @@ def levels() -> str:
     return with_base(LI4, " union all ".join(parts))
 
 
+def listed(sets: list[tuple[int, ...]], extra: dict[str, int] | None = None, having: str = "") -> str:
+    """One grouping for each set of the four attributes, as often as it stands there. ``extra``: flags by name and attribute."""
+    parts = []
+    for s in sets:
+        shown = [c if i in s else f"null::{FOUR_TYPES[c]} as {c}" for i, c in enumerate(FOUR)]
+        marks = [f"{0 if i in s else 1}::tinyint as {name}" for name, i in (extra or {}).items()]
+        body = f"select {', '.join([*shown, *marks])}, count(*) as cnt from t" + (f" group by {', '.join(FOUR[i] for i in s)}" if s else "")
+        parts.append(f"{body} {having.replace('$line', str(0 if 2 in s else 1))}")
+    return with_base(LI4, " union all ".join(parts))
+
+
 def values(names: str, rows: list[tuple]) -> str:
     text = ", ".join("(" + ", ".join(f"'{v}'" if isinstance(v, str) else f"{v!r}" for v in r) + ")" for r in rows)
     return f"select * from (values {text}) as v({names})"
@@ -279,6 +290,9 @@ ORACLES = {
     "densified": with_base(LI10, "select d.i::int as disc, p.i::int as price, count(t.disc) as cnt from range(1, 21) d(i) cross join range(1, 21) p(i) left join t on t.disc = d.i and t.price = p.i group by d.i, p.i"),
     "sql_clause_k": with_base(f"select * from ({LI4}) where tax > 2", " union all ".join(f"select {', '.join(c if i in s else f'null::{FOUR_TYPES[c]} as {c}' for i, c in enumerate(FOUR[:3]))}, {0 if 0 in s else 1}::tinyint as g1, {0 if 2 in s else 1}::tinyint as g3, count(*) as cnt, sum(l_quantity) as qty from t group by {', '.join(FOUR[i] for i in s)} having count(*) > 5" for s in pairs(3))),
     "sql_clause_names": with_base(LI4, " union all ".join(f"select {FOUR[a]}::varchar as v1, {FOUR[b]}::varchar as v2, {a + 1} as p1, {b + 1} as p2, count(*) as cnt from t group by {FOUR[a]}, {FOUR[b]}" for a, b in pairs(4))),
+    "sql_beside_plain_column": listed([(0, 1, 2), (0, 1, 3), (0, 2, 3)], {"g0": 0, "g1": 3}, "having sum(l_quantity) > 100"),
+    "sql_beside_rollup": listed([(*a, b) for a in ((), (0,), (0, 1)) for b in (2, 3)], {"g": 2}, "having count(*) > 3 or $line = 1"),
+    "sql_beside_sets_and_cube": listed([tuple(sorted({*a, b, *c})) for a in ((0, 2), (2,), ()) for b in (2, 1) for c in ((3,), ())]),
     "occupancy": occupancy(),
     "packing_example": values("scan, combos, load", [(1, "AB", 20), (2, "AC", 15), (3, "ADCD", 16), (4, "BCBD", 20)]),
     "packed_budget_plan": values("combinations, per_scan, scans", [(495, 30, 17)]),

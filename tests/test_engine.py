@@ -599,3 +599,50 @@ def test_sorted_scan_of_any_states_within_a_budget(spark, ready, monkeypatch):
         assert bag(k_subset_groups(df, list("abc"), 2, aggs, strategy="sorted", ready=ready, budget=700)) == want
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+@pytest.mark.parametrize("strategy", ["auto", "hash", "sets", "naive", "sorted"])
+def test_composition_multiplies_set_lists(spark, sparse, strategy):
+    from subspace.operators.compose import columns, composed_groups, cube, rollup, sets, subsets
+
+    df, rows = sparse
+    want = Counter()
+    for a in ((0,), ()):
+        for s in combinations((0, 1, 2), 2):
+            for c in ((3, 1), (1,), ()):
+                chosen = tuple(sorted({*a, *s, *c}))
+                for key, n in Counter(tuple(r[p] for p in chosen) for r in rows).items():
+                    values = dict(zip(chosen, key, strict=True))
+                    want[(*(values.get(i) for i in range(4)), *(0 if i in chosen else 1 for i in range(4)), n)] += 1
+    got = composed_groups(df, [cube("a"), subsets(["a", "b", "c"], 2), sets(["d", "b"], ["b"], [])], flags=True, strategy=strategy)
+    assert got.columns[:4] == ["a", "b", "c", "d"] and bag(got) == want
+    with pytest.raises(SpecError):
+        composed_groups(df, [cube(*"abcd"), rollup(*"abcd")] * 9)
+    with pytest.raises(SpecError):
+        composed_groups(df, [rollup("a", "A")])
+    none = composed_groups(df.where("c > 9"), [columns(), sets([], ["a"])], strategy=strategy)
+    assert bag(none) == Counter({(None, 0): 1})
+
+
+def test_a_cube_is_two_rollups(spark, sparse):
+    from subspace.operators.compose import composed_groups, cube, rollup
+
+    df, _ = sparse
+    assert bag(composed_groups(df, [rollup("a"), rollup("c")], flags=True)) == bag(composed_groups(df, [cube("a", "c")], flags=True))
+
+
+def test_sql_beside_other_elements_and_having(spark, sparse):
+    df, _ = sparse
+    df.createOrReplaceTempView("sparse_rows")
+    base = "FROM sparse_rows GROUP BY GROUPING COMBINATIONS((a, b, c), 2)"
+    full = k_subset_groups(df, ["a", "b", "c"], 2, [Agg("count", None, "n"), Agg("sum", "c", "s"), Agg("max", "b", "m")], flags=True, strategy="naive")
+    for having, want in (("SUM( c )>20", "s > 20"), ("n > 9 AND max(b) IS NOT NULL", "n > 9 and m is not null"), ("`n` > 9 or Count ( * ) < 3", "n > 9 or n < 3"), ("GROUPING(b) = 1 AND a <> 'SUM(c)'", "grp_b = 1 and a <> 'SUM(c)'"), ("g = 0", "grp_a = 0")):
+        got = run_sql(spark, f"SELECT a, b, c, GROUPING(a) AS g, COUNT(*) AS n {base} HAVING {having}")
+        assert got.columns == ["a", "b", "c", "g", "n"]
+        assert bag(got) == bag(full.where(want).select("a", "b", "c", "grp_a", "n")), having
+    fixed = run_sql(spark, "SELECT d, v, GROUPINGPOS(v), COUNT(*) FROM sparse_rows GROUP BY d, GROUPING COMBINATIONS((a, b, c), (v))")
+    assert fixed.columns == ["d", "v", "groupingpos_v", "count"]
+    assert bag(fixed) == bag(k_subset_groups(df, ["a", "b", "c"], 1, fixed=["d"], layout="compact", strategy="naive"))
+    for bad in ("SELECT a FROM t GROUP BY a", "SELECT v FROM t GROUP BY CUBE(b), GROUPING COMBINATIONS((a), (v))", "SELECT a FROM t GROUP BY a + 1, GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY ROLLUP(a) x, GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), 1), GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), 1) HAVING"):
+        with pytest.raises(SpecError):
+            run_sql(spark, bad)
