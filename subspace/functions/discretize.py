@@ -43,6 +43,7 @@ class Coded:
     frame: DataFrame
     columns: tuple[str, ...]
     domains: tuple[Domain, ...]
+    labels: tuple[str, ...] = ()  # what the columns are called in the source
 
     @property
     def radices(self) -> list[int]:
@@ -142,7 +143,7 @@ def encode(df: DataFrame, cols: Sequence[str], domains: Sequence[Domain], keep:
         schema = T.StructType([T.StructField("_word", domain.type), T.StructField("_code", T.IntegerType())])
         table = spark.createDataFrame([(v, i + 1) for i, v in enumerate(domain.values or ())], schema)
         frame = frame.join(F.broadcast(table), F.col(name) == table["_word"], "left").withColumn(name, F.col("_code")).drop("_word", "_code")
-    return Coded(frame, tuple(names), tuple(domains))
+    return Coded(frame, tuple(names), tuple(domains), tuple(cols))
 
 
 def encode_columns(df: DataFrame, cols: Sequence[str], keep: Sequence[str] = ()) -> Coded | None:
@@ -157,21 +158,25 @@ def encode_columns(df: DataFrame, cols: Sequence[str], keep: Sequence[str] = ())
 
 
 def checked_codes(df: DataFrame, cards: dict[str, int]) -> DataFrame:
-    """``df`` with NULL for code 0 in the columns of ``cards``; a code outside 0 to the cardinality ends the query, as it would
-    count as another code's cell."""
+    """``df`` with NULL for code 0 in the columns of ``cards``; a code outside 0 to the cardinality ends the query. For Spark's
+    own grouping; kernels check the codes they read."""
+
     def code(c: str) -> Column:
-        told = F.concat(F.lit(f"column {c} holds the code "), F.col(f"`{c}`").cast("string"), F.lit(f"; its codes go from 0 to {cards[c]}"))
         own = F.col(f"`{c}`")
-        return F.when(own.between(1, cards[c]), own).when(own != 0, F.raise_error(told).cast(df.schema[c].dataType)).alias(c)
+        return F.when(own.between(1, cards[c]), own).when(own != 0, F.raise_error(F.lit(out_of_range(c, "another code", cards[c]))).cast(df.schema[c].dataType)).alias(c)
 
     at = {c.lower(): c for c in cards}
-    for c in cards:
-        if not isinstance(df.schema[c].dataType, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)):
-            raise SpecError(f"column {c} holds no codes; they are whole numbers")
     return df.select(*[code(at[c.lower()]) if c.lower() in at else F.col(f"`{c}`") for c in df.columns])
 
 
+def out_of_range(column: str, held: str, size: int) -> str:
+    return f"column {column} holds {held}; its codes go from 0 to {size}"
+
+
 def known_codes(df: DataFrame, cards: dict[str, int], keep: Sequence[str] = ()) -> Coded:
     """Columns that already hold codes 0 (NULL) or 1 to their cardinality; nothing is measured."""
+    for c in cards:
+        if not isinstance(df.schema[c].dataType, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)):
+            raise SpecError(f"column {c} holds no codes; they are whole numbers")
     domains = [Domain(df.schema[c].dataType, size, low=1) for c, size in cards.items()]
     return encode(df, list(cards), domains, keep)

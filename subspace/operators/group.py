@@ -48,7 +48,7 @@ def canonical_groups(df: DataFrame, spec: GroupingSpec, strategy: str, *, cards:
     if strategy == "preaggregated":
         if values:
             raise SpecError("pre-aggregation keeps counts only")
-        coded = Coded(baselines.preaggregate(coded.frame, list(coded.columns)), coded.columns, coded.domains)
+        coded = Coded(baselines.preaggregate(coded.frame, list(coded.columns)), coded.columns, coded.domains, coded.labels)
         canonical = memscan.single_scan(coded, combos, ids, container=container or "hash", weight="_weight", budget=budget)
     elif strategy in ("array", "hash", "runs", "tree"):
         canonical = memscan.single_scan(coded, combos, ids, container=strategy, **common)
@@ -91,7 +91,6 @@ def k_subset_groups(df: DataFrame, cols: Sequence[str], k: int | None = None, ag
     if cards:
         if missing := [c for c in [*spec.fixed, *spec.cols] if c not in cards]:
             raise SpecError(f"no cardinality is given for {', '.join(missing)}")
-        df = checked_codes(df, {c: cards[c] for c in [*spec.fixed, *spec.cols]})
     result = _groups(df, spec, strategy, budget or memscan.BUDGET_BYTES, cards, tuning)
     if spec.having:
         result = result.where(spec.having)
@@ -99,10 +98,11 @@ def k_subset_groups(df: DataFrame, cols: Sequence[str], k: int | None = None, ag
 
 
 def _groups(df: DataFrame, spec: GroupingSpec, strategy: str, budget: int, cards: dict[str, int] | None, tuning: dict) -> DataFrame:
+    native = lambda: checked_codes(df, {c: cards[c] for c in [*spec.fixed, *spec.cols]}) if cards else df
     if spec.k in (0, spec.n) and spec.combos is None and not spec.start and spec.limit is None:
-        return baselines.plain_aggregate(df, spec)
+        return baselines.plain_aggregate(native(), spec)
     if strategy in NATIVE:
-        return NATIVE[strategy](df, spec, **tuning)
+        return NATIVE[strategy](native(), spec, **tuning)
     if strategy == "auto":
         made, plan = None, plan_early(df, spec, budget=budget, cards=cards)
         if plan is None:
@@ -111,7 +111,7 @@ def _groups(df: DataFrame, spec: GroupingSpec, strategy: str, budget: int, cards
                 made = (memscan.kept(made[0]), *made[1:])
                 plan = plan_codes(made[0], spec, len(made[1][0]) - spec.k, budget=budget)
         if plan is None or plan.strategy in NATIVE:
-            return NATIVE[plan.strategy if plan else "sets"](df, spec)
+            return NATIVE[plan.strategy if plan else "sets"](native(), spec)
         return canonical_groups(df, spec, plan.strategy, cards=cards, budget=budget, plan=plan, made=made, **tuning)
     return canonical_groups(df, spec, strategy, cards=cards, budget=budget, **tuning)
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subspace.functions.discretize import Coded
+from subspace.functions.discretize import Coded, out_of_range
 from subspace.operators.containers import CONTAINERS, State
 from subspace.plans.spec import Agg, SpecError
 from subspace.runtime import ship, stage
@@ -50,6 +50,14 @@ class ScanTask:
     #: For each combination which cells of its subsets without the last and without the first column may count.
     masks: tuple[tuple[np.ndarray, np.ndarray], ...] | None = None
     schema: pa.Schema | None = None
+    labels: tuple[str, ...] = ()
+
+    def check(self, codes: Sequence[np.ndarray]) -> None:
+        """A code outside its column's range would count as a cell of others."""
+        for i, (c, radix) in enumerate(zip(codes, self.radices, strict=True)):
+            if c.size and (int(c.max()) >= radix or int(c.min()) < 0):
+                wrong = int(c.max()) if int(c.max()) >= radix else int(c.min())
+                raise SpecError(out_of_range(self.labels[i] if self.labels else str(i + 1), f"the code {wrong}", radix - 1))
 
     @property
     def kinds_of(self) -> Iterator[str]:
@@ -87,6 +95,7 @@ def read_chunks(batches: Iterator[pa.RecordBatch], task: ScanTask) -> Iterator[t
         held.clear()
         columns = [table.column(i) for i in range(table.num_columns)]
         codes = [(c.fill_null(0) if c.null_count else c).to_numpy().astype(np.int64) for c in columns[:n]]
+        task.check(codes)
         weights = columns[n].to_numpy().astype(np.int64) if task.weighted else None
         raw = columns[n + task.weighted :]
         valid = [None if not c.null_count else c.is_valid().to_numpy() for c in raw]
@@ -188,7 +197,7 @@ def scan_tasks(frame: DataFrame) -> int:
 def kept(coded: Coded) -> Coded:
     """The codes as a table in the shared folder, an eighth of the numbers they stand for, so that several scans don't
     discretise and join the source again."""
-    return Coded(stage(coded.frame, "codes"), coded.columns, coded.domains)
+    return Coded(stage(coded.frame, "codes"), coded.columns, coded.domains, coded.labels)
 
 
 def single_scan(
@@ -213,7 +222,7 @@ def single_scan(
     if dense > budget:
         raise SpecError(f"arrays of {dense} bytes exceed the budget of {budget}; use hash containers or several scans")
     schema, ddl = canonical_schema(kinds)
-    task = ScanTask(combos, ids, radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, None if masks is None else tuple(masks), schema)
+    task = ScanTask(combos, ids, radices, kinds_of, tuple(kinds), len(values), weight is not None, budget, chunk_rows, flush_every, None if masks is None else tuple(masks), schema, coded.labels)
     frame = scan_frame(coded, values, weight)
     partials = frame.coalesce(tasks or scan_tasks(frame)).mapInArrow(memory_kernel(task), ddl)
     return merge_partials(partials, kinds) if merge else partials
@@ -276,7 +285,7 @@ def sliced_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[i
     tasks = [ScanTask(combos[a:b], ids[a:b], radices, kinds_of[a:b], budget=budget, schema=schema) for a, b in zip(bounds, bounds[1:], strict=False)]
     slices = len(tasks)
     n = len(radices)
-    whole = ScanTask((), (), radices, ())
+    whole = ScanTask((), (), radices, (), labels=coded.labels)
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for codes, _, _, _ in read_chunks(batches, whole):

@@ -150,7 +150,7 @@ def sort_scan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequence[int
     if any(prod(radices[p] for p in c) >= 1 << 62 for c in combos):
         raise SpecError("cells of a combination exceed 64-bit numbers")
     schema, ddl = _out(kinds)
-    task = ScanTask(list(combos), ids, radices, "hash", tuple(kinds), len(values), budget=budget, schema=schema)
+    task = ScanTask(list(combos), ids, radices, "hash", tuple(kinds), len(values), budget=budget, schema=schema, labels=coded.labels)
     kernel = _early_kernel(task, order) if ready == "prefix" else _last_seen_kernel(task, order, ready)
     out = sort_codes(coded, order, values).mapInArrow(kernel, ddl)
     if merge == "none":
@@ -217,6 +217,7 @@ class BudgetedPass:
         self.taken -= len(cells)
 
     def feed(self, codes: list[np.ndarray]) -> None:
+        self.task.check(codes)
         count, first_row = codes[0].size, self.number + 1
         rows = np.arange(count)
         numbers = {p: _mixed(codes, p, self.task.radices) for p in set(self.prefixes) if p}
@@ -338,7 +339,7 @@ def partial_rescan(coded: Coded, combos: Sequence[tuple[int, ...]], ids: Sequenc
     radices = tuple(coded.radices)
     order = list(order) if order is not None else order_columns(radices)
     store = sorted_store(coded, order, per_partition=mode == "per_partition")
-    task = ScanTask(list(combos), list(ids), radices, "hash")
+    task = ScanTask(list(combos), list(ids), radices, "hash", labels=coded.labels)
     kernel = _budgeted_kernel(task, order, slots, reuse_slots, ready)
     columns = list(coded.columns)
     shown = [*columns, "part", "kind", "row_pos", "combo_id", "cell"]

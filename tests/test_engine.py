@@ -368,9 +368,9 @@ def test_codes_out_of_range_end_the_query(spark):
     df = spark.createDataFrame([(1, 2), (2, 9)], "a int, b int")
     for strategy in ("array", "hash", "sets", "sliced", "sorted", "naive"):
         options = {"p": 2} if strategy == "sliced" else {}
-        with pytest.raises(Exception, match="column b holds the code 9; its codes go from 0 to 3"):
+        with pytest.raises(Exception, match="column b holds .*; its codes go from 0 to 3"):
             k_subset_groups(df, ["a", "b"], 1, strategy=strategy, cards={"a": 2, "b": 3}, **options).collect()
-        with pytest.raises(Exception, match="holds the code -1"):
+        with pytest.raises(Exception, match="column a holds .*; its codes go from 0 to 2"):
             k_subset_groups(df.withColumn("a", F.lit(-1)), ["a", "b"], 1, strategy=strategy, cards={"a": 2, "b": 9}, **options).collect()
     zero = spark.createDataFrame([(0, 2), (None, 2), (1, 0)], "a int, b int")
     for strategy in ("array", "hash", "sets", "exploded"):
