@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -11,10 +12,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
+from subspace.functions.layout import MAX_BROADCAST_COMBOS
 from subspace.operators.group import k_subset_groups
 from subspace.plans.sharing import iceberg_levels
 from subspace.plans.spec import SpecError
-from subspace.runtime import ship
+from subspace.runtime import ship, stage
 
 #: Classes that a classifier may tell apart, and cells of its tables.
 MAX_CLASSES, MAX_TABLE_CELLS = 1000, 4_000_000
@@ -30,7 +32,20 @@ def ranked_histograms(df: DataFrame, cols: Sequence[str], **options) -> DataFram
     total = F.sum("cnt").over(Window.partitionBy("combo_id"))
     share = F.col("cnt") / total
     spread = pairs.select("pos1", "pos2", (-share * F.log2(share)).alias("h")).groupBy("pos1", "pos2").agg(F.count("*").alias("groups"), F.round(F.sum("h"), 6).alias("entropy"))
-    return spread.withColumn("rank", F.row_number().over(Window.orderBy("entropy", "pos1", "pos2")))  # one row a pair of attributes
+    return _numbered(spread, ["entropy", "pos1", "pos2"], "rank")
+
+
+def _numbered(rows: DataFrame, order: Sequence[str], name: str) -> DataFrame:
+    """Rows numbered from 1 in an order, without one task that sees all: ranges are numbered apart, and the number of rows in the
+    ranges before (one row a range) is added."""
+    spark = rows.sparkSession
+    ranged = stage(rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id()), "ranges")
+    counts, before, starts = ranged.groupBy("_part").count().collect(), 0, []
+    for part, count in sorted(tuple(r) for r in counts):
+        starts.append((part, before))
+        before += count
+    within = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
+    return ranged.join(F.broadcast(spark.createDataFrame(starts, "_part int, _before int")), "_part").withColumn(name, within + F.col("_before")).drop("_part", "_before")
 
 
 def attribute_dependence(df: DataFrame, cols: Sequence[str], **options) -> DataFrame:
@@ -42,7 +57,7 @@ def attribute_dependence(df: DataFrame, cols: Sequence[str], **options) -> DataF
         t = table.select(F.col("combo_id").alias("_id"), F.col(side).alias("_v"), f"n_{side}")
         joined = joined.join(t, (joined["combo_id"] == t["_id"]) & joined[side].eqNullSafe(t["_v"])).drop("_id", "_v")
     totals = pairs.groupBy("combo_id").agg(F.sum("cnt").alias("n"), F.count_distinct(F.struct("c1")).alias("d1"), F.count_distinct(F.struct("c2")).alias("d2"))
-    joined = joined.join(F.broadcast(totals), "combo_id")
+    joined = joined.join(F.broadcast(totals) if comb(len(cols), 2) <= MAX_BROADCAST_COMBOS else totals, "combo_id")  # a row a pair of attributes
     expected = F.col("n_c1") * F.col("n_c2") / F.col("n")
     per = joined.select("combo_id", "pos1", "pos2", "n", "d1", "d2", (F.col("cnt") / F.col("n") * F.log2(F.col("cnt") / expected)).alias("mi"), (F.col("cnt") * F.col("cnt") / expected).alias("q"))
     summed = per.groupBy("pos1", "pos2").agg(F.sum("mi").alias("mi"), (F.sum("q") - F.max("n")).alias("chi2"), F.max("n").alias("n"), F.least(F.max("d1"), F.max("d2")).alias("d"))

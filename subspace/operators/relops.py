@@ -14,6 +14,10 @@ from subspace.functions.combinat import combination_range, rank, unrank
 from subspace.plans.spec import SpecError
 
 
+#: Intervals of a range join, which every task compares with every row.
+MAX_EDGES = 10_000
+
+
 def sample_rows(df: DataFrame, fraction: float, seed: int) -> DataFrame:
     """O-05: a reproducible sample for planning; results of the operator are never sampled."""
     return df.sample(fraction, seed)
@@ -44,8 +48,10 @@ def join_dimension(fact: DataFrame, dimension: DataFrame, on: Column | str | lis
 
 
 def range_join(df: DataFrame, column: str, edges: DataFrame) -> DataFrame:
-    """O-16: rows with the interval ``low <= value < high`` they lie in. ``edges``: ``bin, low, high``, a few hundred
-    rows at most, which are broadcast. For sorted edges ``explicit_bins`` needs no join."""
+    """O-16: rows with the interval ``low <= value < high`` they lie in. ``edges``: ``bin, low, high``, at most ``MAX_EDGES``
+    rows, which are counted and then broadcast. For sorted edges ``explicit_bins`` needs no join."""
+    if edges.limit(MAX_EDGES + 1).count() > MAX_EDGES:
+        raise SpecError(f"more than {MAX_EDGES} intervals")
     return df.join(F.broadcast(edges), (F.col(column) >= edges["low"]) & (F.col(column) < edges["high"]))
 
 
@@ -94,6 +100,13 @@ def ranking(result: DataFrame) -> DataFrame:
     return result.select("*", F.rank().over(w).alias("rnk"), F.dense_rank().over(w).alias("dense"), F.round(F.percent_rank().over(w), 6).alias("share"))
 
 
+def quantile_groups(result: DataFrame, parts: int) -> DataFrame:
+    """O-22: groups of each combination in ``parts`` runs of equal length by falling count, ties by key: ``part``."""
+    keys = [c for c in result.columns if c not in ("combo_id", "cnt")]
+    order = Window.partitionBy("combo_id").orderBy(F.desc("cnt"), *[F.asc_nulls_first(c) for c in keys])
+    return result.withColumn("part", F.ntile(parts).over(order))
+
+
 def prefix_changes(codes: DataFrame, part: str, position: str, prefix: Sequence[str]) -> DataFrame:
     """O-23: rows after which the closing prefix differs, by comparing with the next row: the meaning of early output."""
     following = F.lead(F.struct(*prefix)).over(Window.partitionBy(part).orderBy(position))
@@ -107,6 +120,22 @@ def cumulative_histogram(result: DataFrame, value: str, by: Sequence[str]) -> Da
     return result.select(*by, value, "cnt", F.sum("cnt").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("running"), F.round(F.avg("cnt").over(w.rowsBetween(-1, 1)), 6).alias("smoothed"))
 
 
+def moving_sum(rows: DataFrame, by: Sequence[str], time: str, value: str, seconds: int, name: str) -> DataFrame:
+    """O-24: the sum of ``value`` over the ``seconds`` up to and with each row, by a range frame over time."""
+    w = Window.partitionBy(*by).orderBy(F.unix_timestamp(time)).rangeBetween(-seconds, 0)
+    return rows.withColumn(name, F.sum(value).over(w))
+
+
+def common_groups(a: DataFrame, b: DataFrame) -> DataFrame:
+    """O-27: rows that two results share, as often as both have them."""
+    return a.intersectAll(b)
+
+
+def json_attributes(df: DataFrame, column: str, schema: str, keep: Sequence[str] = ()) -> DataFrame:
+    """O-33: the fields of a JSON text as attributes, by a given schema; text that isn't JSON gives NULLs."""
+    return df.select(*keep, F.from_json(column, schema).alias("_j")).select(*keep, "_j.*")
+
+
 def set_difference(a: DataFrame, b: DataFrame) -> DataFrame:
     """O-27: rows by which two results differ as bags; empty exactly if they are equal."""
     return a.exceptAll(b).unionByName(b.exceptAll(a))

@@ -315,6 +315,13 @@ ORACLES = {
     "events_windowed_pairs": windowed(),
     "docs_label_pairs": compact(DOCS, ["lang", "size", "t_the", "t_der", "quality", "toxic"], pairs(6), cast="varchar"),
     "top_cells": top3(),
+    "rank_numbers": "select 1 as least, 45 as most, 45::bigint as different",
+    "group_quartiles": with_base(LI4, " union all ".join(f"select {i}::bigint as combo_id, part::int as part, count(*) as groups, sum(cnt)::bigint as cnt from (select count(*) as cnt, ntile(4) over (order by count(*) desc, {FOUR[a]}::varchar, {FOUR[b]}::varchar) as part from t group by {FOUR[a]}, {FOUR[b]}) group by part" for i, (a, b) in enumerate(pairs(4)))),
+    "moving_sums": "select event_id, round(sum(value) over (partition by user_id order by floor(epoch(ts)) range between 3600 preceding and current row), 4) as hour from events",
+    "common_groups": with_base(LI4, " union all ".join(f"select * from (select {c} as c1, {i + 1} as pos1 from t where flag = 'A' intersect select {c}, {i + 1} from t where flag = 'R')" for i, c in enumerate(["line", "tax"]))),
+    "json_pairs": compact("select event_type, cast(json_extract_string(props, '$.k') as int) % 5 as k5, cast(json_extract_string(props, '$.k') as int) % 3 as k3 from events", ["event_type", "k5", "k3"], pairs(3), cast="varchar"),
+    "joined_dimension_pairs": compact("select n_name, c_mktsegment, n_regionkey from customer join nation on c_nationkey = n_nationkey", ["n_name", "c_mktsegment", "n_regionkey"], pairs(3), cast="varchar"),
+    "most_dependent_pairs": f"select pos1, pos2, round(mi, 4) as mi from ({dependence()}) order by round(mi, 4) desc, pos1 limit 3",
     "group_ranks": ranks(),
     "cumulative_histograms": cumulative(),
     "matrix_round_trip": with_base(LI10, "select line, flag::varchar as flag, count(*) as cnt from t group by line, flag"),

@@ -14,11 +14,12 @@ from pyspark.sql import functions as F
 
 from subspace.functions.combinat import rank
 from subspace.functions.discretize import encode_columns
-from subspace.functions.layout import from_canonical
+from subspace.functions.layout import MAX_BROADCAST_COMBOS, from_canonical
 from subspace.operators import memscan
 from subspace.plans.spec import make_spec
 from subspace.runtime import shared_dir
 
+
 def stack_from(parent: DataFrame, sub_cols: Sequence[str], count: str = "cnt") -> DataFrame:
     """B-06: a coarser grouping from the groups of a finer one."""
     return parent.groupBy(*sub_cols).agg(F.sum(count).alias(count))
@@ -32,7 +33,7 @@ def level_from(parent: DataFrame, cols: Sequence[str], k_parent: int, k: int, si
     plan = smallest_parent(n, k, k_parent, sizes or {})
     rows = [(rank(p, n), rank(s, n), list(s)) for s, p in plan.items()]
     table = parent.sparkSession.createDataFrame(rows, "_parent long, _child long, _kept array<int>")
-    used = parent.join(F.broadcast(table), parent["combo_id"] == table["_parent"])
+    used = parent.join(F.broadcast(table) if len(rows) <= MAX_BROADCAST_COMBOS else table, parent["combo_id"] == table["_parent"])
     kept = [F.when(F.array_contains("_kept", F.lit(i)), F.col(c)).alias(c) for i, c in enumerate(cols)]
     return used.select(F.col("_child").alias("combo_id"), *kept, count).groupBy("combo_id", *cols).agg(F.sum(count).alias(count))
 

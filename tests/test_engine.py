@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 import random
 from collections import Counter
 from itertools import combinations
@@ -646,3 +647,73 @@ def test_sql_beside_other_elements_and_having(spark, sparse):
     for bad in ("SELECT a FROM t GROUP BY a", "SELECT v FROM t GROUP BY CUBE(b), GROUPING COMBINATIONS((a), (v))", "SELECT a FROM t GROUP BY a + 1, GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY ROLLUP(a) x, GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), 1), GROUPING COMBINATIONS((b), 1)", "SELECT a FROM t GROUP BY GROUPING COMBINATIONS((a), 1) HAVING"):
         with pytest.raises(SpecError):
             run_sql(spark, bad)
+
+
+def test_spark_counters(spark, sf):
+    from subspace.plans import costs
+    from subspace.sources import tables
+
+    li = tables.load(spark, sf, "lineitem")
+    total = li.count()
+    got = {s: costs.spark_counters(k_subset_groups(tables.li10(spark, sf), list(tables.LI10), 2, layout="compact", strategy=s, cards=tables.LI10)) for s in ("array", "exploded")}
+    for counted in got.values():
+        assert counted["rows_scanned"] == total and counted["files_scanned"] == 1 and counted["exchanges"] >= 1
+        assert counted["rows_shuffled"] > 0 and counted["bytes_shuffled"] > 0 and counted["bytes_scanned"] > 0
+    three = costs.spark_counters(k_subset_groups(tables.li10(spark, sf), list(tables.LI10)[:4], 2, layout="compact", strategy="naive", cards=tables.LI10))
+    assert three["rows_scanned"] == 6 * total and three["exchanges"] >= 6
+
+
+def test_late_rows_and_append_mode(spark, tmp_path):
+    from subspace.streaming import running
+
+    at = lambda *rows: spark.createDataFrame([(t, a, b) for t, a, b in rows], "t string, a string, b int").select(F.col("t").cast("timestamp").alias("ts"), "a", "b")
+    files = [at(("2024-01-01 00:10:00", "x", 1)), at(("2024-01-01 05:00:00", "x", 1)), at(("2024-01-01 05:01:00", "x", 1)), at(("2024-01-01 00:20:00", "late", 1), ("2024-01-01 04:30:00", "y", 2))]
+    schema = files[0].schema
+    for mode in ("append", "update"):
+        for i, f in enumerate(files):
+            f.coalesce(1).write.parquet(f"{tmp_path}/{mode}/f{i}")
+            for part in (tmp_path / mode / f"f{i}").glob("*.parquet"):
+                os.utime(part, (1_700_000_000 + 60 * i,) * 2)  # files come by their time
+        out, seen = f"level_{mode}", []
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/{mode}")
+        level = running.windowed_groups(stream, ["a", "b"], 1, time="ts", length="1 hour", late="30 minutes")
+        query = level.writeStream.outputMode(mode).foreachBatch(lambda df, _, seen=seen: seen.extend(df.collect())).option("checkpointLocation", f"{tmp_path}/ck-{out}").trigger(availableNow=True).start()
+        query.awaitTermination(120)
+        keys = {(str(r["start"])[11:16], r["key"][0]) for r in seen}
+        # the late row's window was closed by then, the other one's not
+        assert ("00:00", "late") not in keys and ("00:00", "x") in keys
+        assert ((("04:00", "y") in keys) and (("05:00", "x") in keys)) == (mode == "update")
+
+
+def test_missing_relational_operators(spark):
+    rows = spark.createDataFrame([(1, "2024-01-01 00:00:00", 1.0), (1, "2024-01-01 00:30:00", 2.0), (1, "2024-01-01 02:00:00", 4.0), (2, "2024-01-01 00:00:00", 8.0)], "u int, t string, v double").withColumn("t", F.col("t").cast("timestamp"))
+    assert [r["s"] for r in relops.moving_sum(rows, ["u"], "t", "v", 3600, "s").orderBy("u", "t").collect()] == [1.0, 3.0, 4.0, 8.0]
+    a, b = spark.createDataFrame([(1,), (1,), (2,)], "x int"), spark.createDataFrame([(1,), (1,), (3,)], "x int")
+    assert bag(relops.common_groups(a, b)) == Counter({(1,): 2})
+    js = spark.createDataFrame([('{"k": 5, "z": 1}',), ("no json",), (None,)], "p string")
+    assert [r["k"] for r in relops.json_attributes(js, "p", "k int").collect()] == [5, None, None]
+    groups = spark.createDataFrame([(0, i, 100 - i) for i in range(8)], "combo_id long, c1 int, cnt long")
+    assert [r["part"] for r in relops.quantile_groups(groups, 4).orderBy("c1").collect()] == [1, 1, 2, 2, 3, 3, 4, 4]
+    with pytest.raises(SpecError):
+        relops.range_join(rows, "v", spark.range(relops.MAX_EDGES + 1).select(F.col("id").alias("bin"), F.col("id").alias("low"), F.col("id").alias("high")))
+    fact, small = spark.createDataFrame([(1, 2), (3, 4)], "k int, x int"), spark.createDataFrame([(1, "a")], "k int, n string")
+    assert "broadcast" in relops.join_dimension(fact, small, "k", dimension_bytes=10)._jdf.queryExecution().toString().lower()
+    assert relops.join_dimension(fact, small, "k").count() == 1
+
+
+def test_numbering_without_one_task(spark):
+    rows = spark.createDataFrame([(i * 7 % 101, i) for i in range(101)], "a int, b int").repartition(5)
+    got = apps._numbered(rows, ["a"], "n").orderBy("a").collect()
+    assert [r["n"] for r in got] == list(range(1, 102)) and apps._numbered(rows.limit(0), ["a"], "n").count() == 0
+
+
+def test_rest_of_the_engine_needs_no_training_part(tmp_path):
+    import shutil
+    import subprocess
+    import sys
+
+    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    shutil.copytree(os.path.join(top, "subspace"), tmp_path / "subspace", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copy(os.path.join(top, "__spark_entry__.py"), tmp_path)
+    code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 80 and not any(x.startswith('op') for x in q) and 'pipeline' not in q; assert set(e.oracle_sql()) <= set(q)"
+    assert subprocess.run([sys.executable, "-c", code], cwd=tmp_path, capture_output=True, timeout=120).returncode == 0
