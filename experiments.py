@@ -81,7 +81,7 @@ def triples_scaling(spark: SparkSession, folder: str, counts: list[int], methods
     combos = None
     if drawn is not None:
         combos = [unrank(i, attrs, 3) for i in random.Random(drawn).sample(range(comb(attrs, 3)), max(counts))]
-    slices = max(spark.sparkContext.defaultParallelism, max(counts) // 20)
+    slices = 2 * spark.sparkContext.defaultParallelism  # every slice is sent all rows, so few slices; the budget may make more
     return compare(stage(points, "mixture-dealt"), {f"a{i + 1}": 40 for i in range(attrs)}, 3, counts, methods, p=p, slices=slices, combos=combos, naive_upto=naive_upto)
 
 
@@ -112,7 +112,7 @@ def quads_budget(spark: SparkSession, folder: str, *, rows: int = 300_000, bins:
 def quads_scaling(spark: SparkSession, folder: str, counts: list[int], methods: list[str], *, rows: int = 300_000, bins: int = 40, naive_upto: int | None = None) -> list[dict]:
     """W-4 beside the built-in form: time against the number of quadruples."""
     points, cards = _quads(spark, rows, bins)
-    return compare(points, cards, 4, counts, methods, slices=max(spark.sparkContext.defaultParallelism, max(counts) // 8), naive_upto=naive_upto, p=220)
+    return compare(points, cards, 4, counts, methods, slices=2 * spark.sparkContext.defaultParallelism, naive_upto=naive_upto, p=220)
 
 
 def table1(spark: SparkSession, folder: str) -> list[dict]:
