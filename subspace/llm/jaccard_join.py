@@ -98,7 +98,8 @@ class Shingler:
         sums = np.zeros(len(found) - self.n + 1, np.uint64)
         for i, power in enumerate(self.powers):
             sums += hashes[i : i + sums.size] * power
-        return np.unique(_scramble(sums))
+        sums = np.sort(_scramble(sums))
+        return sums[np.r_[True, sums[1:] != sums[:-1]]]
 
 
 @lru_cache(maxsize=2)
