@@ -214,3 +214,11 @@ def dense_histogram(cells: int):
         return np.bincount(cell.to_numpy(), minlength=cells).tolist()
 
     return histogram
+
+
+def dense_histograms(df: DataFrame, key: str, cell: str, cells: int, *, chunk_bits: int = 16) -> DataFrame:
+    """O-41: ``key, counts``: the counts of cells 0 to ``cells - 1`` for each key. The aggregate gets at most ``2 ** chunk_bits``
+    rows of a key at once, and the arrays of a key are summed, so that no task holds a key whole."""
+    chunked = df.select(key, cell, F.shiftright(F.monotonically_increasing_id(), chunk_bits).alias("_chunk"))
+    parts = chunked.groupBy(key, "_chunk").agg(dense_histogram(cells)(cell).alias("_h"))
+    return parts.groupBy(key).agg(F.array(*[F.sum(F.get("_h", F.lit(i))) for i in range(cells)]).alias("counts"))

@@ -249,6 +249,38 @@ def rescan_costs(slots: int) -> str:
     return f"select {read}::bigint as rows_read, {passes}::bigint as passes, {peak}::bigint as peak"
 
 
+def parents() -> str:
+    """Sizes of all sets of levels 3 to 1, and for each set of the lower two its smallest superset a level up, then the first."""
+    name = lambda s: ",".join(str(p + 1) for p in s)
+    sized = " union all ".join(f"select '{name(s)}' as positions, {k} as k, count(*) as groups from (select distinct {', '.join(FOUR[p] for p in s)} from t)" for k in (1, 2, 3) for s in combinations(range(4), k))
+    inside = values("positions, parent", [(name(s), name(p)) for k in (1, 2) for s in combinations(range(4), k) for p in combinations(range(4), k + 1) if set(s) <= set(p)])
+    return with_base(LI4, f"""select positions, '' as parent, (select count(*) from t) as rows_read from ({sized}) where k = 3 union all
+ select i.positions, parent, groups as rows_read from ({inside}) i join ({sized}) s on i.parent = s.positions qualify row_number() over (partition by i.positions order by groups, parent) = 1""")
+
+
+def sessions() -> str:
+    """Runs of events of one value, a new one where the gap to the event before is 30 minutes or more."""
+    parts = []
+    for i, c in enumerate(("event_type", "wd")):
+        marked = f"select {c}, ts, case when ts - lag(ts) over w < interval 30 minutes then 0 else 1 end as fresh from t window w as (partition by {c} order by ts)"
+        parts.append(f"select strftime(min(ts), '%Y-%m-%d %H:%M:%S') as start, {i}::bigint as combo_id, {c}::varchar as key, count(*) as cnt from (select {c}, ts, sum(fresh) over (partition by {c} order by ts rows unbounded preceding) as run from ({marked})) group by {c}, run")
+    return with_base(EV5, " union all ".join(parts))
+
+
+def sliding() -> str:
+    parts = [f"select strftime(time_bucket(interval 12 hours, ts) - to_hours(12 * b.i::int), '%Y-%m-%d %H:%M:%S') as start, {i}::bigint as combo_id, {c}::varchar as key, count(*) as cnt from t cross join range(2) b(i) group by all" for i, c in enumerate(("event_type", "wd"))]
+    return with_base(EV5, " union all ".join(parts))
+
+
+def sweep() -> str:
+    parts = []
+    for bins in (5, 10, 20, 40, 60, 80):
+        for i, s in enumerate(combinations(range(5), 3)):
+            counted = f"select count(*) as c from ({embed(bins, 5)}) group by {', '.join(f'e{p + 1}' for p in s)}"
+            parts.append(f"select {bins} as bins, {i}::bigint as combo_id, count(*) as groups, max(c) as largest, sum(c)::bigint as rows from ({counted})")
+    return f"select bins, container, combo_id, groups, largest, rows from ({' union all '.join(parts)}) cross join (values ('array'), ('hash')) v(container)"
+
+
 AGGS = "count(*) as cnt, round(sum(l_quantity), 6) as qty, round(min(l_extendedprice), 6) as low, round(max(l_extendedprice), 6) as high, round(avg(l_discount), 6) as disc"
 #: Storage after each row of the small complete grid (fixed values).
 GRID_STORAGE = [3, 5, 7, 8, 10, 11, 12, 12, 14, 15, 16, 12, 13, 13, 13, 12, 12, 11, 10, 8, 8, 7, 6, 0]
@@ -293,6 +325,7 @@ ORACLES = {
     "sql_beside_plain_column": listed([(0, 1, 2), (0, 1, 3), (0, 2, 3)], {"g0": 0, "g1": 3}, "having sum(l_quantity) > 100"),
     "sql_beside_rollup": listed([(*a, b) for a in ((), (0,), (0, 1)) for b in (2, 3)], {"g": 2}, "having count(*) > 3 or $line = 1"),
     "sql_beside_sets_and_cube": listed([tuple(sorted({*a, b, *c})) for a in ((0, 2), (2,), ()) for b in (2, 1) for c in ((3,), ())]),
+    "sql_order_limit": with_base(LI4, "select flag, status, line, cnt from (" + " union all ".join(f"select {', '.join(c if i in s else f'null::{FOUR_TYPES[c]} as {c}' for i, c in enumerate(FOUR[:3]))}, count(*) as cnt, sum(l_quantity) as qty from t group by {', '.join(FOUR[i] for i in s)} having count(*) > 5" for s in pairs(3)) + ") order by qty desc, flag asc nulls last, line asc nulls first limit 7"),
     "occupancy": occupancy(),
     "packing_example": values("scan, combos, load", [(1, "AB", 20), (2, "AC", 15), (3, "ADCD", 16), (4, "BCBD", 20)]),
     "packed_budget_plan": values("combinations, per_scan, scans", [(495, 30, 17)]),
@@ -331,4 +364,18 @@ ORACLES = {
     "as_of_join": "with k as (select list_sort(list(distinct event_type)) as names from events), l as (select event_id, user_id, ts from events, k where event_type = names[1]), r as (select user_id, ts, max(value) as value from events, k where event_type = names[2] group by 1, 2) select event_id, round(value, 6) as latest from l asof left join r on l.user_id = r.user_id and l.ts >= r.ts",
     "interval_join": "select l.user_id, count(*) as pairs from events l join events r on l.user_id = r.user_id and l.event_id <> r.event_id and epoch(l.ts)::bigint - epoch(r.ts)::bigint between 0 and 3600 group by 1",
     "anti_join": "select c_mktsegment, count(*) as cnt from customer where c_custkey not in (select o_custkey from orders where o_orderpriority like '1%') group by 1",
+    "smallest_parents": parents(),
+    "stored_level": compact(LI10, TEN, [pairs(10)[i] for i in (3, 17, 40)]),
+    "load_formats": "select fmt, n_nationkey::bigint as n_nationkey, n_name, n_regionkey::bigint as n_regionkey from nation cross join (values ('csv'), ('json'), ('orc'), ('parquet')) v(fmt)",
+    "prefix_changes": "with t as (select l_orderkey, l_linenumber, min(l_returnflag) as f, min(l_linestatus) as s from lineitem group by 1, 2) select l_orderkey, l_linenumber from t qualify lead(f || s) over (partition by l_orderkey order by l_linenumber) is distinct from f || s",
+    "position_maps": wide(f"select flag, status, line::varchar as line, tax::varchar as tax from ({LI4})", FOUR, pairs(4), dict.fromkeys(FOUR, "varchar")),
+    "client_copy": FOUR_COMPACT,
+    "flag_histograms": "select l_returnflag, concat_ws(',', 0, " + ", ".join(f"count(*) filter (l_linenumber = {i})" for i in range(1, 8)) + ") as counts from lineitem group by 1",
+    "running_level": with_base(EV5, " union all ".join(f"select {i}::bigint as combo_id, {a}::varchar || ',' || {b}::varchar as key, count(*) as cnt from t group by {a}, {b}" for i, (a, b) in enumerate(combinations(("event_type", "hr", "wd"), 2)))),
+    "events_sliding": sliding(),
+    "events_sessions": sessions(),
+    "choose_p_stats": "with t as (select count(*) as n from lineitem), c as (" + values("combo_id, cells", [(i, (CARDS[TEN[a]] + 1) * (CARDS[TEN[b]] + 1)) for i, (a, b) in enumerate(pairs(10))]) + ") select combo_id::bigint as combo_id, least(cells, n)::bigint as size, greatest(1, least(45, 65536 // (16 * max(least(cells, n)) over ())))::int as p from c, t",
+    "spark_counters": "select count(*) as rows_scanned, 0::bigint as bytes_spilled from lineitem",
+    "bins_sweep": sweep(),
+    "mixture_totals": "select source, i::bigint as combo_id, 20000::bigint as rows from range(15) r(i) cross join (values ('expressions'), ('data source')) v(source)",
 }

@@ -52,13 +52,18 @@ def ship(spark: SparkSession) -> None:
     setattr(context, _SHIPPED, True)
 
 
+def fresh_folder(spark: SparkSession, label: str) -> str:
+    """A path of its own in the shared folder, for tables that go when the driver ends."""
+    folder = f"{shared_dir(spark)}/subspace-{spark.sparkContext.applicationId}"
+    _remove_at_exit(folder)
+    return f"{folder}/{label}-{uuid.uuid4().hex}"
+
+
 def stage(df: DataFrame, label: str, *, partition_by: list[str] | None = None, options: dict | None = None) -> DataFrame:
     """Write ``df`` as a table in the shared folder and read it back: a cut of lineage that
     survives the loss of executors and that several consumers can read without a second run."""
     spark = df.sparkSession
-    folder = f"{shared_dir(spark)}/subspace-{spark.sparkContext.applicationId}"
-    _remove_at_exit(folder)
-    path = f"{folder}/{label}-{uuid.uuid4().hex}"
+    path = fresh_folder(spark, label)
     writer = df.write.options(**(options or {}))
     if partition_by:
         writer = writer.partitionBy(*partition_by)

@@ -649,6 +649,29 @@ def test_sql_beside_other_elements_and_having(spark, sparse):
             run_sql(spark, bad)
 
 
+def test_sql_order_and_limit(spark, sparse):
+    df, _ = sparse
+    df.createOrReplaceTempView("sparse_rows")
+    base = "SELECT a, b, c, COUNT(*) AS n FROM sparse_rows GROUP BY GROUPING COMBINATIONS((a, b, c), 2)"
+    full = k_subset_groups(df, ["a", "b", "c"], 2, [Agg("count", None, "n"), Agg("sum", "c", "s")], flags=True, strategy="naive")
+    rows = lambda got: [tuple(r) for r in got.collect()]
+    wanted = full.orderBy(F.desc("n"), F.asc_nulls_last("a"), "b", F.desc("c")).select("a", "b", "c", "n")
+    assert rows(run_sql(spark, f"{base} ORDER BY n DESC, 1 NULLS LAST, b ASC, `c` desc")) == rows(wanted)
+    assert rows(run_sql(spark, f"{base} HAVING n > 2 ORDER BY sum( c ) DESC, grouping(a), 1, 2, 3 LIMIT 5;")) == rows(full.where("n > 2").orderBy(F.desc("s"), "grp_a", "a", "b", "c").select("a", "b", "c", "n").limit(5))
+    assert run_sql(spark, f"{base} LIMIT 0").count() == 0
+    for bad in ("LIMIT 3 HAVING n > 1", "LIMIT x", "LIMIT", "ORDER BY", "ORDER BY 9", "ORDER BY n,", "LIMIT 2 ORDER BY n"):
+        with pytest.raises(SpecError):
+            run_sql(spark, f"{base} {bad}")
+
+
+def test_histograms_of_keys_in_chunks(spark):
+    df = spark.range(0, 5000, 1, 3).selectExpr("if(id % 3 = 0, 'hot', null) as key", "cast(id % 4 as int) as cell", "id as _h")
+    got = {r["key"]: list(r["counts"]) for r in relops.dense_histograms(df, "key", "cell", 5, chunk_bits=6).collect()}
+    wanted = {k: [sum(1 for i in range(5000) if (i % 3 == 0) == (k == "hot") and i % 4 == c) for c in range(5)] for k in ("hot", None)}
+    assert got == wanted
+    assert relops.dense_histograms(df.limit(0), "key", "cell", 5).collect() == []
+
+
 def test_spark_counters(spark, sf):
     from subspace.plans import costs
     from subspace.sources import tables
